@@ -7,7 +7,7 @@ from collections.abc import Callable
 from freqstream import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from . import exact_topk, jaccard_join, language_id, packing, secret_scan, sharding, token_counts, toxicity
+from . import decontaminate, exact_topk, jaccard_join, language_id, packing, secret_scan, sharding, substring_dedup, token_counts, toxicity
 from .common import fold, table
 
 WORD_BPE = "word_bpe_49k.json"
@@ -20,6 +20,10 @@ def op1_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", (fold() == 0).alias("held_out"), "lang_pred", "score")
 
 
+def op2_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.contaminated(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
 def op3_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard_join.classes(table(spark, sf_dir, "documents"))
 
@@ -56,6 +60,10 @@ def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", (fold() == 0).alias("held_out"), "score", "predicted", "n_segments")
 
 
+def op7_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return substring_dedup.digest(substring_dedup.dedup(table(spark, sf_dir, "documents")))
+
+
 def op8_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"), _tokenizer_assets.path(WORD_BPE))
 
@@ -69,7 +77,7 @@ def op10_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    found = [op1_language_id, op3_ngram_jaccard_join, op4_exact_topk, op5_secret_scan, op6_toxicity, op8_best_fit_packing, op9_token_counts, op10_sharding]
+    found = [op1_language_id, op2_benchmark_decontamination, op3_ngram_jaccard_join, op4_exact_topk, op5_secret_scan, op6_toxicity, op7_substring_dedup, op8_best_fit_packing, op9_token_counts, op10_sharding]
     return {f.__name__: f for f in found}
 
 

@@ -16,6 +16,7 @@ from collections.abc import Iterator
 from typing import NamedTuple
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -258,3 +259,20 @@ def score(docs: DataFrame, model: Model) -> DataFrame:
             yield pa.RecordBatch.from_pydict({"doc_id": batch.column("doc_id"), "score": pa.array(scores, pa.float64()), "predicted": pa.array([int(s >= 0.5) for s in scores], pa.int32()), "n_segments": pa.array(numbers, pa.int64())})
 
     return docs.selectExpr("cast(doc_id as long) doc_id", "text").mapInArrow(run, "doc_id long, score double, predicted int, n_segments long")
+
+
+def keep_clean(docs: DataFrame, model: Model, most: float = 0.5) -> DataFrame:
+    """``docs`` without the rows whose text scores ``most`` or more; narrow, all columns stay."""
+
+    @F.pandas_udf("boolean")
+    def toxic(parts: Iterator) -> Iterator:
+        memory = _Scores(model.words, model.other)
+        for texts in parts:
+            found = []
+            for text in texts:
+                chunks = (text or "").split()
+                x, _ = evidence(scored(chunks, memory), len(chunks), model)
+                found.append(probability(min(max(x, -20.0), 60.0), model) >= most)
+            yield pd.Series(found, dtype=bool)
+
+    return docs.filter(~toxic("text"))
