@@ -16,8 +16,9 @@ from itertools import chain
 from typing import NamedTuple
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import slices
@@ -249,15 +250,20 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, threshold: float = THRES
     return docs.sparkSession.createDataFrame([], schema) if out is None else out
 
 
-def clean(docs: DataFrame, benchmark: DataFrame, threshold: float = THRESHOLD, block: int = BLOCK) -> DataFrame:
-    """``docs`` without the rows whose text holds a test item."""
-    for items in _prepared(docs, benchmark, block):
+def _holds(items: Items, threshold: float) -> Callable[[str], Column]:
+    """A column function: whether a text holds one of the items."""
 
-        @F.pandas_udf("boolean")
-        def leaks(parts: Iterator, items: Items = items) -> Iterator:  # noqa: ANN401
-            match = matcher(items, threshold)
-            for texts in parts:
-                yield texts.map(lambda t: bool(match(t)))
+    @F.pandas_udf("boolean")
+    def holds(parts: Iterator[pd.Series]) -> Iterator[pd.Series]:
+        match = matcher(items, threshold)
+        for texts in parts:
+            yield pd.Series([bool(match(t)) for t in texts], dtype=bool)
+
+    return holds
 
-        docs = docs.filter(~leaks("text"))
+
+def clean(docs: DataFrame, benchmark: DataFrame, threshold: float = THRESHOLD, block: int = BLOCK) -> DataFrame:
+    """``docs`` without the rows whose text holds a test item; narrow, all columns stay."""
+    for items in _prepared(docs, benchmark, block):
+        docs = docs.filter(~_holds(items, threshold)("text"))
     return docs

@@ -14,6 +14,7 @@ import re
 from collections.abc import Iterator
 from typing import NamedTuple
 
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -161,7 +162,7 @@ def redact(docs: DataFrame, mark: str = "[secret]") -> DataFrame:
     """``docs`` with the secrets of ``text`` replaced and ``n_chars`` counted again where the text changed."""
 
     @F.pandas_udf("string")
-    def clean(texts):  # noqa: ANN001, ANN202
+    def clean(texts: pd.Series) -> pd.Series:
         return texts.map(lambda t: redacted(t, mark))
 
     changed = docs.withColumn("text", clean("text"))

@@ -265,7 +265,7 @@ def keep_clean(docs: DataFrame, model: Model, most: float = 0.5) -> DataFrame:
     """``docs`` without the rows whose text scores ``most`` or more; narrow, all columns stay."""
 
     @F.pandas_udf("boolean")
-    def toxic(parts: Iterator) -> Iterator:
+    def toxic(parts: Iterator[pd.Series]) -> Iterator[pd.Series]:
         memory = _Scores(model.words, model.other)
         for texts in parts:
             found = []
