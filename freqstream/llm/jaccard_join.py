@@ -212,7 +212,7 @@ def classes(docs: DataFrame, threshold: float = THRESHOLD, target: float = TARGE
     near = components(ties, "candidates").select(F.col("node").alias("rep"), F.col("component").alias("comp"))
     members = materialise(sets.select("rep", "copies", "n").join(near, "rep"), "members")
     # A repeated id with different texts can represent two sets; its texts are told apart by their sets' sizes below.
-    texts = docs.select(F.col("doc_id").cast("long").alias("rep"), "text").join(members.select("rep").distinct(), "rep", "left_semi").dropDuplicates(["rep"])
+    texts = docs.select(F.col("doc_id").cast("long").alias("rep"), "text").join(members.select("rep").distinct().hint("merge"), "rep", "left_semi").dropDuplicates(["rep"])
     work = _tasks(members.dropDuplicates(["rep"]), threshold).join(texts, "rep")
     verified = materialise(_verify(work, threshold), "verified")
     links = verified.filter("b is null").groupBy(F.col("a").alias("rep")).agg(F.sum("links").alias("links"))
