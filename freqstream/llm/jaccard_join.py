@@ -15,7 +15,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import byte_slices, components, materialise
@@ -208,7 +208,11 @@ def classes(docs: DataFrame, threshold: float = THRESHOLD, target: float = TARGE
     sets = materialise(signed.filter("n > 0").groupBy(*named).agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("copies"), F.min("keys").alias("keys")), "sets")
     prefixes = sets.select("rep", F.posexplode("keys").alias("tree", "key"))
     shared = prefixes.groupBy("tree", "key").agg(F.count(F.lit(1)).alias("members"), F.min("rep").alias("hub")).filter("members > 1").drop("members")
-    ties = prefixes.join(shared, ["tree", "key"]).filter("rep != hub").select(F.col("rep").alias("a"), F.col("hub").alias("b")).distinct()
+    ties = prefixes.join(shared, ["tree", "key"]).filter("rep != hub").select("rep", "hub").distinct()
+    # A member's hubs are tied to its least one, and only that one to the member: as connected, and mostly the same few pairs.
+    least = F.min("hub").over(Window.partitionBy("rep"))  # at most a row for each tree
+    tied = ties.withColumn("least", least)
+    ties = tied.select(F.when(F.col("hub") == F.col("least"), F.col("rep")).otherwise(F.col("hub")).alias("a"), F.col("least").alias("b")).distinct()
     near = components(ties, "candidates").select(F.col("node").alias("rep"), F.col("component").alias("comp"))
     members = materialise(sets.select("rep", "copies", "n").join(near, "rep"), "members")
     # A repeated id with different texts can represent two sets; its texts are told apart by their sets' sizes below.
