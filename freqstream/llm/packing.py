@@ -29,7 +29,7 @@ from .common import materialise, ranked, slices
 CAPACITY = 2048
 #: Lengths over this share of the capacity are large.
 SMALL_SHARE = 8
-GROUPS = 96
+GROUPS = 1024
 #: Rows of one length that share a cell while ranks are given.
 CELL = 512
 
