@@ -1,5 +1,6 @@
 """Language identification, decontamination, secret scans, toxicity, tokens and packing against plain code."""
 
+import bisect
 import hashlib
 import math
 import zlib
@@ -72,12 +73,23 @@ def test_packing(spark):
     assert packing.pack(docs.limit(0), PATH).count() == 0
 
 
-@pytest.mark.parametrize("seed", range(6))
-def test_plans_place_every_piece_once(seed):
+def best_fit(lengths, capacity):
+    """Sequences of plain best fit, longest first."""
+    rooms, made = [], 0
+    for n in sorted((n for n, c in lengths.items() for _ in range(c)), reverse=True):
+        at = bisect.bisect_left(rooms, n)
+        made += at == len(rooms)
+        bisect.insort(rooms, (rooms.pop(at) if at < len(rooms) else capacity) - n)
+    return made
+
+
+@pytest.mark.parametrize("groups", [8, 100])
+@pytest.mark.parametrize("seed", range(4))
+def test_plans_place_every_piece_once(seed, groups):
     r = np.random.default_rng(seed)
     lengths = {int(n): int(c) for n, c in zip(r.integers(1, 101, 40), r.integers(1, 60, 40))}
     seen, room = Counter(), Counter()
-    for run in packing.plan(lengths, 100, groups=8):
+    for run in packing.plan(lengths, 100, groups=groups):
         assert 1 <= run.per
         for rank in range(run.lo, run.hi):
             step = rank - run.lo
@@ -88,7 +100,7 @@ def test_plans_place_every_piece_once(seed):
                 assert place < 100
     assert max(room.values()) == 1
     assert seen == Counter({(n, i): 1 for n, c in lengths.items() for i in range(c)})
-    assert len({s for s, _ in room}) <= math.ceil(sum(n * c for n, c in lengths.items()) / 100 * 1.15) + 2
+    assert len({s for s, _ in room}) <= best_fit(lengths, 100) * (1.2 if groups == 8 else 1.04)
 
 
 def test_language_profiles(spark, sf_dir):
@@ -163,11 +175,11 @@ def test_maximal_segments():
 
 
 def test_toxicity(spark, sf_dir):
-    rows = queries.op6_toxicity(spark, "/root/testdata/sf0.01").collect()
-    labels = {r["doc_id"]: r["toxic"] for r in spark.read.parquet("/root/testdata/sf0.01/labels.parquet").collect()}
+    rows = queries.op6_toxicity(spark, "/root/testdata/sf0.1").collect()
+    labels = {r["doc_id"]: r["toxic"] for r in spark.read.parquet("/root/testdata/sf0.1/labels.parquet").collect()}
     held = [(r["score"], labels[r["doc_id"]]) for r in rows if r["held_out"] and r["doc_id"] in labels]
     wins = [(a > b) + (a == b) / 2 for a, x in held if x for b, y in held if not y]
-    assert sum(wins) / len(wins) > 0.8
+    assert sum(wins) / len(wins) > 0.95
     assert all(0 <= r["score"] <= 1 and r["predicted"] == (r["score"] >= 0.5) for r in rows)
     docs = odd_docs(spark)
     none = toxicity.train(docs, spark.createDataFrame([], "doc_id bigint, toxic int"))
