@@ -12,7 +12,7 @@ from __future__ import annotations
 
 import re
 from collections.abc import Callable, Iterator
-from itertools import chain
+from itertools import repeat
 from typing import NamedTuple
 
 import numpy as np
@@ -28,7 +28,8 @@ MATCH, REPLACED, GAP = 1.0, -0.5, 0.5
 THRESHOLD = 0.55
 #: Test items broadcast at a time.
 BLOCK = 20_000
-CACHE = 300_000
+#: Alignments a worker remembers.
+CACHE = 30_000
 WORD = re.compile(r"\w+")
 
 
@@ -41,17 +42,9 @@ class Items(NamedTuple):
     place: np.ndarray
 
 
-class _Numbers(dict):
-    """Vocabulary numbers of a white-space-free chunk's words; 0 for other words."""
-
-    def __init__(self, vocabulary: dict[str, int]) -> None:
-        self.vocabulary = vocabulary
-
-    def __missing__(self, chunk: str) -> tuple[int, ...]:
-        if len(self) >= CACHE:
-            self.clear()
-        found = self[chunk] = tuple(self.vocabulary.get(w, 0) for w in WORD.findall(chunk.lower()))
-        return found
+def numbers(text: str | None, vocabulary: dict[str, int]) -> np.ndarray:
+    """Vocabulary numbers of a text's words; 0 for other words. The vocabulary is small, so lookups stay in cache."""
+    return np.fromiter(map(vocabulary.get, WORD.findall((text or "").lower()), repeat(0)), np.int64)
 
 
 def _codes(words: np.ndarray, base: int, seed: int) -> np.ndarray:
@@ -72,7 +65,7 @@ def prepare(rows: list[tuple[int, str | None]]) -> Items:
     vocabulary: dict[str, int] = {}
     ids, words = [], []
     for item_id, text in rows:
-        found = [w for c in (text or "").split() for w in WORD.findall(c.lower())]
+        found = WORD.findall((text or "").lower())
         if len(found) >= SEED:
             ids.append(item_id)
             words.append(np.array([vocabulary.setdefault(w, len(vocabulary) + 1) for w in found], np.int64))
@@ -127,7 +120,6 @@ class Hit(NamedTuple):
 
 def matcher(items: Items, threshold: float = THRESHOLD) -> Callable[[str | None], list[Hit]]:
     """A function from a text to its items: score and place (in words) of the best alignment of each."""
-    numbers = _Numbers(items.vocabulary)
     base = len(items.vocabulary) + 1
     sets = [np.unique(w) for w in items.words]
     memory: dict[tuple[int, bytes], tuple[float, int, int]] = {}
@@ -144,7 +136,7 @@ def matcher(items: Items, threshold: float = THRESHOLD) -> Callable[[str | None]
                 if value >= threshold * len(item):
                     _, length = align(item[::-1], part[:end][::-1])
                     found = (value / len(item), end - length, end)
-            if len(memory) >= CACHE // 10:
+            if len(memory) >= CACHE:
                 memory.clear()
             memory[key] = found
         return found
@@ -152,7 +144,7 @@ def matcher(items: Items, threshold: float = THRESHOLD) -> Callable[[str | None]
     def match(text: str | None) -> list[Hit]:
         if not text:
             return []
-        words = np.fromiter(chain.from_iterable(map(numbers.__getitem__, text.split())), np.int64)
+        words = numbers(text, items.vocabulary)
         codes = _codes(words, base, SEED)
         known = np.flatnonzero(codes >= 0)
         lo, hi = (np.searchsorted(items.seeds, codes[known], side=s) for s in ("left", "right"))
@@ -204,13 +196,11 @@ def count_seeds(docs: DataFrame, items: Items) -> dict[int, int]:
     codes = np.unique(items.seeds)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        numbers = _Numbers(items.vocabulary)
         base = len(items.vocabulary) + 1
         total = np.zeros(len(codes), np.int64)
         for batch in slices(batches):
             for text in batch.column("text").to_pylist():
-                words = np.fromiter(chain.from_iterable(map(numbers.__getitem__, (text or "").split())), np.int64)
-                found = _codes(words, base, SEED)
+                found = _codes(numbers(text, items.vocabulary), base, SEED)
                 found = found[found >= 0]
                 if len(found) and len(codes):
                     at = np.minimum(np.searchsorted(codes, found), len(codes) - 1)
