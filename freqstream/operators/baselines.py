@@ -97,13 +97,14 @@ def _history(model: DataFrame, k: int) -> DataFrame:
     return found.withColumnRenamed("ngram", "context")
 
 
-def entropy_prune(model: DataFrame, epsilon: float, order: int) -> DataFrame:
-    """``model`` without the n-grams whose removal raises the training perplexity by a share below ``epsilon``.
+def entropy_losses(model: DataFrame, order: int) -> DataFrame:
+    """``model`` with ``loss``: the share by which the training perplexity rises when the n-gram goes.
 
-    Orders are decided from the highest down on the unpruned model; an n-gram that is the history of a kept longer
-    one stays, and unigrams stay. Backoff weights are made anew for what is kept.
+    All are judged on the unpruned model. An n-gram that is the history of longer ones has at least the largest loss
+    of those, as it must stay as long as one of them does; so one number an n-gram serves every threshold. Unigrams
+    never go. Orders are joined from the highest down.
     """
-    kept = model.filter(F.col("n") == 1)
+    out = model.filter(F.col("n") == 1).withColumn("loss", F.lit(float("inf")))
     longer: DataFrame | None = None
     for k in range(order, 1, -1):
         rows = _with_lower(model, k).join(_history(model, k - 1), "context", "left").withColumn("ph", F.coalesce("ph", F.lit(0.0)))
@@ -111,13 +112,22 @@ def entropy_prune(model: DataFrame, epsilon: float, order: int) -> DataFrame:
         bow = F.log(rest / F.greatest(1 - F.col("sl"), F.lit(TINY)))
         after = F.log((rest + F.col("p")) / F.greatest(1 - F.col("sl") + F.col("low"), F.lit(TINY)))
         loss = -F.col("ph") * (F.col("p") * (F.log("low") + after - F.col("logp")) + (after - bow) * rest)
-        stays = rows.withColumn("_stay", F.expm1(loss) >= epsilon)
+        judged = rows.withColumn("loss", F.greatest(F.expm1(loss), F.lit(0.0)))
         if longer is not None:
-            needed = longer.select(F.col("context").alias("ngram")).distinct().withColumn("_needed", F.lit(True))
-            stays = stays.join(needed, "ngram", "left").withColumn("_stay", F.col("_stay") | F.coalesce("_needed", F.lit(False)))
-        longer = stays.filter("_stay").select(*model.columns)
-        kept = kept.unionByName(longer)
-    return with_backoff(kept, order)
+            needed = longer.groupBy(F.col("context").alias("ngram")).agg(F.max("loss").alias("_needed"))
+            judged = judged.join(needed, "ngram", "left").withColumn("loss", F.greatest("loss", F.coalesce("_needed", F.lit(0.0))))
+        longer = judged.select(*model.columns, "loss")
+        out = out.unionByName(longer)
+    return out
+
+
+def entropy_prune(model: DataFrame, epsilon: float, order: int) -> DataFrame:
+    """``model`` without the n-grams whose removal raises the training perplexity by a share below ``epsilon``.
+
+    Backoff weights are made anew for what is kept; threshold 0 keeps everything.
+    """
+    kept = entropy_losses(model, order).filter(F.col("loss") >= epsilon)
+    return with_backoff(kept.drop("loss"), order)
 
 
 def with_backoff(kept: DataFrame, order: int) -> DataFrame:

@@ -29,11 +29,12 @@ def relfreq(counts: DataFrame, n: int, denominator: str = "prefix", clip: bool =
     return top.join(totals, "context", "left").select("context", "word", (F.least(p, F.lit(1.0)) if clip else p).alias("p"))
 
 
-def scale(counts: DataFrame, order: int, z: str) -> DataFrame:
-    """``(n, Z)``: the largest count, of all orders in use or of each."""
-    used = counts.filter(F.col("n") <= order)
-    per = used.groupBy("n").agg(F.max("freq").alias("Z"))
-    return per if z == "per_order" else per.select("n").crossJoin(used.agg(F.max("freq").alias("Z")))
+def scaled(levels: DataFrame, counts: DataFrame, z: str) -> DataFrame:
+    """``levels`` with ``Z``: the largest count of all orders in use, or of each (1 where an order has none)."""
+    if z == "global":
+        return levels.crossJoin(F.broadcast(counts.agg(F.max("freq").alias("Z"))))
+    per = counts.groupBy("n").agg(F.max("freq").alias("Z"))
+    return levels.join(F.broadcast(per), "n", "left").withColumn("Z", F.coalesce("Z", F.lit(1)))
 
 
 def suffixes(tokens: DataFrame, order: int) -> DataFrame:
@@ -53,8 +54,8 @@ def stream_feature(tokens: DataFrame, counts: DataFrame, order: int, backoff: fl
     """
     if zero not in ("stop", "halve", "floor"):
         raise ValueError(f"unknown zero policy {zero}")
-    top = scale(counts, order, z)
-    levels = suffixes(tokens, order).join(counts.filter(F.col("n") <= order).select("n", "ngram", "freq"), ["n", "ngram"], "left").join(F.broadcast(top), "n")
+    used = counts.filter(F.col("n") <= order).select("n", "ngram", "freq")
+    levels = scaled(suffixes(tokens, order).join(used, ["n", "ngram"], "left"), used, z)
     place = levels.groupBy("sent_id", "at").agg(F.array_sort(F.collect_list(F.struct("n", "freq", "Z"))).alias("_l"))
     first_gap = F.array_position(F.transform("_l", lambda x: x["freq"].isNull()), True)
     matched = F.when(first_gap == 0, F.size("_l")).otherwise(first_gap - 1).cast("int")

@@ -109,7 +109,7 @@ def kn_unigram_ppl(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def entropy(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return work.entropy_sweep(work.small(spark, sf_dir), 3, (1e-8, 1e-6, 1e-5, 1e-4))
+    return work.entropy_sweep(work.small(spark, sf_dir))
 
 
 def meteor(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -322,7 +322,7 @@ def _catalogue() -> dict[str, tuple[Query, str | None]]:
     q["setops_vocab"] = (vocabulary, f"WITH {sides}, {two} SELECT 'union' AS op, count(*) AS ngrams FROM (SELECT * FROM a UNION SELECT * FROM b) UNION ALL SELECT 'intersect', count(*) FROM (SELECT * FROM a INTERSECT SELECT * FROM b) UNION ALL SELECT 'except', count(*) FROM (SELECT * FROM a EXCEPT ALL SELECT * FROM b)")
     q["distinct_ngrams"] = (distinct, f"WITH {sql.grams(sql.EN, [1, 2, 3])} SELECT n, count(DISTINCT ngram) AS \"distinct\" FROM ng GROUP BY n")
     q["top_unigrams"] = (top_unigrams, f"WITH {sql.grams(sql.EN, [1])} SELECT ngram, count(*) AS freq FROM ng GROUP BY ngram ORDER BY freq DESC, ngram LIMIT 100")
-    q["region_top_parts"] = (heavy_order_parts, "SELECT r_name, l_partkey, freq FROM (SELECT r_name, l_partkey, count(*) AS freq, row_number() OVER (PARTITION BY r_name ORDER BY count(*) DESC, l_partkey) AS k FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY ALL) WHERE k <= 10")
+    q["region_top_parts"] = (heavy_order_parts, "SELECT r_name, l_partkey, freq FROM (SELECT *, row_number() OVER (PARTITION BY r_name ORDER BY freq DESC, l_partkey) AS k FROM (SELECT r_name, l_partkey, count(*) AS freq FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY r_name, l_partkey)) WHERE k <= 10")
     q["misra_gries"] = (misra_gries, None)
     q["freq_items"] = (freq_items, None)
     q["approx_top"] = (approx_top, None)

@@ -89,13 +89,10 @@ def cutoff_sweep(docs: DataFrame, orders: tuple[int, ...] = (1, 2, 3, 4, 5)) ->
 
 
 def entropy_sweep(docs: DataFrame, order: int = 3, epsilons: Iterable[float] = ENTROPY) -> DataFrame:
-    """``(epsilon, produced)``: n-grams kept by entropy pruning; epsilon 0 is the unpruned model."""
-    model = baselines.kneser_ney(exact.counts(corpus.ngrams(docs, list(range(1, order + 1)))), order).persist()
-    out = None
-    for epsilon in (0.0, *epsilons):
-        kept = (model if epsilon == 0 else baselines.entropy_prune(model, epsilon, order)).agg(F.count(F.lit(1)).alias("produced")).select(F.lit(epsilon).alias("epsilon"), "produced")
-        out = kept if out is None else out.unionByName(kept)
-    return out
+    """``(epsilon, produced)``: n-grams kept by entropy pruning; threshold 0 is the unpruned model. Losses are found once."""
+    model = baselines.kneser_ney(exact.counts(corpus.ngrams(docs, list(range(1, order + 1)))), order)
+    each = baselines.entropy_losses(model, order).withColumn("epsilon", F.explode(F.array(*(F.lit(float(e)) for e in (0.0, *epsilons)))))
+    return each.filter(F.col("loss") >= F.col("epsilon")).groupBy("epsilon").agg(F.count(F.lit(1)).alias("produced"))
 
 
 def corpora(spark: SparkSession, sf_dir: str) -> DataFrame:
