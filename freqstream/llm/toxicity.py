@@ -25,7 +25,9 @@ from .common import slices
 
 #: Bound of the labelled sample, and of the words with a score of their own. Both are parameters of the model.
 SAMPLE, VOCABULARY = 40_000, 50_000
-PRIOR, LEAST_Z, LEAST_TEXTS = 500.0, 3.0, 4
+PRIOR, LEAST_Z, LEAST_TEXTS = 500.0, 5.0, 4
+#: Log-odds under this are left to the score of all other words, so that long clean texts do not add up.
+LEAST_ODDS, OTHER = 1.5, -0.3
 #: Letters of a word's beginning that score for it.
 STEM = 5
 PUNCTUATION = re.compile(r"[\W_]+")
@@ -115,17 +117,25 @@ def probability(x: float, model: Model) -> float:
 
 
 def _logistic(x: np.ndarray, hits: np.ndarray, misses: np.ndarray) -> tuple[float, float]:
-    """Slope (not negative) and offset by Newton steps on binned counts, with a weak pull to 0."""
+    """Slope (not negative) and offset on binned counts, with a weak pull to 0: Newton steps, halved until the loss falls."""
     w = np.zeros(2)
     a = np.stack([x, np.ones_like(x)], 1)
     n = hits + misses
-    for _ in range(60):
-        p = 1 / (1 + np.exp(-np.clip(a @ w, -30, 30)))
+
+    def loss(v: np.ndarray) -> float:
+        z = a @ v
+        return float((n * np.logaddexp(0, z) - hits * z).sum() + 5e-3 * (v @ v))
+
+    for _ in range(200):
+        p = 1 / (1 + np.exp(-np.clip(a @ w, -500, 500)))
         gradient = a.T @ (hits - n * p) - 1e-2 * w
         curve = (a * (n * p * (1 - p))[:, None]).T @ a + 1e-2 * np.eye(2)
         step = np.linalg.solve(curve, gradient)
-        w = w + np.clip(step, -2, 2)
-        if np.abs(step).max() < 1e-9:
+        now, size = loss(w), 1.0
+        while size > 1e-9 and loss(w + size * step) > now:
+            size /= 2
+        w = w + size * step
+        if np.abs(size * step).max() < 1e-9:
             break
     return max(0.0, float(w[0])), float(w[1])
 
@@ -167,15 +177,15 @@ def word_scores(texts: DataFrame, most: int = VOCABULARY) -> tuple[dict[str, flo
     totals = counts.filter("word = ''").head()
     n_clean, n_toxic = (totals["clean"], totals["toxic"]) if totals else (0, 0)
     if not n_clean or not n_toxic:
-        return {}, -0.1
+        return {}, OTHER
     prior = (F.col("clean") + F.col("toxic")) / F.lit(float(n_clean + n_toxic)) * PRIOR
     odds = lambda y, n: F.log((y + prior) / (n + PRIOR - y - prior))
     delta = odds(F.col("toxic"), F.lit(n_toxic)) - odds(F.col("clean"), F.lit(n_clean))
     z = delta / F.sqrt(1 / (F.col("toxic") + prior) + 1 / (F.col("clean") + prior))
     # The prior needs counts well under the totals; a word in nearly every text says nothing.
-    kept = counts.filter(f"word != '' and clean + toxic >= {LEAST_TEXTS} and clean + toxic < {0.9 * (n_clean + n_toxic)}").select("word", delta.alias("delta"), z.alias("z")).filter(F.abs("z") >= LEAST_Z)
+    kept = counts.filter(f"word != '' and clean + toxic >= {LEAST_TEXTS} and clean + toxic < {0.9 * (n_clean + n_toxic)}").select("word", delta.alias("delta"), z.alias("z")).filter((F.abs("z") >= LEAST_Z) & (F.abs("delta") >= LEAST_ODDS))
     rows = kept.orderBy(F.desc(F.abs("z")), "word").limit(most).collect()  # bounded by `most`
-    return {r["word"]: r["delta"] for r in rows}, -0.15
+    return {r["word"]: r["delta"] for r in rows}, OTHER
 
 
 def _lambda(values: Counter, total: int, other: float) -> float:
