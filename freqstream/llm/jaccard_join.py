@@ -116,8 +116,8 @@ def linked(sets: list[np.ndarray], threshold: float = THRESHOLD) -> np.ndarray:
     return good
 
 
-def _forest(a: np.ndarray, b: np.ndarray, n: int) -> list[int]:
-    """Indices of edges that join something new."""
+def _forest(a: np.ndarray, b: np.ndarray, n: int, known: np.ndarray) -> list[int]:
+    """Indices of edges that join something new beside the pairs in ``known``."""
     root = list(range(n))
 
     def find(x: int) -> int:
@@ -126,6 +126,8 @@ def _forest(a: np.ndarray, b: np.ndarray, n: int) -> list[int]:
             x = root[x]
         return x
 
+    for x, y in zip(*(side.tolist() for side in np.nonzero(known))):
+        root[find(x)] = find(y)
     kept = []
     for k, (x, y) in enumerate(zip(a.tolist(), b.tolist())):
         x, y = find(x), find(y)
@@ -144,11 +146,13 @@ def _verify(members: DataFrame, threshold: float) -> DataFrame:
         copies = np.array([r["copies"] for r in rows], np.int64)
         good = linked([shingle_set(r["text"]) for r in rows], outer)
         side = np.array([r["side"] for r in rows])
-        if rows[0]["pair"]:  # two blocks: pairs inside one are another task's
-            good &= side[:, None] != side[None, :]
+        inside = np.zeros_like(good)
+        if rows[0]["pair"]:  # two blocks: pairs inside one are counted and joined by another task
+            inside = good & (side[:, None] == side[None, :])
+            good &= ~inside
         counts = good @ copies
         x, y = np.nonzero(np.triu(good))
-        keep = _forest(x, y, len(rows))
+        keep = _forest(x, y, len(rows), np.triu(inside))
         hit = np.flatnonzero(counts)
         return pa.RecordBatch.from_pydict({"a": pa.array(np.concatenate([reps[hit], reps[x[keep]]])), "b": pa.array([None] * len(hit) + reps[y[keep]].tolist(), pa.int64()), "links": pa.array(np.concatenate([counts[hit], np.zeros(len(keep), np.int64)]))})
 
