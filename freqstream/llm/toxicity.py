@@ -25,7 +25,7 @@ from .common import slices
 
 #: Bound of the labelled sample, and of the words with a score of their own. Both are parameters of the model.
 SAMPLE, VOCABULARY = 40_000, 50_000
-PRIOR, LEAST_Z, LEAST_TEXTS = 500.0, 5.0, 4
+PRIOR, LEAST_Z, LEAST_TEXTS = 500.0, 4.0, 4
 #: Log-odds under this are left to the score of all other words, so that long clean texts do not add up.
 LEAST_ODDS, OTHER = 1.5, -0.3
 #: Letters of a word's beginning that score for it.
