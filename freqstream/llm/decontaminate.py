@@ -1,11 +1,11 @@
-"""Benchmark decontamination: rare n-gram seeds, then Smith-Waterman alignment.
+"""Benchmark decontamination: n-gram seeds, then Smith-Waterman alignment.
 
-Every run of three words of a test item is a possible seed. Seeds are counted in the corpus and each item keeps its
-rarer half (ties stay), so that common phrases start no alignment while any item keeps seeds all along it, however
-often its passage has leaked. A seed found in a text opens a window around its diagonal, in which the item is aligned
-by words with penalties for replaced, missing and added ones; the score is a share of the item's words.
+Every run of three words of a test item is a seed, however often the corpus holds it: an edited copy keeps only some of
+its item's seeds, and which ones cannot be told beforehand. A seed found in a text opens a window around its diagonal,
+in which the item is aligned by words with penalties for replaced, missing and added ones; the score is a share of the
+item's words. Common phrases open windows, too; a window that lacks too many of the item's words is not aligned.
 
-Test items go to the executors in blocks of bounded size; the corpus is never shuffled.
+Test items go to the executors in blocks of bounded size; the corpus is read once and never shuffled.
 """
 
 from __future__ import annotations
@@ -80,19 +80,6 @@ def prepare(rows: list[tuple[int, str | None]]) -> Items:
     return Items(ids, words, vocabulary, seeds[order], item[order], place[order])
 
 
-def rare(items: Items, counts: dict[int, int]) -> Items:
-    """Only each item's seeds that are no more frequent in the corpus than its middle one."""
-    often = np.array([counts.get(int(s), 0) for s in items.seeds], np.int64)
-    if not len(often):
-        return items
-    order = np.lexsort((often, items.item))
-    begins = np.searchsorted(items.item[order], np.arange(len(items.ids)))
-    sizes = np.bincount(items.item, minlength=len(items.ids))
-    middle = often[order][begins + (sizes - 1) // 2]
-    keep = often <= middle[items.item]
-    return items._replace(seeds=items.seeds[keep], item=items.item[keep], place=items.place[keep])
-
-
 def align(item: np.ndarray, text: np.ndarray) -> tuple[float, int]:
     """Best local alignment: score, and the end of it in ``text``. Rows are vectors; gaps run along by a running maximum."""
     slope = GAP * np.arange(len(text) + 1)
@@ -191,29 +178,8 @@ def _blocks(benchmark: DataFrame, size: int) -> Iterator[list[tuple[int, str]]]:
         yield [(r["item_id"], r["text"]) for r in part.orderBy("item_id", "text").collect()]
 
 
-def count_seeds(docs: DataFrame, items: Items) -> dict[int, int]:
-    """Occurrences in the corpus of the items' seeds: at most as many rows as the block has seeds."""
-    codes = np.unique(items.seeds)
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        base = len(items.vocabulary) + 1
-        total = np.zeros(len(codes), np.int64)
-        for batch in slices(batches):
-            for text in batch.column("text").to_pylist():
-                found = _codes(numbers(text, items.vocabulary), base, SEED)
-                found = found[found >= 0]
-                if len(found) and len(codes):
-                    at = np.minimum(np.searchsorted(codes, found), len(codes) - 1)
-                    np.add.at(total, at[codes[at] == found], 1)
-        some = np.flatnonzero(total)
-        yield pa.RecordBatch.from_pydict({"seed": pa.array(codes[some]), "n": pa.array(total[some])})
-
-    counted = docs.select("text").mapInArrow(run, "seed long, n long").groupBy("seed").agg(F.sum("n").alias("n"))
-    return {r["seed"]: r["n"] for r in counted.collect()}
-
-
-def _prepared(docs: DataFrame, benchmark: DataFrame, size: int) -> list[Items]:
-    return [rare(items, count_seeds(docs, items)) for block in _blocks(benchmark, size) for items in [prepare(block)] if items.ids]
+def _prepared(benchmark: DataFrame, size: int) -> list[Items]:
+    return [items for block in _blocks(benchmark, size) for items in [prepare(block)] if items.ids]
 
 
 def contaminated(docs: DataFrame, benchmark: DataFrame, threshold: float = THRESHOLD, block: int = BLOCK) -> DataFrame:
@@ -225,7 +191,7 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, threshold: float = THRES
     out = None
     texts = docs.selectExpr("cast(doc_id as long) doc_id", "text")
     schema = "doc_id long, item_id long, score double, start long, end long"
-    for items in _prepared(docs, benchmark, block):
+    for items in _prepared(benchmark, block):
 
         def run(batches: Iterator[pa.RecordBatch], items: Items = items) -> Iterator[pa.RecordBatch]:
             match = matcher(items, threshold)
@@ -254,6 +220,6 @@ def _holds(items: Items, threshold: float) -> Callable[[str], Column]:
 
 def clean(docs: DataFrame, benchmark: DataFrame, threshold: float = THRESHOLD, block: int = BLOCK) -> DataFrame:
     """``docs`` without the rows whose text holds a test item; narrow, all columns stay."""
-    for items in _prepared(docs, benchmark, block):
+    for items in _prepared(benchmark, block):
         docs = docs.filter(~_holds(items, threshold)("text"))
     return docs

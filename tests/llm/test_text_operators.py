@@ -132,6 +132,22 @@ def test_gram_counts_by_hand(monkeypatch):
     assert sorted(language_id.gram_counts(text)[1].tolist()) == slow(text)
 
 
+@pytest.mark.parametrize("copies", [[], ["exact"], ["exact", "exact", "half"]])
+def test_edited_copies_are_aligned(spark, copies):
+    """An edited copy keeps a few of its item's seeds only, and in a corpus of its own those are not the rare ones."""
+    item = [f"w{i}" for i in range(40)]
+    bench = spark.createDataFrame([(7, " ".join(item))], "item_id bigint, text string")
+    beside = [" ".join(item if c == "exact" else item[:20]) for c in copies]
+    for every, score in ((4, 0.6375), (5, 0.7125)):
+        edited = [f"new{i}" if i % every == every - 1 else w for i, w in enumerate(item)]
+        assert naive_alignment(item, edited) / 40 == score
+        texts = [" ".join(["before", "it", *edited, "after"]), *beside]
+        docs = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+        got = {r["doc_id"]: r["score"] for r in decontaminate.contaminated(docs, bench).collect()}
+        assert got == pytest.approx({0: score} | {i + 1: 1.0 for i, c in enumerate(copies) if c == "exact"})
+        assert decontaminate.clean(docs, bench).count() == len(texts) - len(got)
+
+
 def test_secret_spans(spark):
     key = "AKIA" + "Q" * 16
     texts = [f"my Password: hunter22 and token=short1", "api-key", f"x {key} y", "h " + "0a1b2c3d" * 3 + " t", "token = 'abc' secret:abcdef", None, "Kelvin toKen=abcdef", "s=qW3zR8tY1uI5oP9aS2dF7gH4"]
