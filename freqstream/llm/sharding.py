@@ -1,14 +1,17 @@
 """Sharding by balanced label propagation over documents that are linked by equal texts.
 
 A node of the propagation is a block: the documents of one group that began in one shard. Blocks are the rows of a
-small table (singletons have no links and need none); each round joins every block with its group's labels, moves
-it towards the shard that holds most of its group, and accepts moves, those that join most documents first, up to the
-target's capacity. Groups larger than a share of a shard aim at as many shards as they need. At the end the
-documents without links, whose moves cut nothing, level the shards exactly.
+small table (singletons have no links and need none); each round gives every block its group's labels and aims it at
+the shard that holds most of its group. Moves are accepted by falling gain, all of one gain at once and net of what
+leaves; those that do not fit are taken back and passed over. Rounds go on until none is accepted: each move raises a
+group's sum of squares, so they end. Groups larger than a share of a shard aim at as many shards as they need. At the
+end the documents without links, whose moves cut nothing, level the shards exactly.
 """
 
 from __future__ import annotations
 
+from bisect import bisect_left
+from collections import defaultdict
 from functools import reduce
 
 from pyspark.sql import Column, DataFrame, Window
@@ -16,7 +19,9 @@ from pyspark.sql import functions as F
 
 from .common import materialise, ranked
 
-SHARDS, ROUNDS, CELL = 16, 4, 512
+SHARDS, CELL = 16, 512
+#: Cells of like moves, finer after each round in a row without a move; the last such round ends the propagation.
+FINER = (64, 512, 4096)
 
 
 def measured(docs: DataFrame) -> DataFrame:
@@ -38,7 +43,49 @@ def _start(shards: int) -> Column:
 GROUP = ["key", "size", "text_crc32"]
 
 
-def propagate(rows: DataFrame, shards: int = SHARDS, rounds: int = ROUNDS) -> DataFrame:
+def accept(movers: list[tuple[int, int, int, int]], loads: list[int], capacity: int) -> list[bool]:
+    """Which of the ``(from, to, gain, n)`` to move: no shard ends above the capacity, or above its load if that is more.
+
+    Of each gain, from the highest, all are moved and the shards that are too full then send some back: the least
+    that is enough, or else the largest. What was sent back and fits in the end moves after all.
+    """
+    load, limit = list(loads), [max(capacity, n) for n in loads]
+    ok = [False] * len(movers)
+
+    def move(i: int, back: bool = False) -> None:
+        source, to, _, n = movers[i]
+        load[to] += -n if back else n
+        load[source] -= -n if back else n
+        ok[i] = not back
+
+    levels = defaultdict(list)
+    for i, m in enumerate(movers):
+        levels[m[2]].append(i)
+    for gain in sorted(levels, reverse=True):
+        into = defaultdict(list)
+        for i in levels[gain]:
+            move(i)
+            into[movers[i][1]].append((movers[i][3], i))
+        for held in into.values():
+            held.sort()
+        full = [t for t in range(len(load)) if load[t] > limit[t]]
+        while full:
+            t = full.pop()
+            while load[t] > limit[t]:
+                i = into[t].pop(min(bisect_left(into[t], (load[t] - limit[t], -1)), len(into[t]) - 1))[1]
+                move(i, back=True)
+                full.append(movers[i][0])
+        again = True
+        while again:
+            again = False
+            for i in levels[gain]:
+                if not ok[i] and load[movers[i][1]] + movers[i][3] <= limit[movers[i][1]]:
+                    move(i)
+                    again = True
+    return ok
+
+
+def propagate(rows: DataFrame, shards: int = SHARDS) -> DataFrame:
     """Blocks ``(key, size, text_crc32, first, n, shard)`` of all groups of two or more after the propagation."""
     blocks = rows.groupBy(*GROUP, _start(shards).alias("first")).agg(F.count(F.lit(1)).alias("n"))
     sized = Window.partitionBy(*GROUP)  # at most `shards` rows each
@@ -46,31 +93,33 @@ def propagate(rows: DataFrame, shards: int = SHARDS, rounds: int = ROUNDS) -> Da
     state = materialise(linked, "blocks")
     total = rows.count()
     capacity = max(1, total // shards)
-    for _ in range(rounds):
+    done = idle = 0
+    while True:
         label = Window.partitionBy(*GROUP, "shard")
         held = state.withColumn("held", F.sum("n").over(label))
-        favour = F.xxhash64("key", "shard")
-        order = Window.partitionBy(*GROUP).orderBy(F.desc("held"), favour)
+        favour = F.xxhash64("key", "shard", F.lit(done))  # labels that hold as much take turns, in case one has no room
         # How many shards the group needs, and the wanted ones in order of what they hold.
         need = F.least(F.lit(shards), F.greatest(F.lit(1), F.ceil(F.col("whole") * 2 / capacity)))
         wanted = F.array_distinct(F.transform(F.array_sort(F.collect_set(F.struct(-F.col("held"), favour.alias("f"), F.col("shard"))).over(sized)), lambda x: x["shard"]))
         aimed = held.withColumn("top", F.slice(wanted, F.lit(1), need.cast("int")))
-        target = F.when(F.array_contains("top", F.col("shard")), F.col("shard")).otherwise(F.get("top", F.pmod(F.xxhash64("key", "first"), F.size("top")).cast("int")))
-        moves = aimed.withColumn("to", target).withColumn("gain", F.floor(F.log2(F.col("held") + 1)).cast("int")).drop("top")
-        # Quotas: the linked documents of a shard may fill it; movers into a shard are accepted in cells of like gain.
-        load = {r["shard"]: r["n"] for r in state.groupBy("shard").agg(F.sum("n").alias("n")).collect()}
-        spark = rows.sparkSession
-        room = spark.createDataFrame([(s, max(0, capacity - load.get(s, 0))) for s in range(shards)], "to int, room long")
-        cell = F.pmod(F.xxhash64("key", "first"), F.lit(64)).cast("int")
-        movers = moves.filter("`to` != shard").groupBy("to", "gain", cell.alias("cell")).agg(F.sum("n").alias("n"))
-        filled = F.sum("n").over(Window.partitionBy("to").orderBy(F.desc("gain"), "cell"))
-        taken = movers.withColumn("filled", filled).join(F.broadcast(room), "to").filter("filled <= room").select("to", "gain", "cell", F.lit(True).alias("ok"))
-        # At most shards x 64 gains x 64 cells: bounded by constants.
-        moved = moves.withColumn("cell", cell).join(F.broadcast(taken), ["to", "gain", "cell"], "left")
-        state = materialise(moved.select(*GROUP, "first", "n", "whole", F.when((F.col("to") != F.col("shard")) & F.col("ok"), F.col("to")).otherwise(F.col("shard")).alias("shard")), "blocks")
-        if not moves.filter("`to` != shard").limit(1).count():
-            break
-    return state
+        target = F.when(F.array_contains("top", F.col("shard")), F.col("shard")).otherwise(F.get("top", F.pmod(F.xxhash64("key", "first", F.lit(done)), F.size("top")).cast("int")))
+        cell = F.pmod(F.xxhash64("key", "first", F.lit(-done - 1)), F.lit(FINER[idle])).cast("int")
+        gain = F.floor(F.log2(F.col("held") + 1)).cast("int")
+        moves = materialise(aimed.select(*GROUP, "first", "n", "whole", "shard", target.alias("to"), gain.alias("gain"), cell.alias("cell")), "blocks")
+        # Bounded by constants: cells of (from, to, gain).
+        loads = {r["shard"]: r["n"] for r in moves.groupBy("shard").agg(F.sum("n").alias("n")).collect()}
+        cells = moves.filter("`to` != shard").groupBy("shard", "to", "gain", "cell").agg(F.sum("n").alias("n")).orderBy("shard", "to", "gain", "cell").collect()
+        ok = accept([(r["shard"], r["to"], r["gain"], r["n"]) for r in cells], [loads.get(s, 0) for s in range(shards)], capacity)
+        taken = [(r["shard"], r["to"], r["gain"], r["cell"], True) for r, yes in zip(cells, ok) if yes]
+        done, idle = done + 1, 0 if taken else idle + 1
+        if not cells or idle == len(FINER):
+            return moves.select(*GROUP, "first", "n", "whole", "shard")
+        if not taken:
+            state = moves.select(*GROUP, "first", "n", "whole", "shard")
+            continue
+        chosen = rows.sparkSession.createDataFrame(taken, "shard int, to int, gain int, cell int, ok boolean")
+        moved = moves.join(F.broadcast(chosen), ["shard", "to", "gain", "cell"], "left")
+        state = moved.select(*GROUP, "first", "n", "whole", F.when(F.col("ok"), F.col("to")).otherwise(F.col("shard")).alias("shard"))
 
 
 def cut_edges(state: DataFrame) -> DataFrame:
@@ -80,14 +129,14 @@ def cut_edges(state: DataFrame) -> DataFrame:
     return groups.agg(F.sum(F.col("n") * (F.col("n") - 1) / 2).cast("long").alias("edges"), F.sum(F.col("n") * (F.col("n") - 1) / 2 - F.col("kept")).cast("long").alias("cut"))
 
 
-def shard(docs: DataFrame, shards: int = SHARDS, rounds: int = ROUNDS) -> DataFrame:
+def shard(docs: DataFrame, shards: int = SHARDS) -> DataFrame:
     """``(doc_id, size, text_crc32, law, shard, slot, grown_shard)`` under the law ``rows``: counts at most one apart.
 
     A null text has size 1 and the crc of the empty text, and groups with empty texts. Repeated and null ids are
     documents of their own. Other columns are ignored; an empty table gives an empty result. ``grown_shard`` is null.
     """
     rows = materialise(measured(docs), "measured")
-    state = propagate(rows, shards, rounds)
+    state = propagate(rows, shards)
     total = rows.count()
     first = rows.withColumn("first", _start(shards))
     same = reduce(lambda a, b: a & b, (F.col(f"r.{c}") == F.col(f"s.{c}") for c in [*GROUP, "first"]))

@@ -196,6 +196,34 @@ def test_sharding(spark):
     assert sharding.shard(docs.limit(0)).count() == 0
 
 
+@pytest.mark.parametrize("hot, pairs, solo", [(1600, 1400, 400), (0, 2200, 400)])
+def test_sharding_joins_what_fits(spark, hot, pairs, solo):
+    """Pairs meet beside a group too large for any room left, and in shards that are nearly full of linked documents."""
+    texts = [*(["hot"] * hot), *(f"pair {i // 2}" for i in range(2 * pairs)), *(f"solo {i}" for i in range(solo))]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    where = {r["doc_id"]: r["shard"] for r in sharding.shard(docs).collect()}
+    counts = Counter(where.values())
+    assert len(where) == len(texts) and max(counts.values()) - min(counts.values()) <= 1
+    assert sum(where[i] != where[i + 1] for i in range(hot, hot + 2 * pairs, 2)) <= 0.01 * pairs
+
+
+def test_accepted_moves():
+    # A full pair of shards swaps; a mover too large for the room is passed over; nothing moves into a shard over its limit.
+    assert sharding.accept([(0, 1, 1, 3), (1, 0, 1, 3)], [10, 10], 10) == [True, True]
+    assert sharding.accept([(2, 1, 5, 9), (0, 1, 1, 2), (2, 1, 1, 2)], [10, 8, 12], 10).count(True) == 1
+    assert sharding.accept([(2, 1, 5, 9), (0, 1, 1, 2), (2, 1, 1, 2)], [10, 8, 12], 10)[0] is False
+    r = np.random.default_rng(2)
+    for _ in range(50):
+        loads = r.integers(0, 60, 5).tolist()
+        movers = [(int(a), int((a + b) % 5), int(g), int(n)) for a, b, g, n in zip(r.integers(0, 5, 40), r.integers(1, 5, 40), r.integers(0, 3, 40), r.integers(1, 9, 40))]
+        ok, after = sharding.accept(movers, loads, 40), list(loads)
+        for (source, to, _, n), yes in zip(movers, ok):
+            after[source] -= n * yes
+            after[to] += n * yes
+        assert all(x <= max(40, y) for x, y in zip(after, loads))
+        assert not any(not yes and after[to] + n <= max(40, loads[to]) for (_, to, g, n), yes in zip(movers, ok) if g == 0)
+
+
 def test_pipeline(spark, sf_dir):
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     kept, inputs = docs, []
