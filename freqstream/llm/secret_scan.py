@@ -1,9 +1,11 @@
 """Secret scans: three base patterns, and sliding-window Shannon entropy over candidate strings.
 
-A candidate is a maximal run of one character class (hexadecimal, or letters and digits with the base-64 signs). Its
-entropy in a window of fixed length is kept by incremental counts: a step changes two characters' counts, and with
-them the sum of ``n log n``. Windows over the class's threshold join to one span. Allow-listed candidates (words,
-numbers, placeholders, ordered alphabets) give none, and a span inside a base span adds nothing.
+A candidate is a maximal run of one character class: hexadecimal, letters of one case and digits, letters and digits,
+or those with the base-64 signs. A sign only ends a candidate of the first three, so what follows ``id=`` or ``/`` is
+judged as what it is. The entropy in a window of fixed length is kept by incremental counts: a step changes two
+characters' counts, and with them the sum of ``n log n``. Windows over the class's threshold join to one span, also
+across classes. Allow-listed candidates (words, numbers, placeholders, ordered alphabets) give none, and a span inside
+a base span adds nothing.
 """
 
 from __future__ import annotations
@@ -39,8 +41,11 @@ class CharClass(NamedTuple):
     threshold: float  # bits a character
 
 
+#: A window of 20 random characters of 16, 36 or 62 falls below the first three thresholds about once in a thousand times.
 CLASSES = (
-    CharClass("hexadecimal", re.compile(rf"(?<![A-Za-z0-9+/=_-])[0-9A-Fa-f]{{{WINDOW},}}(?![A-Za-z0-9+/=_-])"), 3.0),
+    CharClass("hexadecimal", re.compile(rf"[0-9A-Fa-f]{{{WINDOW},}}"), 2.7),
+    CharClass("one case", re.compile(rf"(?<![A-Za-z0-9])(?:[a-z0-9]{{{WINDOW},}}|[A-Z0-9]{{{WINDOW},}})(?![A-Za-z0-9])"), 3.2),
+    CharClass("alphanumeric", re.compile(rf"[A-Za-z0-9]{{{WINDOW},}}"), 3.45),
     CharClass("base-64", re.compile(rf"[A-Za-z0-9+/=_-]{{{WINDOW},}}"), 3.8),
 )
 #: Candidates that are no secrets: one class of characters only, words joined by separators, repetitions and placeholders.
@@ -94,25 +99,31 @@ def entropies(candidate: str, window: int = WINDOW) -> Iterator[float]:
 
 
 def entropy_spans(text: str) -> list[Span]:
-    """Unions of the windows over their class's threshold."""
-    found = []
-    for cls in CLASSES:
-        for m in cls.runs.finditer(text):
-            if ALLOWED.fullmatch(m[0]):
+    """Unions of the windows over their class's threshold; spans of several classes that overlap are one."""
+    found: list[Span] = []
+    # Runs of the last class hold those of the others.
+    for cls, m in ((cls, m) for whole in CLASSES[-1].runs.finditer(text) for cls in CLASSES for m in cls.runs.finditer(text, *whole.span())):
+        if ALLOWED.fullmatch(m[0]):
+            continue
+        begin = end = -1
+        for i, bits in enumerate(entropies(m[0])):
+            if bits < cls.threshold:
+                continue
+            if begin >= 0 and i <= end:
+                end = i + WINDOW
                 continue
-            begin = end = -1
-            for i, bits in enumerate(entropies(m[0])):
-                if bits < cls.threshold:
-                    continue
-                if begin >= 0 and i <= end:
-                    end = i + WINDOW
-                    continue
-                if begin >= 0:
-                    found.append(Span(m.start() + begin, 3, m.start() + end))
-                begin, end = i, i + WINDOW
             if begin >= 0:
                 found.append(Span(m.start() + begin, 3, m.start() + end))
-    return sorted(set(found))
+            begin, end = i, i + WINDOW
+        if begin >= 0:
+            found.append(Span(m.start() + begin, 3, m.start() + end))
+    joined: list[Span] = []
+    for span in sorted(found):
+        if joined and span.start < joined[-1].end:
+            joined[-1] = Span(joined[-1].start, 3, max(joined[-1].end, span.end))
+        else:
+            joined.append(span)
+    return joined
 
 
 def spans(text: str | None) -> tuple[list[Span], list[Span]]:

@@ -165,6 +165,19 @@ def test_secret_spans(spark):
     assert secret_scan.entropy_spans("internationalisation_of_everything 12345678901234567890123 " + "ab" * 30) == []
 
 
+@pytest.mark.parametrize("before", ["", "id=", "k=", "/", "path/to/", "-", "_"])
+@pytest.mark.parametrize("alphabet, sizes", [("0123456789ABCDEF", (20, 32, 64)), ("0123456789abcdef", (20, 23)), ("abcdefghijklmnopqrstuvwxyz0123456789", (20, 24, 32))])
+def test_random_tokens_are_found_whole(before, alphabet, sizes):
+    """What stands before a token does not hide it, and no part of it is left."""
+    r = np.random.default_rng(len(before))
+    for n in sizes:
+        whole = 0
+        for _ in range(100):
+            lead, token = f"see {before}", "".join(r.choice(list(alphabet), n))
+            whole += any(x.start <= len(lead) and x.end >= len(lead) + n for x in secret_scan.spans(f"{lead}{token} end")[1])
+        assert whole >= 97
+
+
 def test_window_entropy_by_definition():
     text = "a8f3kk29dnc7s61bbz0qq4"
     for i, bits in enumerate(secret_scan.entropies(text, 8)):
