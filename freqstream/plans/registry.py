@@ -87,8 +87,8 @@ def sentence_feature(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rounded(lm.sentence_feature(feature(spark, sf_dir, "stop")), 5)
 
 
-def kn(spark: SparkSession, sf_dir: str, order: int = 3) -> DataFrame:
-    return baselines.kneser_ney(exact.counts(corpus.ngrams(work.small(spark, sf_dir), list(range(1, order + 1)))), order)
+def kn(spark: SparkSession, sf_dir: str, order: int = 3, of: Callable[[SparkSession, str], DataFrame] = work.small) -> DataFrame:
+    return baselines.kneser_ney(exact.counts(corpus.ngrams(of(spark, sf_dir), list(range(1, order + 1)))), order)
 
 
 def kn_from_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -109,7 +109,8 @@ def kn_unigram_ppl(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def entropy(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return work.entropy_sweep(work.small(spark, sf_dir))
+    """All English documents and orders 1 to 5, as for the cutoffs."""
+    return work.entropy_sweep(work.english(spark, sf_dir), 5)
 
 
 def meteor(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -142,12 +143,12 @@ def page_bigrams(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def skip_bigrams(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return lossy.replay(corpus.skip_ngrams(work.small(spark, sf_dir), 2, 2), epochs=8)
+    return lossy.replay(corpus.skip_ngrams(work.english(spark, sf_dir), 2, 2), epochs=8)
 
 
 def class_trigrams(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Words outside the thousand most frequent become their first two letters' class."""
-    docs = work.small(spark, sf_dir)
+    docs = work.english(spark, sf_dir)
     words = exact.counts(corpus.ngrams(docs, [1]))
     rare = relational.ranked(words, ["n"]).filter("rank > 1000").select(F.col("ngram").alias("word"), F.concat(F.lit("<"), F.substring("ngram", 1, 2), F.lit(">")).alias("class"))
     return lossy.replay(corpus.class_ngrams(docs, rare, 3), epochs=8)
@@ -249,7 +250,7 @@ def fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def quantised(spark: SparkSession, sf_dir: str) -> DataFrame:
-    coded = baselines.quantise(kn(spark, sf_dir), 4)
+    coded = baselines.quantise(kn(spark, sf_dir, of=work.english), 4)
     return rounded(coded.groupBy("n", "code").agg(F.count(F.lit(1)).alias("entries"), F.avg(F.abs(F.col("logp") - F.col("value"))).alias("error")))
 
 

@@ -5,8 +5,8 @@ import math
 import pytest
 from pyspark.sql import functions as F
 
-from freqstream.operators import baselines, corpus, exact, lm, metrics
-from freqstream.plans import workloads
+from freqstream.operators import baselines, corpus, exact, lm, lossy, metrics
+from freqstream.plans import registry, workloads
 from freqstream.sources import tables
 
 
@@ -118,6 +118,20 @@ def test_sketches_keep_their_bounds(spark, sf_dir):
     assert all(r["estimate"] == true[r["ngram"]] for r in prints)
 
 
+def test_models_of_the_whole_corpus(spark, sf_dir, monkeypatch):
+    """What the model queries read: all English documents, and orders 1 to 5 for the entropy sweep."""
+    english = workloads.english(spark, sf_dir)
+    monkeypatch.setattr(workloads, "entropy_sweep", lambda docs, order=3: (docs, order))
+    docs, order = registry.entropy(spark, sf_dir)
+    assert order == 5 and docs.count() == english.count()
+    monkeypatch.setattr(lossy, "replay", lambda stream, **_: stream)
+    assert registry.skip_bigrams(spark, sf_dir).count() == corpus.skip_ngrams(english, 2, 2).count()
+    assert registry.class_trigrams(spark, sf_dir).count() == corpus.ngrams(english, [3]).count()
+    monkeypatch.setattr(baselines, "kneser_ney", lambda counts, order: counts.withColumns({"logp": F.lit(0.0), "value": F.lit(0.0), "code": F.lit(0)}))
+    monkeypatch.setattr(baselines, "quantise", lambda model, bits: model)
+    assert registry.quantised(spark, sf_dir).agg(F.sum("entries")).head()[0] == exact.counts(corpus.ngrams(english, [1, 2, 3])).count()
+
+
 def test_trends(spark):
     """Finer error rates keep more and err less; recall falls with the order and rises with finer rates."""
     sf = "/root/testdata/sf0.01"
