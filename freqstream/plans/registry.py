@@ -2,8 +2,9 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Callable
-from functools import partial
+from functools import partial, reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -229,24 +230,38 @@ def approx_top(spark: SparkSession, sf_dir: str) -> DataFrame:
     return baselines.approx_top(corpus.ngrams(work.english(spark, sf_dir), [3]), 100)
 
 
-def _asked(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
+#: Stated error rate of the summaries: false hits, and over-counts above ten times the mean count.
+RATE = 0.01
+
+
+def _asked(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, int]:
+    """Trigram counts; all of them and those of the test sets, absent ones with 0; and how many are different."""
     counts = exact_counts(spark, sf_dir, 3)
-    return counts, relational.top_k(counts, 1000, [F.desc("freq"), F.col("ngram")])
+    others = [corpus.ngrams(docs, [3]).select("ngram") for docs in work.test_sets(spark, sf_dir).values()]
+    every = counts.select("ngram", "freq").unionByName(reduce(DataFrame.unionByName, others).withColumn("freq", F.lit(0).cast("long")))
+    return counts, every.groupBy("ngram").agg(F.max("freq").alias("freq")), max(1, counts.count())
 
 
 def count_min(spark: SparkSession, sf_dir: str) -> DataFrame:
-    counts, asked = _asked(spark, sf_dir)
-    return baselines.count_min_estimate(baselines.count_min(counts, 20_000, 5), asked, 20_000, 5).join(asked.select("ngram", "freq"), "ngram")
+    counts, asked, different = _asked(spark, sf_dir)
+    width, depth = math.ceil(math.e * different / 10), math.ceil(-math.log(RATE))
+    return baselines.count_min_estimate(baselines.count_min(counts, width, depth), asked, width, depth).join(asked, "ngram")
 
 
 def bloom(spark: SparkSession, sf_dir: str) -> DataFrame:
-    counts, asked = _asked(spark, sf_dir)
-    return baselines.bloom_estimate(baselines.bloom_lm(counts, 1 << 22, 4), asked, 1 << 22, 4).join(asked.select("ngram", "freq"), "ngram")
+    """Every n-gram enters once for each level of its count, and the bits are for so many entries."""
+    counts, asked, _ = _asked(spark, sf_dir)
+    level = F.floor(F.log2("freq")) + 1
+    entries, top = counts.agg(F.sum(level), F.max(level)).head()
+    hashes = math.ceil(-math.log2(RATE))
+    bits = math.ceil(max(1, entries or 0) * hashes / math.log(2))
+    return baselines.bloom_estimate(baselines.bloom_lm(counts, bits, hashes), asked, bits, hashes, levels=int(top or 0) + 1).join(asked, "ngram")
 
 
 def fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:
-    counts, asked = _asked(spark, sf_dir)
-    return baselines.fingerprint_estimate(baselines.fingerprint_lm(counts, 24), asked, 24).join(asked.select("ngram", "freq"), "ngram")
+    counts, asked, different = _asked(spark, sf_dir)
+    bits = math.ceil(math.log2(different / RATE))
+    return baselines.fingerprint_estimate(baselines.fingerprint_lm(counts, bits), asked, bits).join(asked, "ngram")
 
 
 def quantised(spark: SparkSession, sf_dir: str) -> DataFrame:

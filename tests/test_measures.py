@@ -132,6 +132,18 @@ def test_models_of_the_whole_corpus(spark, sf_dir, monkeypatch):
     assert registry.quantised(spark, sf_dir).agg(F.sum("entries")).head()[0] == exact.counts(corpus.ngrams(english, [1, 2, 3])).count()
 
 
+def test_summaries_answer_for_rare_and_absent(spark, sf_dir):
+    """All counted trigrams and absent ones are asked, and errors stay near the stated rate."""
+    asked = exact.counts(corpus.ngrams(workloads.english(spark, sf_dir), [3])).count()
+    for query in (registry.count_min, registry.bloom, registry.fingerprint):
+        rows = query(spark, sf_dir).select("ngram", "freq", "estimate").collect()
+        assert sum(r["freq"] > 0 for r in rows) == asked and len({r["ngram"] for r in rows}) == len(rows)
+        absent = [r for r in rows if r["freq"] == 0]
+        assert absent
+        if query is not registry.count_min:
+            assert sum(r["estimate"] > 0 for r in absent) <= 0.02 * len(absent) + 2
+
+
 def test_trends(spark):
     """Finer error rates keep more and err less; recall falls with the order and rises with finer rates."""
     sf = "/root/testdata/sf0.01"
