@@ -6,9 +6,11 @@ from collections import Counter
 from collections.abc import Iterator
 
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from freqstream.sources import scratch
+
 from .lm import split_gram
 
 
@@ -47,54 +49,67 @@ def _discount() -> Column:
     return F.when(F.col("a") == 1, F.col("d1")).when(F.col("a") == 2, F.col("d2")).otherwise(F.col("d3"))
 
 
+SUFFIX = "substring(ngram, instr(ngram, ' ') + 1)"
+
+
 def kneser_ney(counts: DataFrame, order: int) -> DataFrame:
     """``(n, context, word, ngram, logp, logbow)``: interpolated modified Kneser-Ney up to ``order``.
 
     Unigrams are mixed with a uniform share for the vocabulary and one unknown word, ``<unk>``. ``logbow`` is the log
-    weight of an n-gram as a context, 0 if it is none. One join an order; the discounts are a row each.
+    weight of an n-gram as a context, 0 if it is none. Counts, weights and every order are written and read again, so
+    that no plan holds more than one order's joins.
     """
-    a = split_gram(adjusted(counts, order)).join(F.broadcast(discounts(adjusted(counts, order))), "n")
-    d = F.least(_discount(), F.col("a").cast("double"))
-    per = a.groupBy("n", "context").agg(F.sum("a").alias("total"), F.sum(d).alias("taken"))
-    weights = per.select("n", "context", "total", (F.col("taken") / F.col("total")).alias("gamma"))
-    vocabulary = a.filter("n = 1").agg((F.count(F.lit(1)) + 1).alias("v"))
-    one = a.filter("n = 1").join(F.broadcast(weights), ["n", "context"]).crossJoin(F.broadcast(vocabulary))
-    model = one.select("n", "context", "word", "ngram", ((F.col("a") - d) / F.col("total") + F.col("gamma") / F.col("v")).alias("p"))
-    unknown = weights.filter("n = 1").crossJoin(F.broadcast(vocabulary)).select(F.lit(1).alias("n"), F.lit("").alias("context"), F.lit("<unk>").alias("word"), F.lit("<unk>").alias("ngram"), (F.col("gamma") / F.col("v")).alias("p"))
-    levels, below = [model.unionByName(unknown)], model
+    raw = scratch.written(counts.filter(F.col("n") <= order).select("n", "ngram", "freq"), "counts", ["n"])
+    plain = scratch.written(split_gram(adjusted(raw, order)), "adjusted", ["n"])
+    a = plain.join(F.broadcast(discounts(plain)), "n").withColumn("d", F.least(_discount(), F.col("a").cast("double"))).drop("d1", "d2", "d3")
+    weights = scratch.written(a.groupBy("n", "context").agg(F.sum("a").alias("total"), (F.sum("d") / F.sum("a")).alias("gamma")), "weights", ["n"])
+    vocabulary = plain.filter("n = 1").agg((F.count(F.lit(1)) + 1).alias("v"))
+    share = weights.filter("n = 1").crossJoin(F.broadcast(vocabulary))  # one row
+    one = a.filter("n = 1").crossJoin(F.broadcast(share.select("total", "gamma", "v")))
+    model = one.select("n", "context", "word", "ngram", ((F.col("a") - F.col("d")) / F.col("total") + F.col("gamma") / F.col("v")).alias("p"))
+    unknown = share.select(F.lit(1).alias("n"), F.lit("").alias("context"), F.lit("<unk>").alias("word"), F.lit("<unk>").alias("ngram"), (F.col("gamma") / F.col("v")).alias("p"))
+    whole = below = scratch.written(model.unionByName(unknown), "order-1")
     for k in range(2, order + 1):
         lower = below.select(F.col("ngram").alias("_suffix"), F.col("p").alias("_low"))
-        this = a.filter(F.col("n") == k).join(weights, ["n", "context"]).withColumn("_suffix", F.expr("substring(ngram, instr(ngram, ' ') + 1)")).join(lower, "_suffix", "left")
-        below = this.select("n", "context", "word", "ngram", ((F.col("a") - d) / F.col("total") + F.col("gamma") * F.coalesce("_low", F.lit(0.0))).alias("p"))
-        levels.append(below)
-    whole = levels[0]
-    for level in levels[1:]:
-        whole = whole.unionByName(level)
+        this = a.filter(F.col("n") == k).join(weights.filter(F.col("n") == k).drop("n"), "context").withColumn("_suffix", F.expr(SUFFIX)).join(lower, "_suffix", "left")
+        below = scratch.written(this.select("n", "context", "word", "ngram", ((F.col("a") - F.col("d")) / F.col("total") + F.col("gamma") * F.coalesce("_low", F.lit(0.0))).alias("p")), f"order-{k}")
+        whole = whole.unionByName(below)
     as_context = weights.filter("n > 1").select((F.col("n") - 1).alias("n"), F.col("context").alias("ngram"), F.col("gamma").alias("bow"))
-    return whole.join(as_context, ["n", "ngram"], "left").select("n", "context", "word", "ngram", F.log("p").alias("logp"), F.log(F.coalesce("bow", F.lit(1.0))).alias("logbow"))
+    found = whole.join(as_context, ["n", "ngram"], "left").select("n", "context", "word", "ngram", F.log("p").alias("logp"), F.log(F.coalesce("bow", F.lit(1.0))).alias("logbow"))
+    return scratch.written(found, "model", ["n"])
 
 
-# Entropy pruning -------------------------------------------------------------------------------------------------------
+# Pruned backoff models -------------------------------------------------------------------------------------------------
 
 TINY = 1e-12
 
 
-def _with_lower(model: DataFrame, k: int) -> DataFrame:
-    """Explicit n-grams of order ``k`` with ``p``, the next lower order's ``low``, and their sums by context."""
-    top = model.filter(F.col("n") == k)
-    lower = model.filter(F.col("n") == k - 1).select(F.col("ngram").alias("_suffix"), F.exp("logp").alias("low"))
-    both = top.withColumn("p", F.exp("logp")).withColumn("_suffix", F.expr("substring(ngram, instr(ngram, ' ') + 1)")).join(lower, "_suffix", "left").withColumn("low", F.coalesce("low", F.lit(TINY))).drop("_suffix")
-    context = Window.partitionBy("context")
-    return both.withColumn("sp", F.sum("p").over(context)).withColumn("sl", F.sum("low").over(context))
+def _lower(rows: DataFrame, model: DataFrame, weights: DataFrame | None, k: int, keys: list[str]) -> DataFrame:
+    """``rows(*keys, ngram, ...)`` of order ``k`` with ``low``: the probability that the next lower order gives them.
 
-
-def _history(model: DataFrame, k: int) -> DataFrame:
-    """``(context, ph)``: chain-rule probability of every n-gram of order ``k`` as a history."""
-    found = model.filter(F.col("n") == 1).select("ngram", F.exp("logp").alias("ph"))
-    for j in range(2, k + 1):
-        step = model.filter(F.col("n") == j).select("ngram", "context", F.exp("logp").alias("_p"))
-        found = step.join(found.withColumnRenamed("ngram", "context"), "context").select("ngram", (F.col("ph") * F.col("_p")).alias("ph"))
-    return found.withColumnRenamed("ngram", "context")
+    The suffix's own probability where the model has it; else the suffix's context weight in ``weights(*keys, n, ngram,
+    logbow)`` times what the order below gives. Only rows without an answer go on.
+    """
+    known = model.filter(F.col("n") == k - 1).select(*keys, F.col("ngram").alias("_s"), F.exp("logp").alias("low"))
+    both = scratch.written(rows.withColumn("_s", F.expr(SUFFIX)).join(known, [*keys, "_s"], "left"), f"lower-{k}")
+    if k == 2:
+        return both.drop("_s").withColumn("low", F.coalesce("low", F.lit(TINY)))
+    missing = both.filter("low is null")
+    if missing.limit(1).count() == 0:
+        return both.drop("_s")
+    # The suffix takes the row's place; its own name comes back with the answer.
+    asked = missing.select(*keys, F.col("_s").alias("ngram")).distinct()
+    deeper = _lower(asked, model, weights, k - 1, keys).withColumn("_c", F.expr(f"substring_index(ngram, ' ', {k - 2})"))
+    if weights is not None:
+        bow = weights.filter(F.col("n") == k - 2).select(*keys, F.col("ngram").alias("_c"), F.col("logbow").alias("_b"))
+        deeper = deeper.join(bow, [*keys, "_c"], "left").withColumn("low", F.col("low") * F.exp(F.coalesce("_b", F.lit(0.0)))).drop("_b")
+    answers = deeper.select(*keys, F.col("ngram").alias("_s"), F.col("low").alias("_d"))
+    return both.join(answers, [*keys, "_s"], "left").withColumn("low", F.coalesce("low", "_d", F.lit(TINY))).drop("_s", "_d")
+
+
+def context_sums(rows: DataFrame, keys: list[str]) -> DataFrame:
+    """``(*keys, context, sp, sl)``: a context's explicit probabilities and those of the lower order, added up."""
+    return rows.groupBy(*keys, "context").agg(F.sum("p").alias("sp"), F.sum("low").alias("sl"))
 
 
 def entropy_losses(model: DataFrame, order: int) -> DataFrame:
@@ -102,21 +117,30 @@ def entropy_losses(model: DataFrame, order: int) -> DataFrame:
 
     All are judged on the unpruned model. An n-gram that is the history of longer ones has at least the largest loss
     of those, as it must stay as long as one of them does; so one number an n-gram serves every threshold. Unigrams
-    never go. Orders are joined from the highest down.
+    never go. Histories are multiplied up from the lowest order, losses passed down from the highest; each order is
+    written and read again.
     """
+    model = scratch.written(model, "model", ["n"])
+    history = model.filter("n = 1").select(F.col("ngram").alias("context"), F.exp("logp").alias("ph"))
+    histories = {1: history}
+    for k in range(2, order):
+        step = model.filter(F.col("n") == k).select("ngram", "context", F.exp("logp").alias("_p"))
+        history = scratch.written(step.join(history, "context").select(F.col("ngram").alias("context"), (F.col("ph") * F.col("_p")).alias("ph")), f"history-{k}")
+        histories[k] = history
     out = model.filter(F.col("n") == 1).withColumn("loss", F.lit(float("inf")))
     longer: DataFrame | None = None
     for k in range(order, 1, -1):
-        rows = _with_lower(model, k).join(_history(model, k - 1), "context", "left").withColumn("ph", F.coalesce("ph", F.lit(0.0)))
+        rows = _lower(model.filter(F.col("n") == k).withColumn("p", F.exp("logp")), model, model.select("n", "ngram", "logbow"), k, [])
+        rows = rows.join(context_sums(rows, []), "context").join(histories[k - 1], "context", "left").withColumn("ph", F.coalesce("ph", F.lit(0.0)))
         rest = F.greatest(1 - F.col("sp"), F.lit(TINY))
         bow = F.log(rest / F.greatest(1 - F.col("sl"), F.lit(TINY)))
         after = F.log((rest + F.col("p")) / F.greatest(1 - F.col("sl") + F.col("low"), F.lit(TINY)))
         loss = -F.col("ph") * (F.col("p") * (F.log("low") + after - F.col("logp")) + (after - bow) * rest)
-        judged = rows.withColumn("loss", F.greatest(F.expm1(loss), F.lit(0.0)))
+        judged = rows.select(*model.columns, F.greatest(F.expm1(loss), F.lit(0.0)).alias("loss"))
         if longer is not None:
             needed = longer.groupBy(F.col("context").alias("ngram")).agg(F.max("loss").alias("_needed"))
-            judged = judged.join(needed, "ngram", "left").withColumn("loss", F.greatest("loss", F.coalesce("_needed", F.lit(0.0))))
-        longer = judged.select(*model.columns, "loss")
+            judged = judged.join(needed, "ngram", "left").withColumn("loss", F.greatest("loss", F.coalesce("_needed", F.lit(0.0)))).drop("_needed")
+        longer = scratch.written(judged.select(*model.columns, "loss"), f"loss-{k}")
         out = out.unionByName(longer)
     return out
 
@@ -130,21 +154,44 @@ def entropy_prune(model: DataFrame, epsilon: float, order: int) -> DataFrame:
     return with_backoff(kept.drop("loss"), order)
 
 
-def with_backoff(kept: DataFrame, order: int) -> DataFrame:
-    """``kept`` with ``logbow`` such that every context's explicit and backed-off probabilities add up to 1."""
-    parts = None
+def cutoff_prune(model: DataFrame, counts: DataFrame, threshold: int, order: int) -> DataFrame:
+    """``model`` without the n-grams of fewer than ``threshold`` occurrences; ``<unk>`` stays and takes their unigrams' share."""
+    frequent = cutoff(counts, threshold).select("n", "ngram")
+    return with_backoff(model.join(frequent, ["n", "ngram"], "left_semi").unionByName(model.filter("ngram = '<unk>'")), order)
+
+
+def with_backoff(kept: DataFrame, order: int, keys: list[str] | None = None) -> DataFrame:
+    """``kept`` with ``logbow`` such that every context's explicit and backed-off probabilities add up to 1.
+
+    Orders from the lowest up, as the lower order's probability of a suffix that was pruned comes from the weights
+    below. ``keys`` tell several models in one table apart; ``<unk>`` takes what the kept unigrams leave.
+    """
+    keys, columns = keys or [], kept.columns
+    kept = scratch.written(kept.drop("logbow"), "kept", ["n"])
+    one = kept.filter("n = 1")
+    known = one.filter("ngram != '<unk>'")
+    left = known.groupBy(*keys).agg(F.log(F.greatest(1 - F.sum(F.exp("logp")), F.lit(TINY))).alias("_unk"))
+    unknown = one.filter("ngram = '<unk>'")
+    unknown = (unknown.join(F.broadcast(left), keys) if keys else unknown.crossJoin(F.broadcast(left))).withColumn("logp", F.col("_unk")).drop("_unk")
+    kept = kept.filter("n > 1").unionByName(known).unionByName(unknown.select(*kept.columns))
+    weights: DataFrame | None = None
     for k in range(2, order + 1):
-        sums = _with_lower(kept, k).groupBy("context").agg(F.first("sp").alias("sp"), F.first("sl").alias("sl"))
-        bow = sums.select(F.lit(k - 1).alias("n"), F.col("context").alias("ngram"), F.log(F.greatest(1 - F.col("sp"), F.lit(TINY)) / F.greatest(1 - F.col("sl"), F.lit(TINY))).alias("_bow"))
-        parts = bow if parts is None else parts.unionByName(bow)
-    if parts is None:
-        return kept
-    return kept.drop("logbow").join(parts, ["n", "ngram"], "left").withColumn("logbow", F.coalesce("_bow", F.lit(0.0))).select(*kept.columns)
+        rows = _lower(kept.filter(F.col("n") == k).select(*keys, "context", "ngram", F.exp("logp").alias("p")), kept, weights, k, keys)
+        bow = F.log(F.greatest(1 - F.col("sp"), F.lit(TINY)) / F.greatest(1 - F.col("sl"), F.lit(TINY)))
+        part = scratch.written(context_sums(rows, keys).select(*keys, F.lit(k - 1).alias("n"), F.col("context").alias("ngram"), bow.alias("logbow")), f"bow-{k}")
+        weights = part if weights is None else weights.unionByName(part)
+    if weights is None:
+        return kept.withColumn("logbow", F.lit(0.0)).select(*columns)
+    return kept.join(weights, [*keys, "n", "ngram"], "left").withColumn("logbow", F.coalesce("logbow", F.lit(0.0))).select(*columns)
 
 
 # Frequent items and sketches -------------------------------------------------------------------------------------------
 
 
+#: Tasks that merge summaries before the last one.
+GROUPS = 64
+
+
 def frequent_items(stream: DataFrame, capacity: int) -> DataFrame:
     """``(ngram, low)``: at most ``capacity`` counters a task, merged; ``low`` falls short by at most N / (capacity + 1)."""
 
@@ -173,8 +220,8 @@ def frequent_items(stream: DataFrame, capacity: int) -> DataFrame:
 
     schema = "ngram string, low long"
     local = stream.select("ngram").mapInArrow(run, schema)
-    # Summaries are of bounded size; they are merged in groups, then in one task that gets capacity x groups rows.
-    return local.coalesce(64).mapInArrow(merge, schema).coalesce(1).mapInArrow(merge, schema)
+    # Summaries are of bounded size: merged by item in groups, then in one task that gets capacity x groups rows.
+    return local.repartition(GROUPS, "ngram").mapInArrow(merge, schema).repartition(1).mapInArrow(merge, schema)
 
 
 def approx_top(stream: DataFrame, k: int, capacity: int = 10_000) -> DataFrame:

@@ -15,11 +15,14 @@ import math
 from collections.abc import Iterator
 from fractions import Fraction
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from . import positions
+from freqstream.sources import scratch
+
+from . import corpus, positions
 
 
 def width_of(epsilon: float) -> int:
@@ -48,7 +51,7 @@ def last_cleaned(tail: str, n: str = "length", w: str = "width") -> Column:
 
 
 def epoch_counts(placed: DataFrame, keys: list[str]) -> DataFrame:
-    """``(*keys, ngram, epoch, c)``; partial sums shrink the one shuffle, which the fold reuses."""
+    """``(*keys, ngram, epoch, c)``; partial sums shrink what is shuffled, a hot item to a row for each epoch and task."""
     return placed.withColumn("epoch", F.expr("pos div width + 1")).groupBy(*keys, "ngram", "epoch").agg(F.count(F.lit(1)).alias("c"))
 
 
@@ -59,10 +62,10 @@ def fold(counted: DataFrame, keys: list[str]) -> DataFrame:
     return counted.withColumn("_gap", gap).groupBy(*keys, "ngram").agg(F.sum("c").alias("s"), F.max(F.struct(F.col("_gap").alias("m"), F.col("epoch").alias("arg"))).alias("_top")).select(*keys, "ngram", "s", "_top.m", "_top.arg")
 
 
-def survivors(folded: DataFrame, keys: list[str], tail: str, support: float | None) -> DataFrame:
+def survivors(folded: DataFrame, keys: list[str], tail: str, support: float | None, more: list[str] | None = None) -> DataFrame:
     """``(*keys, ngram, freq, delta)`` of the tuples alive at the end, above the support if one is given."""
-    alive = folded.filter(F.col("s") + F.col("m") > last_cleaned(tail))
-    found = alive.select(*keys, "ngram", (F.col("s") + F.col("m") - F.col("arg") + 1).alias("freq"), (F.col("arg") - 1).alias("delta"), "length", "width")
+    live = folded.filter(F.col("s") + F.col("m") > last_cleaned(tail))
+    found = live.select(*keys, "ngram", (F.col("s") + F.col("m") - F.col("arg") + 1).alias("freq"), (F.col("arg") - 1).alias("delta"), "length", "width")
     if support is not None:
         s = Fraction(str(support))
         if not 0 < s < 1:
@@ -70,52 +73,98 @@ def survivors(folded: DataFrame, keys: list[str], tail: str, support: float | No
         # freq >= (s - 1/w) length in whole numbers.
         big = lambda c: F.col(c).cast("decimal(38,0)")
         found = found.filter(big("freq") * big("width") * s.denominator >= big("length") * (big("width") * s.numerator - s.denominator))
-    return found.select(*keys, "ngram", "freq", "delta")
+    return found.select(*keys, *(more or []), "ngram", "freq", "delta")
+
 
+def _placed(stream: DataFrame) -> DataFrame:
+    """A stream with positions: as given by :func:`positions.placed`, or assigned by ``(doc_id, at)``."""
+    return stream if "pos" in stream.columns else positions.assign(stream)
 
-def replay(stream: DataFrame, width: int | None = None, epochs: int | None = None, epsilon: float | None = None, support: float | None = None, tail: str = "literal", pooled: bool = False, totals: DataFrame | None = None) -> DataFrame:
+
+def replay(stream: DataFrame, width: int | None = None, epochs: int | None = None, epsilon: float | None = None, support: float | None = None, tail: str = "literal") -> DataFrame:
     """``(n, ngram, freq, delta)``: what the sequential one-pass algorithm returns on the stream, tuple for tuple.
 
-    One stream for each order, or one for all (``pooled``). ``support=None`` returns all tuples.
+    ``stream`` holds ``(n, ngram, pos, length)``, or ``(n, ngram, doc_id, at)``; every ``(n, length)`` is a stream of its
+    own. ``support=None`` returns all tuples. Two shuffles: partial sums by item and epoch, then the items' rows.
     """
     if support is not None and epsilon is not None and epsilon >= support:
         raise ValueError("epsilon must be below the support")
-    placed = positions.assign(stream, totals, pooled).withColumn("width", _width(width, epochs, epsilon))
+    spread = _placed(stream).withColumn("width", _width(width, epochs, epsilon))
     scalars = ["n", "length", "width"]  # constant in a stream: carried along as keys
-    return survivors(fold(epoch_counts(placed, scalars), scalars), scalars, tail, support).select("n", "ngram", "freq", "delta")
+    return survivors(fold(epoch_counts(spread, scalars), scalars), scalars, tail, support).select("n", "ngram", "freq", "delta")
+
 
+def folded(stream: DataFrame, epochs: list[int]) -> DataFrame:
+    """``(n, length, ngram, s, tops)``: the folds of several widths from one aggregate of the stream.
 
-def sweep(stream: DataFrame, epochs: list[int], tail: str = "literal", totals: DataFrame | None = None) -> DataFrame:
+    Positions are grouped by their epochs under all widths at once, a running sum serves every width, and ``tops`` holds
+    ``(epochs, width, m, arg)`` for each: inside an epoch the gap only falls, so its first group decides. ``s`` is the
+    true count, so that exact counts come with it. An item has at most the sum of ``epochs`` (and one each) rows.
+    """
+    spread = _placed(stream)
+    of = [F.greatest(F.lit(1), F.expr(f"length div {int(e)}")) for e in epochs]
+    cells = [f"_e{i}" for i in range(len(epochs))]
+    for cell, width in zip(cells, of):
+        spread = spread.withColumn(cell, F.floor(F.col("pos") / width) + 1)
+    keys = ["n", "length", "ngram"]
+    counted = spread.groupBy(*keys, *cells).agg(F.count(F.lit(1)).alias("c"), F.min("pos").alias("_at"))
+    before = Window.partitionBy(*keys).orderBy("_at").rowsBetween(Window.unboundedPreceding, -1)
+    ran = counted.withColumn("_s", F.coalesce(F.sum("c").over(before), F.lit(0)))
+    tops = [F.max(F.struct((F.col(cell) - 1 - F.col("_s")).alias("m"), F.col(cell).alias("arg"))).alias(cell) for cell in cells]
+    each = [F.struct(F.lit(e).alias("epochs"), width.cast("long").alias("width"), F.col(cell)["m"].alias("m"), F.col(cell)["arg"].alias("arg")) for e, width, cell in zip(epochs, of, cells)]
+    return ran.groupBy(*keys).agg(F.sum("c").alias("s"), *tops).select(*keys, "s", F.array(*each).alias("tops"))
+
+
+def alive(folds: DataFrame, tail: str = "literal") -> DataFrame:
+    """``(epochs, width, n, ngram, freq, delta)``: the tuples of every width that are alive at the end of :func:`folded`."""
+    each = folds.select("n", "length", "ngram", "s", F.explode("tops").alias("_t")).select("n", "length", "ngram", "s", "_t.*")
+    return survivors(each, ["epochs", "n"], tail, None, ["width"]).select("epochs", "width", "n", "ngram", "freq", "delta")
+
+
+def sweep(stream: DataFrame, epochs: list[int], tail: str = "literal") -> DataFrame:
     """``(epochs, width, n, ngram, freq, delta)``: :func:`replay` for several widths over one scan of the stream."""
-    placed = positions.assign(stream, totals).withColumn("epochs", F.explode(F.array(*(F.lit(e) for e in epochs))))
-    placed = placed.withColumn("width", F.greatest(F.lit(1), F.expr("length div epochs")))
-    keys = ["epochs", "n", "length", "width"]
-    return survivors(fold(epoch_counts(placed, keys), keys), keys, tail, None).select("epochs", "width", "n", "ngram", "freq", "delta")
+    return alive(folded(stream, epochs), tail)
 
 
-def sharded(stream: DataFrame, shards: int, width: int | None = None, epochs: int | None = None, epsilon: float | None = None, totals: DataFrame | None = None) -> DataFrame:
-    """``(n, ngram, freq, delta)``: contiguous shards of the stream are counted alone, pruned, and merged.
+def sharded(docs: DataFrame, n: int, shards: int, width: int | None = None, epochs: int | None = None, epsilon: float | None = None) -> DataFrame:
+    """``(n, ngram, freq, delta)``: contiguous shards of the stream of one order are counted alone, pruned, and merged.
 
-    Only what survives in a shard travels. Frequencies add up; so do the bounds, a shard without the item adding
-    its number of complete epochs. The undercount stays within the epochs of the whole stream, and no item above
-    that is lost. One shard gives :func:`replay`.
+    Documents travel to the shards that their n-grams lie in; there the n-grams are made, counted in order with a
+    bounded table, and only what survives is shuffled. Frequencies add up; so do the bounds, a shard without the item
+    adding its number of complete epochs. The undercount stays within the epochs of the whole stream, and no item
+    above that is lost. One shard gives :func:`replay`. Ids must be unique.
     """
     if shards < 1:
         raise ValueError("shards must be positive")
-    placed = positions.assign(stream, totals).withColumn("width", _width(width, epochs, epsilon))
-    shard = placed.withColumn("shard", F.expr(f"(pos * {shards}) div length"))
-    # Shard p begins at the least position with pos * shards >= p * length.
-    first = F.expr(f"(shard * length + {shards} - 1) div {shards}")
-    after = F.expr(f"((shard + 1) * length + {shards} - 1) div {shards}")
-    local = shard.withColumn("total", F.col("length")).withColumn("pos", F.col("pos") - first).withColumn("length", after - first)
-    keys = ["n", "total", "width", "shard", "length"]
-    kept = survivors(fold(epoch_counts(local, keys), keys), keys, "literal", None)
-    missed = F.expr("length div width")
-    merged = kept.groupBy("n", "total", "width", "ngram").agg(F.sum("freq").alias("freq"), F.sum(F.col("delta") - missed).alias("_over"))
-    ends = F.transform(F.sequence(F.lit(0), F.lit(shards - 1)), lambda p: F.floor(((F.floor(((p + 1) * F.col("total") + shards - 1) / shards)) - F.floor((p * F.col("total") + shards - 1) / shards)) / F.col("width")))
-    bound = F.aggregate(ends, F.lit(0).cast("long"), lambda acc, x: acc + x)
-    found = merged.withColumn("delta", F.col("_over") + bound)
-    return found.filter(F.col("freq") + F.col("delta") > F.expr("total div width")).select("n", "ngram", "freq", "delta")
+    totals = scratch.written(corpus.gram_totals(docs, [n]), "totals")
+    whole = totals.agg(F.coalesce(F.sum("total"), F.lit(0)).alias("length")).withColumn("width", _width(width, epochs, epsilon))
+    length, wide = whole.head()
+    if not length:
+        return docs.sparkSession.createDataFrame([], "n int, ngram string, freq long, delta long")
+    firsts = [(p * length + shards - 1) // shards for p in range(shards + 1)]
+    where = positions.offsets(totals).join(totals, ["n", "doc_id"]).filter("total > 0").select("doc_id", "before", (F.col("before") + F.col("total")).alias("_end"))
+    shard_at = lambda pos: F.floor(pos * shards / F.lit(length)).cast("int")
+    dealt = docs.select("doc_id", "text").join(where, "doc_id").withColumn("shard", F.explode(F.sequence(shard_at(F.col("before")), shard_at(F.col("_end") - 1))))
+    ordered = dealt.repartition(shards, "shard").sortWithinPartitions("shard", "before")
+    each = corpus.ngrams(ordered, [n], ["shard", "before"]).select("shard", (F.col("before") + F.col("at")).alias("pos"), "ngram")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        # A task holds the live tuples of one shard at a time.
+        current, counter = None, Counter(wide)
+        for batch in batches:
+            shard, pos = batch.column("shard").to_numpy(), batch.column("pos").to_numpy()
+            for p in sorted(set(shard.tolist())):
+                here = np.flatnonzero((shard == p) & (pos >= firsts[p]) & (pos < firsts[p + 1]))
+                if p != current:
+                    if current is not None:
+                        yield _rows(counter, n)
+                    current, counter = p, Counter(wide)
+                if len(here):
+                    counter.add_all(batch.column("ngram").slice(int(here[0]), len(here)))
+        if current is not None:
+            yield _rows(counter, n)
+
+    return _merged(each.mapInArrow(run, LOCAL), wide)
 
 
 class Counter:
@@ -124,6 +173,28 @@ class Counter:
     def __init__(self, width: int) -> None:
         self.width, self.seen, self.table = width, 0, {}
 
+    def add_all(self, items: pa.Array) -> None:
+        """A run of items in order, counted epoch by epoch."""
+        at = 0
+        while at < len(items):
+            n = min(len(items) - at, self.width - self.seen % self.width)
+            epoch = self.seen // self.width + 1
+            counts = items.slice(at, n).value_counts()
+            for item, c in zip(counts.field(0).to_pylist(), counts.field(1).to_pylist()):
+                entry = self.table.get(item)
+                if entry is None:
+                    self.table[item] = [c, epoch - 1]
+                else:
+                    entry[0] += c
+            at += n
+            self.seen += n
+            self._clean()
+
+    def _clean(self) -> None:
+        if self.seen % self.width == 0:
+            epoch = self.seen // self.width
+            self.table = {k: v for k, v in self.table.items() if v[0] + v[1] > epoch}
+
     def add(self, item: object) -> None:
         epoch = self.seen // self.width + 1
         entry = self.table.get(item)
@@ -132,8 +203,27 @@ class Counter:
         else:
             entry[0] += 1
         self.seen += 1
-        if self.seen % self.width == 0:
-            self.table = {k: v for k, v in self.table.items() if sum(v) > epoch}
+        self._clean()
+
+
+LOCAL = "n int, ngram string, freq bigint, delta bigint, missed bigint"
+
+
+def _rows(counter: Counter, n: int) -> pa.RecordBatch:
+    """A counter's live tuples; the last row carries what an item that is absent here may have lost."""
+    done = counter.seen // counter.width
+    names = [*counter.table, None]
+    freq = [*(v[0] for v in counter.table.values()), counter.seen]
+    delta = [*(v[1] for v in counter.table.values()), done]
+    return pa.RecordBatch.from_pydict({"n": pa.array([n] * len(names), pa.int32()), "ngram": pa.array(names, pa.string()), "freq": pa.array(freq, pa.int64()), "delta": pa.array(delta, pa.int64()), "missed": pa.array([done] * len(names), pa.int64())})
+
+
+def _merged(local: DataFrame, width: int) -> DataFrame:
+    """Local tables added up: frequencies, bounds, and the complete epochs of every shard that lacks the item."""
+    merged = local.groupBy("n", "ngram").agg(F.sum("freq").alias("freq"), F.sum("delta").alias("delta"), F.sum(F.col("delta") - F.col("missed")).alias("_over"))
+    bounds = merged.filter("ngram is null").select("n", F.col("freq").alias("length"), F.col("delta").alias("bound"))
+    found = merged.filter("ngram is not null").join(F.broadcast(bounds), "n").withColumn("delta", F.col("_over") + F.col("bound"))
+    return found.filter(F.col("freq") + F.col("delta") > F.expr(f"length div {int(width)}")).select("n", "ngram", "freq", "delta")
 
 
 def sharded_local(stream: DataFrame, width: int) -> DataFrame:
@@ -146,21 +236,15 @@ def sharded_local(stream: DataFrame, width: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         counters: dict[int, Counter] = {}
         for batch in batches:
-            for n, ngram in zip(batch.column("n").to_pylist(), batch.column("ngram").to_pylist()):
-                counter = counters.get(n) or counters.setdefault(n, Counter(width))
-                counter.add(ngram)
+            orders = batch.column("n").to_numpy()
+            cuts = [0, *(np.flatnonzero(np.diff(orders)) + 1).tolist(), batch.num_rows]
+            for a, b in zip(cuts, cuts[1:]):
+                if b > a:
+                    counters.setdefault(int(orders[a]), Counter(width)).add_all(batch.column("ngram").slice(a, b - a))
         for n, counter in counters.items():
-            done = counter.seen // width
-            rows = [(k, f, d) for k, (f, d) in counter.table.items()]
-            # The last row carries what an item that is absent here may have lost.
-            rows.append((None, counter.seen, done))
-            yield pa.RecordBatch.from_pydict({"n": pa.array([n] * len(rows), pa.int32()), "ngram": pa.array([r[0] for r in rows], pa.string()), "freq": pa.array([r[1] for r in rows], pa.int64()), "delta": pa.array([r[2] for r in rows], pa.int64()), "missed": pa.array([done] * len(rows), pa.int64())})
+            yield _rows(counter, n)
 
-    local = stream.select("n", "ngram").mapInArrow(run, "n int, ngram string, freq bigint, delta bigint, missed bigint")
-    merged = local.groupBy("n", "ngram").agg(F.sum("freq").alias("freq"), F.sum("delta").alias("delta"), F.sum(F.col("delta") - F.col("missed")).alias("_over"))
-    bounds = merged.filter("ngram is null").select("n", F.col("freq").alias("length"), F.col("delta").alias("bound"))
-    found = merged.filter("ngram is not null").join(F.broadcast(bounds), "n").withColumn("delta", F.col("_over") + F.col("bound"))
-    return found.filter(F.col("freq") + F.col("delta") > F.expr(f"length div {int(width)}")).select("n", "ngram", "freq", "delta")
+    return _merged(stream.select("n", "ngram").mapInArrow(run, LOCAL), width)
 
 
 def advance(state: DataFrame, batch: DataFrame, width: int, seen: int) -> DataFrame:
@@ -184,13 +268,13 @@ def advance(state: DataFrame, batch: DataFrame, width: int, seen: int) -> DataFr
     return merged.filter(F.col("freq") + F.col("delta") > F.expr(f"({int(seen)} + _n) div {int(width)}")).select("ngram", "freq", "delta")
 
 
-def space_trace(stream: DataFrame, epochs: int | None = None, width: int | None = None, totals: DataFrame | None = None) -> DataFrame:
+def space_trace(stream: DataFrame, epochs: int | None = None, width: int | None = None) -> DataFrame:
     """``(n, epoch, live_before, live_after)``: tuples held at the end of each complete epoch, before and after cleaning.
 
     An update in epoch ``T`` leaves a tuple that lives until its ``g`` or its next update; each such stretch adds one at
     its beginning and takes one at its end.
     """
-    placed = positions.assign(stream, totals).withColumn("width", _width(width, epochs, None))
+    placed = _placed(stream).withColumn("width", _width(width, epochs, None))
     keys = ["n", "length", "width"]
     counted = epoch_counts(placed, keys)
     order = Window.partitionBy(*keys, "ngram").orderBy("epoch")

@@ -7,9 +7,11 @@ import zlib
 from collections.abc import Iterator
 
 import pandas as pd
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from freqstream.sources import scratch
+
 from . import corpus, relational
 
 
@@ -31,12 +33,14 @@ def compare(stream: DataFrame, true: DataFrame, ks: DataFrame, keys: list[str],
     if scope not in ("list", "overlap"):
         raise ValueError(f"unknown rank scope {scope}")
     mine = relational.ranked(stream.select(*keys, "ngram", "freq"), keys, "rank_s")
-    theirs = relational.ranked(true.select("n", "ngram", "freq"), ["n"], "rank_t").withColumnRenamed("freq", "true")
+    most = ks.groupBy("n").agg(F.max("k").alias("_most"))
+    theirs = relational.ranked(true.select("n", "ngram", "freq"), ["n"], "rank_t", most).withColumnRenamed("freq", "true")
     distinct = true.groupBy("n").agg(F.count(F.lit(1)).alias("_distinct"))
     both = mine.join(theirs, ["n", "ngram"]).join(F.broadcast(ks), keys).filter(F.greatest("rank_s", "rank_t") <= F.col("k"))
     if scope == "overlap":
-        again = lambda c: F.row_number().over(Window.partitionBy(*keys, "k").orderBy(c)).cast("long")
-        both = both.withColumn("_s", again("rank_s")).withColumn("_t", again("rank_t")).drop("rank_s", "rank_t").withColumnsRenamed({"_s": "rank_s", "_t": "rank_t"})
+        both = both.withColumnsRenamed({"rank_s": "_rs", "rank_t": "_rt"})
+        for old, new in (("_rs", "rank_s"), ("_rt", "rank_t")):
+            both = relational.numbered(both, [*keys, "k"], [old], new)
     d = (F.col("rank_s") - F.col("rank_t")).cast("double")
     found = both.groupBy(*keys, "k").agg(F.count(F.lit(1)).alias("overlap"), F.sum(d * d).alias("_d2"), F.avg(F.pow((F.col("true") - F.col("freq")).cast("double"), 2)).alias("mse"))
     whole = ks.join(found, [*keys, "k"], "left").join(F.broadcast(distinct), "n").fillna(0, ["overlap"])
@@ -45,42 +49,47 @@ def compare(stream: DataFrame, true: DataFrame, ks: DataFrame, keys: list[str],
     return whole.select(*keys, "k", "overlap", (m / F.least("k", "_distinct")).alias("accuracy"), rho.alias("rho"), "mse")
 
 
-def mse_all(stream: DataFrame, true: DataFrame, keys: list[str]) -> DataFrame:
-    """Squared error over all stream items, whether in a top list or not."""
-    both = stream.join(true.select("n", "ngram", F.col("freq").alias("true")), ["n", "ngram"])
-    return both.groupBy(*keys).agg(F.avg(F.pow((F.col("true") - F.col("freq")).cast("double"), 2)).alias("mse"))
-
-
-def recall(test: DataFrame, counts: DataFrame, keys: list[str], by: str = "token") -> DataFrame:
-    """``(*keys, total, found, recall)``: share of the test stream's n-grams in the count set, by occurrence or by type.
+def recall(test: DataFrame, counts: DataFrame, settings: DataFrame, by: str = "token") -> DataFrame:
+    """``(*settings, total, found, recall)``: share of the test stream's n-grams in the count set, by occurrence or by type.
 
-    Test occurrences are added up first; settings that find nothing are listed with 0.
+    ``settings`` lists the columns that tell models apart, ``n`` among them, so that one that finds nothing is listed
+    with 0. Test occurrences are added up first.
     """
+    keys = settings.columns
     seen = test.groupBy("n", "ngram").agg(F.count(F.lit(1)).alias("_occ")).withColumn("_occ", F.col("_occ") if by == "token" else F.lit(1).cast("long"))
     totals = seen.groupBy("n").agg(F.sum("_occ").alias("total"))
-    settings = counts.select(*keys).distinct()
     found = counts.select(*keys, "ngram").join(seen, ["n", "ngram"]).groupBy(*keys).agg(F.sum("_occ").alias("found"))
     return settings.join(found, keys, "left").join(totals, "n").select(*keys, "total", F.coalesce("found", F.lit(0)).alias("found"), (F.coalesce("found", F.lit(0)) / F.col("total")).alias("recall"))
 
 
-def gzip_bytes(counts: DataFrame, keys: list[str]) -> DataFrame:
-    """``(*keys, gzip_bytes)``: size of the sorted, compressed count files, made in 16 parts a key and never held whole."""
+#: Text of one part of a count file before it is compressed.
+PART_BYTES = 32 << 20
+
+
+def gzip_bytes(counts: DataFrame, keys: list[str], columns: list[str] | None = None) -> DataFrame:
+    """``(*keys, gzip_bytes)``: size of the sorted, compressed count files, made in parts and never held whole.
+
+    A line holds ``columns`` (n-gram and count, if not given). Parts are ranges of about ``PART_BYTES`` of the sorted
+    lines, so that a frequent beginning does not make one part larger than others.
+    """
+    columns = columns or ["ngram", "freq"]
 
     def run(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         current, packer, total = None, None, 0
         for part in parts:
-            for key, rows in part.groupby("_key", sort=False, dropna=False):
+            for key, lines in part.groupby("_key", sort=False, dropna=False)["_line"]:
                 if key != current:
                     if packer is not None:
                         yield pd.DataFrame({"_key": [current], "_bytes": [total + len(packer.flush())]})
                     current, packer, total = key, zlib.compressobj(9, zlib.DEFLATED, 31), 0
-                text = "".join(f"{g}\t{f}\n" for g, f in zip(rows["ngram"], rows["freq"]))
-                total += len(packer.compress(text.encode()))
+                total += len(packer.compress("".join(lines).encode()))
         if packer is not None:
             yield pd.DataFrame({"_key": [current], "_bytes": [total + len(packer.flush())]})
 
-    named = counts.withColumn("_key", F.to_json(F.struct(*keys, F.pmod(F.xxhash64(F.substring("ngram", 1, 3)), F.lit(16)).alias("_part"))))
-    packed = named.select("_key", "ngram", "freq").repartition("_key").sortWithinPartitions("_key", "ngram").mapInPandas(run, "_key string, _bytes long")
+    line = F.concat(F.concat_ws("\t", *(F.col(c).cast("string") for c in columns)), F.lit("\n"))
+    named = scratch.written(counts.select(F.to_json(F.struct(*keys)).alias("_key"), line.alias("_line")), "lines")
+    size = named.agg(F.sum(F.octet_length("_line"))).head()[0] or 0
+    packed = named.repartitionByRange(max(1, -(-size // PART_BYTES)), "_key", "_line").sortWithinPartitions("_key", "_line").mapInPandas(run, "_key string, _bytes long")
     types = dict(counts.dtypes)
     schema = ", ".join(f"{k} {types[k]}" for k in keys)
     return packed.select(F.from_json("_key", schema).alias("_k"), "_bytes").select("_k.*", "_bytes").groupBy(*keys).agg(F.sum("_bytes").alias("gzip_bytes"))
@@ -91,9 +100,14 @@ def words(docs: DataFrame) -> DataFrame:
     return corpus.lines(docs).agg(F.sum(F.size("words").cast("long")).alias("words"))
 
 
-def space_bound(width: int, length: int) -> float:
-    """The published bound on live tuples, (1/eps) log(eps N)."""
-    return width * math.log(max(math.e, length / width))
+def space_bound(trace: DataFrame, lengths: DataFrame) -> DataFrame:
+    """``(n, width, length, peak, bound)``: the most tuples alive at once, and the published bound (1/eps) log(eps N).
+
+    ``trace`` is a space trace, ``lengths(n, length, width)`` a row for each stream. The bound holds up to a constant.
+    """
+    peak = trace.groupBy("n").agg(F.max("live_before").alias("peak"))
+    bound = F.col("width") * F.greatest(F.lit(1.0), F.log(F.col("length") / F.col("width")))
+    return peak.join(F.broadcast(lengths), "n").select("n", "width", "length", "peak", bound.alias("bound"))
 
 
 def memory_model(trace: DataFrame, model: DataFrame, row_bytes: int = 64) -> DataFrame:
@@ -148,35 +162,38 @@ def bleu_of(m: list[Column], t: list[Column], c: Column, r: Column) -> Column:
     return F.when(F.least(*m) > 0, brevity * F.exp(logs / BLEU_ORDER)).otherwise(0.0)
 
 
-def _added(weight: Column | None = None) -> list[Column]:
-    w = F.lit(1) if weight is None else weight
-    return [F.sum(F.col(x) * w).alias(x) for x in [*(f"m{n}" for n in range(1, 5)), *(f"t{n}" for n in range(1, 5)), "c", "r"]]
-
-
 def _bleu_column() -> Column:
     return bleu_of([F.col(f"m{n}") for n in range(1, 5)], [F.col(f"t{n}") for n in range(1, 5)], F.col("c"), F.col("r"))
 
 
 def bleu(hyps: DataFrame) -> DataFrame:
     """``(model, bleu)``, corpus level, four orders, from 0 to 1."""
-    return bleu_statistics(hyps).groupBy("model").agg(*_added()).select("model", _bleu_column().alias("bleu"))
+    return bleu_statistics(hyps).groupBy("model").agg(*(F.sum(x).alias(x) for x in [*(f"{a}{n}" for a in "mt" for n in range(1, 5)), "c", "r"])).select("model", _bleu_column().alias("bleu"))
 
 
-def nist(hyps: DataFrame) -> DataFrame:
-    """``(model, nist)``: matches weighted by their information in the references, five orders."""
+def information(hyps: DataFrame) -> DataFrame:
+    """``(model, n, ngram, info)``: the references' n-grams, up to five words, with their information in bits."""
     refs = hyps.select("model", "sent_id", "ref")
     each = refs.select("model", F.explode(F.array(*(F.struct(F.lit(n).alias("n"), corpus.grams(F.col("ref"), n).alias("g")) for n in range(1, NIST_ORDER + 1)))).alias("_s")).select("model", F.col("_s.n").alias("n"), F.explode("_s.g").alias("ngram"))
     counts = each.groupBy("model", "n", "ngram").agg(F.count(F.lit(1)).alias("_c"))
     prefix = F.expr("substring_index(ngram, ' ', n - 1)")
     whole = counts.filter("n = 1").groupBy("model").agg(F.sum("_c").alias("_whole"))
     above = counts.select("model", (F.col("n") + 1).alias("n"), F.col("ngram").alias("_prefix"), F.col("_c").alias("_above"))
-    info = counts.withColumn("_prefix", prefix).join(above, ["model", "n", "_prefix"], "left").join(F.broadcast(whole), "model").select("model", "n", "ngram", F.log2(F.when(F.col("n") == 1, F.col("_whole")).otherwise(F.col("_above")) / F.col("_c")).alias("_info"))
-    hits = overlaps(hyps, NIST_ORDER).join(info, ["model", "n", "ngram"], "left")
-    orders = hits.groupBy("model", "n").agg((F.sum(F.least("h", "r") * F.coalesce("_info", F.lit(0.0))) / F.sum("h")).alias("_score"))
-    lengths = hyps.groupBy("model").agg(F.sum(F.size("hyp")).alias("_c"), F.sum(F.size("ref")).alias("_r"))
+    return counts.withColumn("_prefix", prefix).join(above, ["model", "n", "_prefix"], "left").join(F.broadcast(whole), "model").select("model", "n", "ngram", F.log2(F.when(F.col("n") == 1, F.col("_whole")).otherwise(F.col("_above")) / F.col("_c")).alias("info"))
+
+
+def nist_factor(c: Column, r: Column) -> Column:
+    """The length factor: one half at two thirds of the references' length."""
     beta = math.log(0.5) / math.log(1.5) ** 2
-    factor = F.exp(beta * F.pow(F.log(F.least(F.col("_c") / F.col("_r"), F.lit(1.0))), 2))
-    return orders.groupBy("model").agg(F.sum("_score").alias("_sum")).join(lengths, "model").select("model", (F.col("_sum") * factor).alias("nist"))
+    return F.exp(beta * F.pow(F.log(F.least(c / r, F.lit(1.0))), 2))
+
+
+def nist(hyps: DataFrame) -> DataFrame:
+    """``(model, nist)``: matches weighted by their information in the references, five orders."""
+    hits = overlaps(hyps, NIST_ORDER).join(information(hyps), ["model", "n", "ngram"], "left")
+    orders = hits.groupBy("model", "n").agg((F.sum(F.least("h", "r") * F.coalesce("info", F.lit(0.0))) / F.sum("h")).alias("_score"))
+    lengths = hyps.groupBy("model").agg(F.sum(F.size("hyp")).alias("_c"), F.sum(F.size("ref")).alias("_r"))
+    return orders.groupBy("model").agg(F.sum("_score").alias("_sum")).join(lengths, "model").select("model", (F.col("_sum") * nist_factor(F.col("_c"), F.col("_r"))).alias("nist"))
 
 
 def aligned(hyp: list[str], ref: list[str]) -> tuple[int, int]:
@@ -210,28 +227,66 @@ def meteor_sentences(hyps: DataFrame) -> DataFrame:
     return hyps.select("model", "sent_id", "hyp", "ref").mapInPandas(run, "model string, sent_id long, matches long, chunks long, c long, r long")
 
 
+def meteor_of(matches: Column, chunks: Column, c: Column, r: Column) -> Column:
+    """Recall-weighted mean and chunk penalty from added matches and chunks."""
+    p, q = matches / c, matches / r
+    return F.when(matches > 0, 10 * p * q / (q + 9 * p) * (1 - 0.5 * F.pow(chunks / matches, 3))).otherwise(0.0)
+
+
 def meteor(hyps: DataFrame) -> DataFrame:
-    """``(model, meteor)`` from added matches and chunks: recall-weighted mean, chunk penalty."""
+    """``(model, meteor)``, corpus level."""
     s = meteor_sentences(hyps).groupBy("model").agg(*(F.sum(x).alias(x) for x in ("matches", "chunks", "c", "r")))
-    p, r = F.col("matches") / F.col("c"), F.col("matches") / F.col("r")
-    penalty = 0.5 * F.pow(F.col("chunks") / F.col("matches"), 3)
-    return s.select("model", F.when(F.col("matches") > 0, 10 * p * r / (r + 9 * p) * (1 - penalty)).otherwise(0.0).alias("meteor"))
+    return s.select("model", meteor_of(F.col("matches"), F.col("chunks"), F.col("c"), F.col("r")).alias("meteor"))
+
+
+STATISTICS = [f"{a}{n}" for a in "mti" for n in range(1, NIST_ORDER + 1)] + ["matches", "chunks", "c", "r"]
+SCORES = ("bleu", "nist", "meteor")
+
+
+def statistics(hyps: DataFrame) -> DataFrame:
+    """``(model, sent_id, *STATISTICS)``: what all three scores need of a sentence; they add up over sentences.
+
+    Information is of the whole reference set, whatever sentences are drawn.
+    """
+    of = lambda n, value: F.sum(F.when(F.col("n") == n, value).otherwise(0))
+    hits = overlaps(hyps, NIST_ORDER).join(information(hyps), ["model", "n", "ngram"], "left")
+    least = F.least("h", "r")
+    orders = range(1, NIST_ORDER + 1)
+    sums = hits.groupBy("model", "sent_id").agg(*(of(n, least).alias(f"m{n}") for n in orders), *(of(n, F.col("h")).alias(f"t{n}") for n in orders), *(of(n, least * F.coalesce("info", F.lit(0.0))).alias(f"i{n}") for n in orders))
+    return meteor_sentences(hyps).join(sums, ["model", "sent_id"], "left").fillna(0).select("model", "sent_id", *STATISTICS)
+
+
+def score_columns() -> list[Column]:
+    """The three scores from added statistics; an order without hypothesis n-grams adds nothing to NIST."""
+    terms = sum((F.when(F.col(f"t{n}") > 0, F.col(f"i{n}") / F.col(f"t{n}")).otherwise(0.0) for n in range(1, NIST_ORDER + 1)), F.lit(0.0))
+    return [_bleu_column().alias("bleu"), (terms * nist_factor(F.col("c"), F.col("r"))).alias("nist"), meteor_of(F.col("matches"), F.col("chunks"), F.col("c"), F.col("r")).alias("meteor")]
+
+
+def scores(stats: DataFrame) -> DataFrame:
+    """``(model, bleu, nist, meteor)`` from :func:`statistics`."""
+    return stats.groupBy("model").agg(*(F.sum(x).alias(x) for x in STATISTICS)).select("model", *score_columns())
 
 
 #: Cumulative Poisson(1) probabilities: weights 0 to 6 of a resampled sentence.
 POISSON = (0.36787944, 0.73575888, 0.91969860, 0.98101184, 0.99634015, 0.99940582, 0.99991676)
 
 
-def bootstrap(hyps: DataFrame, replicates: int = 1000, seed: int = 42) -> DataFrame:
-    """``(model, bleu, low, high, half_width)``: 95 % interval over resampled sentences.
+def bootstrap(stats: DataFrame, replicates: int = 1000, seed: int = 42, base: str | None = None) -> DataFrame:
+    """``(model, measure, score, low, high, half_width, wins)``: 95 % intervals of the three scores over resampled sentences.
 
-    A sentence's weight in a replicate is a Poisson number drawn from a hash, so replicates need no second pass and
-    do not depend on partitions. Statistics are a row for each sentence.
+    ``stats`` comes from :func:`statistics`. A sentence's weight in a replicate is a Poisson number drawn from a hash, so
+    replicates need no second pass, do not depend on partitions, and are the same sentences for every model: ``wins``
+    is the share of them in which the model is above ``base`` (null without one). Sums are added up before the shuffle.
     """
-    stats = bleu_statistics(hyps)
+    stats = scratch.written(stats, "statistics")
     u = F.pmod(F.xxhash64("sent_id", "_b", F.lit(seed)), F.lit(1 << 30)) / float(1 << 30)
     weight = sum((F.when(u >= t, 1).otherwise(0) for t in POISSON), F.lit(0))
-    drawn = stats.withColumn("_b", F.explode(F.sequence(F.lit(1), F.lit(replicates)))).withColumn("_w", weight)
-    scores = drawn.groupBy("model", "_b").agg(*_added(F.col("_w"))).select("model", _bleu_column().alias("_s"))
-    ends = scores.groupBy("model").agg(F.percentile("_s", 0.025).alias("low"), F.percentile("_s", 0.975).alias("high"))
-    return bleu(hyps).join(ends, "model").withColumn("half_width", (F.col("high") - F.col("low")) / 2)
+    drawn = stats.withColumn("_b", F.explode(F.sequence(F.lit(1), F.lit(replicates)))).withColumn("_w", weight).filter("_w > 0")
+    sums = drawn.groupBy("model", "_b").agg(*(F.sum(F.col(x) * F.col("_w")).alias(x) for x in STATISTICS))
+    long = lambda df, keys: df.select(*keys, F.explode(F.array(*(F.struct(F.lit(x).alias("measure"), F.col(x).alias("_s")) for x in SCORES))).alias("_x")).select(*keys, "_x.*")
+    each = scratch.written(long(sums.select("model", "_b", *score_columns()), ["model", "_b"]), "replicates")
+    other = each.filter(F.col("model") == F.lit(base)).select("_b", "measure", F.col("_s").alias("_base"))
+    paired = each.join(F.broadcast(other), ["_b", "measure"], "left")
+    ends = paired.groupBy("model", "measure").agg(F.percentile("_s", 0.025).alias("low"), F.percentile("_s", 0.975).alias("high"), F.avg((F.col("_s") > F.col("_base")).cast("double")).alias("wins"))
+    whole = long(scores(stats), ["model"]).withColumnRenamed("_s", "score")
+    return whole.join(ends, ["model", "measure"]).select("model", "measure", "score", "low", "high", ((F.col("high") - F.col("low")) / 2).alias("half_width"), "wins")

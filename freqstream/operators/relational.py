@@ -7,30 +7,64 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-#: Rows up to which a side may be broadcast on request.
-BROADCAST_MOST = 1_000_000
+from freqstream.sources import scratch
 
+#: Numbers up to which a side is broadcast, after a count: 16 MB.
+BROADCAST_MOST = 2_000_000
 
-def match(left: DataFrame, right: DataFrame, how: str = "inner", on: tuple[str, ...] = ("n", "ngram"), small: bool = False) -> DataFrame:
-    """Join two n-gram tables; ``small`` broadcasts the right side after its size has been checked."""
-    if small and right.limit(BROADCAST_MOST + 1).count() <= BROADCAST_MOST:
-        right = F.broadcast(right)
-    return left.join(right, list(on), how)
 
+#: Bits of a row's place inside its partition in ``monotonically_increasing_id``.
+PLACE_BITS = 33
 
-def ranked(counts: DataFrame, keys: list[str], out: str = "rank") -> DataFrame:
+
+def sorted_parts(df: DataFrame, by: list[Column | str], name: str) -> DataFrame:
+    """``df`` written in ranges of ``by``, with ``_part`` (ascending with the order) and ``_at``, the place inside it.
+
+    Ranges follow the data's quantiles, so neither a hot value nor odd keys gather rows in one task.
+    """
+    dealt = df.repartitionByRange(*by).sortWithinPartitions(*by).withColumn("_id", F.monotonically_increasing_id())
+    kept = scratch.written(dealt, name)
+    return kept.withColumn("_part", F.shiftright("_id", PLACE_BITS).cast("int")).withColumn("_at", F.col("_id").bitwiseAND((1 << PLACE_BITS) - 1)).drop("_id")
+
+
+def numbered(df: DataFrame, keys: list[str], by: list[Column | str], out: str) -> DataFrame:
+    """``df`` with its place from 0 in the order ``by`` inside ``keys``.
+
+    Rows are sorted by ranges; a row for each key and range is added up, and only those are broadcast.
+    """
+    parts = sorted_parts(df, [*keys, *by], "numbered")
+    sizes = parts.groupBy(*keys, "_part").agg(F.count(F.lit(1)).alias("_n"), F.min("_at").alias("_first"))
+    before = Window.partitionBy(*keys).orderBy("_part").rowsBetween(Window.unboundedPreceding, -1)
+    bases = sizes.select(*(F.col(k).alias(f"_k{i}") for i, k in enumerate(keys)), F.col("_part").alias("_p"), (F.coalesce(F.sum("_n").over(before), F.lit(0)) - F.col("_first")).alias("_base"))
+    same = reduce(lambda a, b: a & b, (F.col(k).eqNullSafe(F.col(f"_k{i}")) for i, k in enumerate(keys)), F.col("_part") == F.col("_p"))
+    return parts.join(F.broadcast(bases), same).select(*df.columns, (F.col("_at") + F.col("_base")).alias(out))
+
+
+def ranked(counts: DataFrame, keys: list[str], out: str = "rank", most: DataFrame | None = None) -> DataFrame:
     """Rank from 1 by (frequency down, n-gram up) inside ``keys`` without sorting a list in one task.
 
-    Cells of one frequency and one beginning lie in order; a row for each cell is added up, and rows are numbered
-    inside their cell only.
+    With ``most(*keys, _most)`` only ranks up to ``_most`` are wanted: rows rarer than the frequency found there are
+    left out before the sort. Frequencies are added up first, so the cut costs a row for each different one.
     """
-    cells = [*keys, "freq", "_head"]
-    headed = counts.withColumn("_head", F.substring("ngram", 1, 3))
-    sizes = headed.groupBy(*cells).agg(F.count(F.lit(1)).alias("_n"))
-    before = Window.partitionBy(*keys).orderBy(F.desc("freq"), "_head").rowsBetween(Window.unboundedPreceding, -1)
-    bases = sizes.select(*cells, F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_base"))
-    place = F.row_number().over(Window.partitionBy(*cells).orderBy("ngram"))
-    return headed.withColumn("_in", place).join(bases, cells).select(*counts.columns, (F.col("_in") + F.col("_base")).alias(out))
+    if most is not None:
+        sizes = counts.groupBy(*keys, "freq").agg(F.count(F.lit(1)).alias("_n"))
+        above = Window.partitionBy(*keys).orderBy(F.desc("freq")).rowsBetween(Window.unboundedPreceding, -1)
+        wanted = sizes.withColumn("_above", F.coalesce(F.sum("_n").over(above), F.lit(0))).join(F.broadcast(most), keys).filter("_above < _most")
+        least = wanted.groupBy(*keys).agg(F.min("freq").alias("_least"))
+        counts = counts.join(F.broadcast(least), keys).filter("freq >= _least").drop("_least")
+    return numbered(counts, keys, [F.desc("freq"), "ngram"], out).withColumn(out, F.col(out) + 1)
+
+
+def screened(df: DataFrame, asked: DataFrame) -> DataFrame:
+    """``df(n, ngram, ...)`` without most rows whose n-gram is not in ``asked(n, ngram)``, before any shuffle.
+
+    Up to ``BROADCAST_MOST`` different n-grams go to the executors as 64-bit numbers; beyond that a join decides.
+    A few others may stay, so that a join on the n-gram must follow.
+    """
+    key = F.xxhash64("n", "ngram")
+    wanted = asked.select(key.alias("_asked")).distinct()
+    small = wanted.limit(BROADCAST_MOST + 1).count() <= BROADCAST_MOST
+    return df.withColumn("_asked", key).join(F.broadcast(wanted) if small else wanted, "_asked", "left_semi").drop("_asked")
 
 
 def top_k(df: DataFrame, k: int, by: list[Column], group: list[str] | None = None) -> DataFrame:
@@ -40,11 +74,6 @@ def top_k(df: DataFrame, k: int, by: list[Column], group: list[str] | None = Non
     return df.withColumn("_rank", F.row_number().over(Window.partitionBy(*group).orderBy(*by))).filter(F.col("_rank") <= k).drop("_rank")
 
 
-def bucket_of(df: DataFrame, bounds: DataFrame, value: str) -> DataFrame:
-    """Range join: the row of ``bounds(lo, hi, bucket)`` with ``lo <= value < hi``; bounds must be few and disjoint."""
-    return df.join(F.broadcast(bounds), (F.col(value) >= F.col("lo")) & (F.col(value) < F.col("hi"))).drop("lo", "hi")
-
-
 def asof(left: DataFrame, right: DataFrame, key: str, at: str, value: str) -> DataFrame:
     """``left`` with the last ``value`` of ``right`` at or before ``at`` of the same key: one shuffle, one ordered pass."""
     both = left.select(*left.columns, F.lit(None).cast(dict(right.dtypes)[value]).alias(value), F.lit(1).alias("_side")).unionByName(right.select(key, at, value, F.lit(0).alias("_side")), allowMissingColumns=True)
@@ -86,7 +115,3 @@ def distinct_ngrams(stream: DataFrame, approximate: bool = False) -> DataFrame:
     """``(n, distinct)``: exact, or by a sketch of constant size."""
     count = F.approx_count_distinct("ngram") if approximate else F.count_distinct("ngram")
     return stream.groupBy("n").agg(count.alias("distinct"))
-
-
-def all_of(conditions: list[Column]) -> Column:
-    return reduce(lambda a, b: a & b, conditions)

@@ -11,7 +11,7 @@ TRAIN = f"{EN} AND doc_id % 20 <> 7"
 TESTS = {
     "held": f"{EN} AND doc_id % 20 = 7",
     "test": "SELECT item_id AS doc_id, text FROM benchmark WHERE item_id % 2 = 1",
-    "conv": "SELECT conv_id * 100000 + turn AS doc_id, text FROM conversations",
+    "conv": "SELECT conv_id * 16777216 + turn AS doc_id, text FROM conversations",
 }
 DEV = "SELECT item_id AS doc_id, text FROM benchmark WHERE item_id % 2 = 0"
 
@@ -108,7 +108,7 @@ models AS (SELECT epochs, n, ngram FROM kept UNION ALL SELECT DISTINCT 0, n, ngr
 {grams(TESTS[test], list(orders), 't')},
 occ AS (SELECT n, ngram, count(*) AS c FROM tng GROUP BY ALL),
 tot AS (SELECT n, sum(c) AS total FROM occ GROUP BY n),
-settings AS (SELECT DISTINCT epochs, n FROM models),
+settings AS (SELECT e.epochs, o.n FROM (VALUES (0), {values}) AS e(epochs), (VALUES {", ".join(f"({n})" for n in orders)}) AS o(n)),
 hit AS (SELECT m.epochs, m.n, sum(c) AS found FROM models m JOIN occ USING (n, ngram) GROUP BY ALL)
 SELECT n, epochs, CAST(total AS BIGINT) AS total, CAST(coalesce(found, 0) AS BIGINT) AS found, round(coalesce(found, 0) / total::DOUBLE, 6) AS recall FROM settings LEFT JOIN hit USING (epochs, n) JOIN tot USING (n)"""
 
@@ -123,6 +123,31 @@ es AS (SELECT unnest(range(1, (SELECT max(total // width) FROM st) + 1)) AS e)
 SELECT {n} AS n, e AS epoch, count(*) FILTER (WHERE g >= e) AS live_before, count(*) FILTER (WHERE g > e) AS live_after FROM es JOIN gs ON epoch <= e AND nxt > e GROUP BY e"""
 
 
+def space_bound(n: int, epochs: int) -> str:
+    return f"""WITH {grams(EN, [n])}, sz AS (SELECT count(*) AS length, greatest(1, count(*) // {epochs}) AS width FROM ng), tc AS ({space_trace(n, epochs)})
+SELECT {n} AS n, width, length, (SELECT max(live_before) FROM tc) AS peak, round(width * greatest(1.0, ln(length / width::DOUBLE)), 4) AS bound FROM sz"""
+
+
+def guarantees(select: str, before: str = "", width: int = 1000, support: tuple[int, int] = (1, 100)) -> str:
+    """Violations of the promises by the stream counts with support over ``select``, which gives ``(ngram, major, minor)``."""
+    head = f"{before}, " if before else ""
+    big = "CAST({} AS HUGEINT)"
+    up, down = support
+    return f"""WITH {head}it AS ({select}), pl AS (SELECT ngram, row_number() OVER (ORDER BY major, minor) - 1 AS pos, count(*) OVER () AS total FROM it),
+st AS (SELECT *, {width} AS width FROM pl), {folded('')},
+wanted AS (SELECT ngram, freq, delta FROM kept WHERE {big.format('freq')} * {width} * {down} >= {big.format('total')} * ({width} * {up} - {down})),
+tr AS (SELECT ngram, count(*) AS truth FROM it GROUP BY ngram),
+un AS (SELECT (SELECT count(*) FROM it) AS total, w.freq, w.delta, coalesce(t.truth, 0) AS truth, t.truth IS NOT NULL AS is_true FROM tr t FULL JOIN wanted w USING (ngram))
+SELECT 'no item above the support is lost' AS rule, count(*) FILTER (WHERE freq IS NULL AND is_true AND truth * {down} > {up} * total) AS violations FROM un
+UNION ALL SELECT 'no item far below the support is returned', count(*) FILTER (WHERE freq IS NOT NULL AND truth * {down} * {width} < ({up} * {width} - {down}) * total) FROM un
+UNION ALL SELECT 'the undercount is within the bound', count(*) FILTER (WHERE freq IS NOT NULL AND (truth - freq < 0 OR truth - freq > least(delta, total // {width}))) FROM un"""
+
+
+def shard_grid(n: int, epochs: int, shards: tuple[int, ...] = (1, 2, 4, 8, 16)) -> str:
+    truth = f"WITH {grams(EN, [n])} SELECT ngram, count(*) AS truth FROM ng GROUP BY ngram"
+    return " UNION ALL ".join(f"SELECT {p} AS shards, count(*) AS produced, max(truth - freq) AS worst, CAST(sum(truth - freq) AS BIGINT) AS added FROM ({sharded(n, epochs, p)}) AS a JOIN ({truth}) AS b USING (ngram)" for p in shards)
+
+
 def relfreq(n: int, epochs: int | None) -> str:
     counts = f"SELECT n, ngram, count(*) AS freq FROM ng GROUP BY ALL"
     if epochs is None:
@@ -147,7 +172,7 @@ def stream_feature(order: int, epochs: int, zero: str, sentence: bool = False) -
     return f"""WITH {grams(TRAIN, orders)}, {placed()}, st AS (SELECT *, greatest(1, total // {epochs}) AS width FROM pl), {folded('n')},
 zs AS (SELECT max(freq)::DOUBLE AS z FROM kept),
 {lines(TESTS['held'], 't')},
-ps AS (SELECT doc_id * 100000 + line_no AS sent_id, w, unnest(range(0, len(w))) AS pos FROM ttoks WHERE len(w) > 0),
+ps AS (SELECT doc_id * 16777216 + line_no AS sent_id, w, unnest(range(0, len(w))) AS pos FROM ttoks WHERE len(w) > 0),
 lv AS (SELECT sent_id, pos, unnest(range(1, least({order}, pos + 1) + 1)) AS j, w FROM ps),
 lc AS (SELECT sent_id, pos, j, freq FROM (SELECT sent_id, pos, j, array_to_string(w[pos + 2 - j:pos + 1], ' ') AS ngram FROM lv) a LEFT JOIN kept k ON k.n = a.j AND k.ngram = a.ngram),
 gp2 AS (SELECT sent_id, pos, max(j) AS avail, coalesce(min(j) FILTER (WHERE freq IS NULL) - 1, max(j)) AS l FROM lc GROUP BY ALL),
@@ -164,14 +189,23 @@ def cutoff_sweep(orders: tuple[int, ...] = (1, 2, 3, 4, 5)) -> str:
 #: Adjusted counts and discounts of orders 1 to 3 over ``ct(n, ngram, freq)``.
 KN = """ad AS (SELECT n, ngram, freq AS a FROM ct WHERE n = 3 UNION ALL SELECT n - 1, substr(ngram, instr(ngram, ' ') + 1), count(*) FROM ct WHERE n > 1 GROUP BY ALL),
 cc AS (SELECT n, (count(*) FILTER (WHERE a = 1))::DOUBLE AS c1, (count(*) FILTER (WHERE a = 2))::DOUBLE AS c2, (count(*) FILTER (WHERE a = 3))::DOUBLE AS c3, (count(*) FILTER (WHERE a = 4))::DOUBLE AS c4 FROM ad GROUP BY n),
-dd AS (SELECT n, 1 - 2 * c1 / (c1 + 2 * c2) * c2 / c1 AS d1, 2 - 3 * c1 / (c1 + 2 * c2) * c3 / c2 AS d2, 3 - 4 * c1 / (c1 + 2 * c2) * c4 / c3 AS d3 FROM cc)"""
+dq AS (SELECT *, c1 / nullif(c1 + 2 * c2, 0) AS y FROM cc),
+dr AS (SELECT *, 1 - 2 * y * c2 / nullif(c1, 0) AS r1, 2 - 3 * y * c3 / nullif(c2, 0) AS r2, 3 - 4 * y * c4 / nullif(c3, 0) AS r3 FROM dq),
+dg AS (SELECT *, coalesce(least(c1, c2, c3, c4) > 0 AND r1 BETWEEN 0 AND 1 AND r2 BETWEEN 0 AND 2 AND r3 BETWEEN 0 AND 3, false) AS good, CASE WHEN y > 0 THEN y ELSE 0.5 END AS one FROM dr),
+dd AS (SELECT n, CASE WHEN good THEN r1 ELSE one END AS d1, CASE WHEN good THEN r2 ELSE one END AS d2, CASE WHEN good THEN r3 ELSE one END AS d3 FROM dg)"""
 
 
 def kn_discounts() -> str:
     return f"WITH {grams(EN, [1, 2, 3])}, ct AS (SELECT n, ngram, count(*) AS freq FROM ng GROUP BY ALL), {KN} SELECT n, round(d1, 6) AS d1, round(d2, 6) AS d2, round(d3, 6) AS d3 FROM dd"
 
 
-def kn_trigram() -> str:
+def kn_trigram(epochs: int | None = None) -> str:
+    """The trigram model of the small corpus, or of stream counts of all English documents."""
+    if epochs is None:
+        head = f"{grams(EN_SMALL, [1, 2, 3])}, ct AS (SELECT n, ngram, count(*) AS freq FROM ng GROUP BY ALL)"
+    else:
+        head = f"{grams(EN, [1, 2, 3])}, {placed()}, st AS (SELECT *, greatest(1, total // {epochs}) AS width FROM pl), {folded('n')}, ct AS (SELECT n, ngram, freq FROM kept)"
+
     def level(k: int) -> str:
         low = "1.0 / (SELECT count(*) + 1 FROM ad WHERE n = 1)" if k == 1 else f"coalesce(l.p, 0)"
         join = "" if k == 1 else f" LEFT JOIN p{k - 1} l ON l.ngram = substr(x.ngram, instr(x.ngram, ' ') + 1)"
@@ -179,7 +213,7 @@ def kn_trigram() -> str:
 w{k} AS (SELECT context, sum(a) AS total, sum(d) / sum(a) AS gamma FROM x{k} GROUP BY context),
 p{k} AS (SELECT x.ngram, (x.a - x.d) / total + gamma * {low} AS p FROM x{k} x JOIN w{k} USING (context){join})"""
 
-    return f"""WITH {grams(EN_SMALL, [1, 2, 3])}, ct AS (SELECT n, ngram, count(*) AS freq FROM ng GROUP BY ALL), {KN}, {level(1)}, {level(2)}, {level(3)}
+    return f"""WITH {head}, {KN}, {level(1)}, {level(2)}, {level(3)}
 SELECT 1 AS n, p1.ngram, round(ln(p), 6) AS logp, round(ln(coalesce(gamma, 1)), 6) AS logbow FROM p1 LEFT JOIN w2 ON w2.context = p1.ngram
 UNION ALL SELECT 2, p2.ngram, round(ln(p), 6), round(ln(coalesce(gamma, 1)), 6) FROM p2 LEFT JOIN w3 ON w3.context = p2.ngram
 UNION ALL SELECT 3, ngram, round(ln(p), 6), 0.0 FROM p3
@@ -208,6 +242,10 @@ lp AS (SELECT ngram, ln((a - d) / total + (SELECT sum(d) / max(total) FROM xs) /
 SELECT round(exp(-sum(logp * c) / sum(CASE WHEN logp IS NOT NULL THEN c END)), 4) AS ppl, CAST(sum(CASE WHEN logp IS NOT NULL THEN c END) AS BIGINT) AS scored, CAST(sum(CASE WHEN logp IS NULL THEN c ELSE 0 END) AS BIGINT) AS oov FROM occ LEFT JOIN lp USING (ngram)"""
 
 
+def _mixed(j: int) -> str:
+    return f"((((sent_id % 1000003) * 7919 + k * 104729 + {j} * 611953) % 1000033) * 48271 % 2147483647)"
+
+
 def _edit(words: str, seed: str, kind: str) -> str:
     at = f"(({seed}) % len({words}))"
     other = f"(({at} + len({words}) // 2) % len({words}))"
@@ -220,9 +258,9 @@ def _edit(words: str, seed: str, kind: str) -> str:
 def hypotheses() -> str:
     """CTEs up to ``hy(model, sent_id, hyp, ref)``."""
     return f"""{lines(TESTS['held'])},
-se AS (SELECT doc_id * 100000 + line_no AS sent_id, w, unnest(range(1, 9)) AS k FROM toks WHERE len(w) >= 3),
-h1 AS (SELECT sent_id, k, w, {_edit('w', 'sent_id * 31 + k * 17', '(k % 4)')} AS h FROM se),
-hy AS (SELECT 'edit' || k AS model, sent_id, CASE WHEN k > 4 THEN {_edit('h', 'sent_id * 13 + k * 29', '((k + sent_id) % 4)')} ELSE h END AS hyp, w AS ref FROM h1),
+se AS (SELECT doc_id * 16777216 + line_no AS sent_id, w, unnest(range(1, 9)) AS k FROM toks WHERE len(w) >= 3),
+h1 AS (SELECT sent_id, k, w, {_edit('w', _mixed(1), f"({_mixed(2)} % 4)")} AS h FROM se),
+hy AS (SELECT 'edit' || k AS model, sent_id, CASE WHEN k > 4 THEN {_edit('h', _mixed(3), f"({_mixed(4)} % 4)")} ELSE h END AS hyp, w AS ref FROM h1),
 os AS (SELECT unnest([1, 2, 3, 4, 5]) AS n),
 hg AS (SELECT model, sent_id, n, array_to_string(hyp[i + 1:i + n], ' ') AS g, count(*) AS h FROM (SELECT model, sent_id, n, hyp, unnest(range(0, len(hyp) - n + 1)) AS i FROM hy, os WHERE len(hyp) >= n) GROUP BY ALL),
 rg AS (SELECT model, sent_id, n, array_to_string(ref[i + 1:i + n], ' ') AS g, count(*) AS r FROM (SELECT model, sent_id, n, ref, unnest(range(0, len(ref) - n + 1)) AS i FROM hy, os WHERE len(ref) >= n) GROUP BY ALL),
@@ -242,6 +280,10 @@ sc AS (SELECT model, n, sum(least(h, r) * coalesce(info, 0)) / sum(h) AS s FROM
 SELECT model, round(sum(s) * exp(ln(0.5) / pow(ln(1.5), 2) * pow(ln(least(max(c) / max(r)::DOUBLE, 1.0)), 2)), 6) AS nist FROM sc JOIN ln USING (model) GROUP BY model"""
 
 
+def bleu_and_nist() -> str:
+    return f"SELECT model, bleu, nist FROM ({bleu()}) AS a JOIN ({nist()}) AS b USING (model)"
+
+
 def items(select: str, n: int, epochs: int) -> str:
     """Stream counts over ``select``, which gives ``(ngram, major, minor)``."""
     return f"WITH ng AS ({select}), {placed('ng', 'major, minor', '')}, st AS (SELECT *, greatest(1, total // {epochs}) AS width FROM pl), {folded('')} SELECT {n} AS n, ngram, freq, delta FROM kept"
@@ -251,3 +293,26 @@ PARTS = "SELECT CAST(l_partkey AS VARCHAR) AS ngram, l_orderkey AS major, row_nu
 PAIRS = """SELECT a.p || ' ' || b.p AS ngram, a.o AS major, row_number() OVER (PARTITION BY a.o ORDER BY a.p, b.p) AS minor
 FROM (SELECT DISTINCT l_orderkey AS o, l_partkey AS p FROM lineitem) a JOIN (SELECT DISTINCT l_orderkey AS o, l_partkey AS p FROM lineitem) b ON a.o = b.o AND a.p < b.p"""
 TRIGRAMS = """SELECT * FROM (SELECT event_type || ' ' || lead(event_type) OVER w || ' ' || lead(event_type, 2) OVER w AS ngram, user_id AS major, row_number() OVER w AS minor FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)) WHERE ngram IS NOT NULL"""
+SUPPLIERS = "SELECT CAST(l_suppkey % 100 AS VARCHAR) AS ngram, l_orderkey AS major, row_number() OVER (PARTITION BY l_orderkey ORDER BY l_linenumber, l_suppkey % 100) AS minor FROM lineitem"
+
+
+def page_bigrams(epochs: int) -> str:
+    text = "regexp_replace(regexp_replace(regexp_replace(html, '(?is)<script[^>]*>.*?</script>', ' ', 'g'), '(?is)<style[^>]*>.*?</style>', ' ', 'g'), '(?s)<[^>]*>', ' ', 'g')"
+    for entity, plain in (("&lt;", "<"), ("&gt;", ">"), ("&quot;", '"'), ("&nbsp;", " "), ("&amp;", "&")):
+        text = f"replace({text}, '{entity}', '{plain}')"
+    docs = f"SELECT page_id AS doc_id, {text} AS text FROM pages"
+    return f"WITH {grams(docs, [2])}, {placed()}, st AS (SELECT *, greatest(1, total // {epochs}) AS width FROM pl), {folded('n')} SELECT n, ngram, freq, delta FROM kept"
+
+
+def skip_bigrams(skip: int, epochs: int) -> str:
+    each = f"sk0 AS (SELECT doc_id, line_no, w, gap, unnest(range(0, len(w) - gap)) AS start FROM toks, (SELECT unnest(range(1, {skip} + 2)) AS gap) WHERE len(w) > gap), sk AS (SELECT 2 AS n, doc_id, line_no, start, gap, w[start + 1] || ' ' || w[start + 1 + gap] AS ngram FROM sk0)"
+    return f"WITH {lines(EN)}, {each}, {placed('sk', 'doc_id, line_no, start, gap')}, st AS (SELECT *, greatest(1, total // {epochs}) AS width FROM pl), {folded('n')} SELECT n, ngram, freq, delta FROM kept"
+
+
+def class_trigrams(known: int, epochs: int) -> str:
+    classed = f"""uw AS (SELECT doc_id, line_no, unnest(w) AS word, generate_subscripts(w, 1) AS k FROM toks),
+wr AS (SELECT word, row_number() OVER (ORDER BY count(*) DESC, word) AS r FROM uw GROUP BY word),
+cw AS (SELECT doc_id, line_no, list(CASE WHEN r > {known} THEN '<' || substr(word, 1, 2) || '>' ELSE word END ORDER BY k) AS w FROM uw JOIN wr USING (word) GROUP BY ALL),
+c0 AS (SELECT doc_id, line_no, w, unnest(range(0, len(w) - 2)) AS start FROM cw WHERE len(w) >= 3),
+cg AS (SELECT 3 AS n, doc_id, line_no, start, array_to_string(w[start + 1:start + 3], ' ') AS ngram FROM c0)"""
+    return f"WITH {lines(EN)}, {classed}, {placed('cg')}, st AS (SELECT *, greatest(1, total // {epochs}) AS width FROM pl), {folded('n')} SELECT n, ngram, freq, delta FROM kept"

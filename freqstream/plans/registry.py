@@ -9,8 +9,8 @@ from functools import partial, reduce
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from freqstream.operators import baselines, corpus, exact, lm, lossy, metrics, relational
-from freqstream.sources import tables
+from freqstream.operators import baselines, corpus, exact, lm, lossy, metrics, positions, relational
+from freqstream.sources import scratch, tables
 from freqstream.streaming import counting
 
 from . import oracles as sql
@@ -28,19 +28,20 @@ def exact_counts(spark: SparkSession, sf_dir: str, n: int) -> DataFrame:
     return exact.counts(corpus.ngrams(work.english(spark, sf_dir), [n]))
 
 
+def placed(spark: SparkSession, sf_dir: str, orders: list[int]) -> DataFrame:
+    return positions.placed(work.english(spark, sf_dir), orders)
+
+
 def replayed(spark: SparkSession, sf_dir: str, n: int, **how: object) -> DataFrame:
-    docs = work.english(spark, sf_dir)
-    return lossy.replay(corpus.ngrams(docs, [n]), totals=corpus.gram_totals(docs, [n]), **how)
+    return lossy.replay(placed(spark, sf_dir, [n]), **how)
 
 
 def pooled(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs, orders = work.english(spark, sf_dir), [1, 2, 3]
-    return lossy.replay(corpus.ngrams(docs, orders), epochs=8, pooled=True).withColumn("n", F.size(F.split("ngram", " ")))
+    return lossy.replay(positions.placed(work.english(spark, sf_dir), [1, 2, 3, 4, 5], pooled=True), epochs=8)
 
 
 def sharded(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = work.english(spark, sf_dir)
-    return lossy.sharded(corpus.ngrams(docs, [5]), shards=4, epochs=55, totals=corpus.gram_totals(docs, [5]))
+    return lossy.sharded(work.english(spark, sf_dir), 5, shards=4, epochs=55)
 
 
 def sharded_local(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -48,14 +49,20 @@ def sharded_local(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def incremental(spark: SparkSession, sf_dir: str) -> DataFrame:
-    stream = corpus.ngrams(work.english(spark, sf_dir), [5])
-    width = max(1, stream.count() // 55)
+    stream = placed(spark, sf_dir, [5])
+    length = stream.select("length").head()
+    width = max(1, (length[0] if length else 0) // 55)
     return work.incremental(spark, stream, width, 4).select(F.lit(5).alias("n"), "ngram", "freq", "delta")
 
 
 def trace(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = work.english(spark, sf_dir)
-    return lossy.space_trace(corpus.ngrams(docs, [5]), epochs=22, totals=corpus.gram_totals(docs, [5]))
+    return lossy.space_trace(placed(spark, sf_dir, [5]), epochs=22)
+
+
+def space_bound(spark: SparkSession, sf_dir: str) -> DataFrame:
+    totals = corpus.gram_totals(work.english(spark, sf_dir), [5])
+    lengths = totals.groupBy("n").agg(F.sum("total").alias("length")).withColumn("width", F.greatest(F.lit(1), F.expr("length div 22")))
+    return rounded(metrics.space_bound(trace(spark, sf_dir), lengths), 4)
 
 
 def memory(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -64,24 +71,26 @@ def memory(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def guarantees(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The promises on unigrams: support 1 %, error rate 0.1 %."""
-    stream = corpus.ngrams(work.english(spark, sf_dir), [1])
-    return lossy.guarantees(lossy.replay(stream, width=1000, support=0.01), exact.counts(stream), 1000, stream.count(), 0.01)
+    return work.worked_example(placed(spark, sf_dir, [1]))
+
+
+def worked_example(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return work.worked_example(work.supplier_groups(spark, sf_dir))
 
 
 def relfreq_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = work.english(spark, sf_dir)
-    counts = lossy.replay(corpus.ngrams(docs, [2, 3]), epochs=8, totals=corpus.gram_totals(docs, [2, 3]))
-    return rounded(lm.relfreq(counts, 3))
+    return rounded(lm.relfreq(lossy.replay(placed(spark, sf_dir, [2, 3]), epochs=8), 3))
 
 
 def relfreq_exact(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return rounded(lm.relfreq(exact.counts(corpus.ngrams(work.english(spark, sf_dir), [1, 2])), 2))
+    counts = scratch.written(exact.counts(corpus.ngrams(work.english(spark, sf_dir), [1, 2])), "counts", ["n"])
+    return rounded(lm.relfreq(counts, 2))
 
 
 def feature(spark: SparkSession, sf_dir: str, zero: str) -> DataFrame:
-    train, orders = tables.corpus(spark, sf_dir, held=False), [1, 2, 3, 4, 5]
-    counts = lossy.sweep(corpus.ngrams(train, orders), [8], totals=corpus.gram_totals(train, orders))
-    return lm.stream_feature(lm.tokens(tables.corpus(spark, sf_dir, held=True)), counts, 5, zero=zero)
+    tokens = lm.tokens(tables.corpus(spark, sf_dir, held=True))
+    counts, scale = work.feature_counts(tables.corpus(spark, sf_dir, held=False), lm.asked_runs(tokens, 5), 5, 8)
+    return lm.stream_feature(tokens, counts, 5, zero=zero, scale=scale)
 
 
 def sentence_feature(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -94,9 +103,8 @@ def kn(spark: SparkSession, sf_dir: str, order: int = 3, of: Callable[[SparkSess
 
 def kn_from_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Approximate counts turned into smoothed probabilities."""
-    docs, orders = work.english(spark, sf_dir), [1, 2, 3]
-    counts = lossy.sweep(corpus.ngrams(docs, orders), [2], totals=corpus.gram_totals(docs, orders))
-    return rounded(baselines.kneser_ney(counts.select("n", "ngram", "freq"), 3))
+    counts = lossy.sweep(placed(spark, sf_dir, [1, 2, 3]), [2])
+    return rounded(baselines.kneser_ney(counts, 3).select("n", "ngram", "logp", "logbow"))
 
 
 def kn_discounts(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -119,12 +127,13 @@ def meteor(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def bootstrap(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return rounded(metrics.bootstrap(work.noisy_hypotheses(spark, sf_dir).filter("model = 'edit1'"), replicates=200))
+    """All candidate models and scores, a thousand replicates, paired with the first."""
+    return rounded(metrics.bootstrap(metrics.statistics(work.noisy_hypotheses(spark, sf_dir)), base="edit1"))
 
 
-def reranked(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Two exact models and two stream features; all of them are run by ``workloads.translation``."""
-    return rounded(work.translation(spark, sf_dir, {"3-gram small": (3, "small"), "3-gram big": (3, "big")}, {"stream 4 (E=8)": (4, 8), "stream 5 (E=2)": (5, 2)}))
+def translation_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """BLEU and NIST of the candidate models from the statistics that the intervals resample."""
+    return rounded(metrics.scores(metrics.statistics(work.noisy_hypotheses(spark, sf_dir))).select("model", "bleu", "nist"))
 
 
 def part_items(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -140,7 +149,7 @@ def event_trigrams(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def page_bigrams(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return lossy.replay(corpus.ngrams(tables.page_text(spark, sf_dir), [2]), epochs=8)
+    return lossy.replay(positions.placed(tables.page_text(spark, sf_dir), [2]), epochs=8)
 
 
 def skip_bigrams(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -277,21 +286,20 @@ def _catalogue() -> dict[str, tuple[Query, str | None]]:
     q: dict[str, tuple[Query, str | None]] = {}
     for n in (1, 2, 3, 5, 7, 9):
         q[f"ngram_exact_{n}"] = (partial(exact_counts, n=n), sql.exact(n))
-    for n in (1, 3, 5, 7):
+    for n in (1, 2, 3, 4, 5, 7, 9):
         for e in (55, 8, 2):
             q[f"stream_counts_n{n}_e{e}"] = (partial(replayed, n=n, epochs=e), sql.stream_counts(n, e))
     q["stream_counts_clean"] = (partial(replayed, n=5, epochs=8, tail="clean"), sql.stream_counts(5, 8, "clean"))
     q["stream_counts_support"] = (partial(replayed, n=1, epochs=1000, support=0.005), sql.stream_counts(1, 1000, support=(1, 200)))
-    q["stream_pooled"] = (pooled, sql.pooled([1, 2, 3], 8))
+    q["stream_pooled"] = (pooled, sql.pooled([1, 2, 3, 4, 5], 8))
     q["stream_sharded_p4"] = (sharded, sql.sharded(5, 55, 4))
     q["stream_sharded_local"] = (sharded_local, None)
     q["stream_incremental_b4"] = (incremental, sql.stream_counts(5, 55))
     q["space_trace"] = (trace, sql.space_trace(5, 22))
     q["memory_model"] = (memory, None)
-    rules = "('no item above the support is lost'), ('no item far below the support is returned'), ('the undercount is within the bound')"
-    promised = f"SELECT rule, 0::BIGINT AS violations FROM (VALUES {rules}) AS v(rule)"
-    q["guarantees"] = (guarantees, promised)
-    q["worked_example"] = (lambda spark, _: work.worked_example(spark), promised)
+    q["space_bound"] = (space_bound, sql.space_bound(5, 22))
+    q["guarantees"] = (guarantees, sql.guarantees(f"SELECT ngram, doc_id AS major, row_number() OVER (PARTITION BY doc_id ORDER BY line_no, start) AS minor FROM ng", sql.grams(sql.EN, [1])))
+    q["worked_example"] = (worked_example, sql.guarantees(sql.SUPPLIERS))
     for name, docs, of in (("5gram", sql.EN, work.english), ("7gram", sql.EN_SMALL, work.small), ("9gram", sql.EN_SMALL, work.small)):
         n = int(name[0])
         q[f"eps_sweep_{name}"] = (lambda spark, d, n=n, of=of: rounded(work.epsilon_sweep(of(spark, d), n)), sql.epsilon_sweep(docs, n))
@@ -313,19 +321,23 @@ def _catalogue() -> dict[str, tuple[Query, str | None]]:
     q["kn_discounts"] = (kn_discounts, sql.kn_discounts())
     q["kn_unigram_ppl"] = (kn_unigram_ppl, sql.kn_unigram_ppl())
     q["kn_trigram"] = (lambda spark, d: rounded(kn(spark, d).select("n", "ngram", "logp", "logbow")), sql.kn_trigram())
-    q["kn_from_stream"] = (kn_from_stream, None)
+    q["kn_from_stream"] = (kn_from_stream, sql.kn_trigram(2))
     q["entropy_sweep"] = (entropy, None)
     q["bleu"] = (lambda spark, d: rounded(metrics.bleu(work.noisy_hypotheses(spark, d))), sql.bleu())
     q["nist"] = (lambda spark, d: rounded(metrics.nist(work.noisy_hypotheses(spark, d))), sql.nist())
-    q["meteor"] = (meteor, None)
+    q["meteor"] = (meteor, None)  # alignments: held against plain Python in the tests
+    q["translation_scores"] = (translation_scores, sql.bleu_and_nist())
     q["bootstrap"] = (bootstrap, None)
-    q["rerank"] = (reranked, None)
+    for name, run in (("rerank", work.translation), ("rerank_intervals", work.translation_intervals), ("counts_or_probabilities", work.counts_or_probabilities), ("cutoff_scores", work.cutoff_scores), ("entropy_scores", work.entropy_scores)):
+        q[name] = (lambda spark, d, run=run: rounded(run(spark, d)), None)
+    q["shard_grid"] = (lambda spark, d: work.shard_grid(work.english(spark, d), 5, 55), sql.shard_grid(5, 55))
+    q["summary_errors"] = (lambda spark, d: rounded(work.summary_errors(work.english(spark, d))), None)
     q["part_heavy_hitters"] = (part_items, sql.items(sql.PARTS, 1, 8))
     q["part_pair_associations"] = (part_associations, sql.items(sql.PAIRS, 2, 2))
     q["event_trigrams"] = (event_trigrams, sql.items(sql.TRIGRAMS, 3, 22))
-    q["page_bigrams"] = (page_bigrams, None)
-    q["skip_bigrams"] = (skip_bigrams, None)
-    q["class_trigrams"] = (class_trigrams, None)
+    q["page_bigrams"] = (page_bigrams, sql.page_bigrams(8))
+    q["skip_bigrams"] = (skip_bigrams, sql.skip_bigrams(2, 8))
+    q["class_trigrams"] = (class_trigrams, sql.class_trigrams(1000, 8))
     q["events_daily_windows"] = (daily_events, "SELECT strftime(ts, '%Y-%m-%d') AS day, event_type, count(*) AS count FROM events GROUP BY ALL")
     q["session_windows"] = (sessions, "WITH a AS (SELECT user_id, ts, CASE WHEN ts >= lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 6 HOUR THEN 1 ELSE 0 END AS cut FROM events), b AS (SELECT user_id, sum(cut) OVER (PARTITION BY user_id ORDER BY ts) AS s FROM a), c AS (SELECT user_id, s, count(*) AS n FROM b GROUP BY ALL) SELECT user_id, count(*) AS sessions, max(n) AS longest FROM c GROUP BY user_id")
     q["interval_events"] = (interval_events, "SELECT a.event_type AS first, b.event_type AS second, count(*) AS pairs FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_id <> b.event_id AND date_diff('second', date_trunc('second', a.ts), date_trunc('second', b.ts)) BETWEEN 0 AND 3600 GROUP BY ALL")

@@ -3,16 +3,18 @@
 from __future__ import annotations
 
 from collections.abc import Iterable
+from functools import reduce
 
 import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from freqstream.operators import baselines, corpus, exact, lm, lossy, metrics, positions
-from freqstream.sources import tables
+from freqstream.operators import baselines, corpus, exact, lm, lossy, metrics, positions, relational
+from freqstream.sources import scratch, tables
 
 #: Epochs of a stream that stand for the error rates in use, from coarse to fine.
 EPOCHS = (55, 22, 8, 2)
+FINE = (8, 2)
 SHARES = {"five": (0.025, 0.125, 0.25, 0.5, 1.0), "seven": (0.04, 0.08, 0.2, 0.4, 1.0)}
 CUTOFFS = (2, 3, 5, 10, 100, 200)
 ENTROPY = (1e-10, 5e-10, 1e-9, 5e-9, 1e-8, 5e-7, 1e-6, 1e-5, 1e-4)
@@ -32,47 +34,58 @@ def test_sets(spark: SparkSession, sf_dir: str) -> dict[str, DataFrame]:
     return {"held": tables.corpus(spark, sf_dir, held=True), "test": tables.benchmark(spark, sf_dir, odd=True), "conv": tables.conversations(spark, sf_dir)}
 
 
-def counted(docs: DataFrame, order: int) -> tuple[DataFrame, DataFrame, DataFrame]:
-    """Stream, totals and true counts of one order."""
-    stream = corpus.ngrams(docs, [order])
-    return stream, corpus.gram_totals(docs, [order]), exact.counts(stream)
+def folds(docs: DataFrame, orders: Iterable[int], epochs: Iterable[int], asked: DataFrame | None = None) -> DataFrame:
+    """:func:`lossy.folded` of the documents' n-grams, written once; only those that can be in ``asked(n, ngram)``, if given.
+
+    An item's fate depends on its own places, so that others need not be counted.
+    """
+    stream = positions.placed(docs, list(orders))
+    if asked is not None:
+        stream = relational.screened(stream, asked)
+    return scratch.written(lossy.folded(stream, list(epochs)), "folds", ["n"])
+
+
+def true_counts(folded: DataFrame) -> DataFrame:
+    return folded.select("n", "ngram", F.col("s").alias("freq"))
 
 
 def epsilon_sweep(docs: DataFrame, order: int, epochs: Iterable[int] = EPOCHS, scope: str = "list") -> DataFrame:
     """``(epochs, width, n, produced, accuracy, rho, mse)``: quality and size by error rate, all of what is produced."""
-    stream, totals, true = counted(docs, order)
-    approx = lossy.sweep(stream, list(epochs), totals=totals)
+    found = folds(docs, [order], epochs)
+    approx = lossy.alive(found)
     keys = ["epochs", "width", "n"]
     produced = metrics.sizes(approx, keys).withColumnRenamed("produced", "k")
-    return metrics.compare(approx, true, produced, keys, scope).select(*keys, F.col("k").alias("produced"), "accuracy", "rho", "mse")
+    return metrics.compare(approx, true_counts(found), produced, keys, scope).select(*keys, F.col("k").alias("produced"), "accuracy", "rho", "mse")
 
 
 def top_k_sweep(docs: DataFrame, order: int, epochs: int, shares: Iterable[float]) -> DataFrame:
     """``(n, k, accuracy, rho, mse)``: quality by the length of the top list at one error rate."""
-    stream, totals, true = counted(docs, order)
-    approx = lossy.sweep(stream, [epochs], totals=totals)
+    found = folds(docs, [order], [epochs])
+    approx = lossy.alive(found)
     keys = ["epochs", "width", "n"]
     produced = metrics.sizes(approx, keys)
     thousandths = F.explode(F.array(*(F.lit(round(s * 1000)) for s in shares)))
     ks = produced.withColumn("_s", thousandths).withColumn("k", F.greatest(F.lit(1), F.expr("produced * _s div 1000"))).select(*keys, "k").distinct()
-    return metrics.compare(approx, true, ks, keys).select("n", "k", "accuracy", "rho", "mse")
+    return metrics.compare(approx, true_counts(found), ks, keys).select("n", "k", "accuracy", "rho", "mse")
 
 
-def coverage(spark: SparkSession, sf_dir: str, test: str, orders: tuple[int, ...] = (1, 2, 3, 5, 7), epochs: Iterable[int] = EPOCHS) -> DataFrame:
-    """``(n, epochs, total, found, recall)`` on a test set; 0 epochs stands for the exact counts."""
-    train = tables.corpus(spark, sf_dir, held=False)
-    stream = corpus.ngrams(train, list(orders))
-    approx = lossy.sweep(stream, list(epochs), totals=corpus.gram_totals(train, list(orders))).select("n", "epochs", "ngram")
-    every = approx.unionByName(exact.counts(stream).select("n", F.lit(0).alias("epochs"), "ngram"))
-    return metrics.recall(corpus.ngrams(test_sets(spark, sf_dir)[test], list(orders)), every, ["n", "epochs"])
+def coverage(spark: SparkSession, sf_dir: str, test: str, orders: tuple[int, ...] = (1, 2, 3, 5, 7), epochs: tuple[int, ...] = EPOCHS) -> DataFrame:
+    """``(n, epochs, total, found, recall)`` on a test set; 0 epochs stands for the exact counts.
 
+    Only the test set's n-grams are counted: others are dropped from the training stream before any shuffle.
+    """
+    asked = scratch.written(corpus.ngrams(test_sets(spark, sf_dir)[test], list(orders)).select("n", "ngram"), "asked")
+    found = folds(tables.corpus(spark, sf_dir, held=False), orders, epochs, asked)
+    every = lossy.alive(found).select("n", "epochs", "ngram").unionByName(found.select("n", F.lit(0).alias("epochs"), "ngram"))
+    settings = spark.createDataFrame([(n, e) for n in orders for e in (0, *epochs)], "n int, epochs int")
+    return metrics.recall(asked, every, settings)
 
-def count_file_sizes(spark: SparkSession, sf_dir: str, orders: tuple[int, ...] = (1, 2, 3, 5, 7), epochs: Iterable[int] = EPOCHS) -> DataFrame:
+
+def count_file_sizes(spark: SparkSession, sf_dir: str, orders: tuple[int, ...] = (1, 2, 3, 5, 7), epochs: tuple[int, ...] = EPOCHS) -> DataFrame:
     """``(n, epochs, gzip_bytes)`` of the count files behind :func:`coverage`."""
-    train = tables.corpus(spark, sf_dir, held=False)
-    stream = corpus.ngrams(train, list(orders))
-    approx = lossy.sweep(stream, list(epochs), totals=corpus.gram_totals(train, list(orders))).select("n", "epochs", "ngram", "freq")
-    return metrics.gzip_bytes(approx.unionByName(exact.counts(stream).select("n", F.lit(0).alias("epochs"), "ngram", "freq")), ["n", "epochs"])
+    found = folds(tables.corpus(spark, sf_dir, held=False), orders, epochs)
+    approx = lossy.alive(found).select("n", "epochs", "ngram", "freq")
+    return metrics.gzip_bytes(approx.unionByName(true_counts(found).select("n", F.lit(0).alias("epochs"), "ngram", "freq")), ["n", "epochs"])
 
 
 def coverage_savings(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -81,18 +94,40 @@ def coverage_savings(spark: SparkSession, sf_dir: str) -> DataFrame:
     return metrics.savings(both, ["n"], "gzip_bytes", "recall", F.col("epochs") == 0).select("n", "epochs", "gzip_bytes", "recall", "size_ratio", "loss")
 
 
+def feature_counts(train: DataFrame, asked: DataFrame, order: int, epochs: int) -> tuple[DataFrame, DataFrame]:
+    """Stream counts that answer for ``asked(n, ngram)``, and :func:`lm.largest` of the whole model (one scale for all orders).
+
+    All words are counted beside what is asked. If the most frequent word's kept count is its true count, no kept
+    count of any order is larger, as none exceeds the true count of a word in it; else all n-grams are counted.
+    """
+    orders = list(range(1, order + 1))
+    stream = positions.placed(train, orders)
+    some = stream.filter("n = 1").unionByName(relational.screened(stream.filter("n > 1"), asked))
+    found = scratch.written(lossy.folded(some, [epochs]), "folds", ["n"])
+    kept = lossy.alive(found)
+    top, true = kept.filter("n = 1").agg(F.max("freq")).head()[0], found.filter("n = 1").agg(F.max("s")).head()[0]
+    if top is None or top < true:
+        kept = lossy.alive(folds(train, orders, [epochs]))
+    return kept.select("n", "ngram", "freq"), lm.largest(kept, order, "global")
+
+
+def at_least(values: DataFrame, name: str, out: str, thresholds: Iterable[float], value: str, keys: list[str]) -> DataFrame:
+    """``(out, *keys, name)``: how many rows reach each threshold, from one aggregate; those with none are not listed."""
+    listed = list(thresholds)
+    counted = values.groupBy(*keys).agg(*(F.count_if(F.col(value) >= t).alias(f"_{i}") for i, t in enumerate(listed)))
+    each = F.explode(F.array(*(F.struct(F.lit(t).alias(out), F.col(f"_{i}").alias(name)) for i, t in enumerate(listed))))
+    return counted.select(*keys, each.alias("_x")).select(f"_x.{out}", *keys, f"_x.{name}").filter(F.col(name) > 0)
+
+
 def cutoff_sweep(docs: DataFrame, orders: tuple[int, ...] = (1, 2, 3, 4, 5)) -> DataFrame:
     """``(threshold, n, produced)``: model sizes by count cutoff; threshold 1 is the exact model. One aggregate serves all."""
-    true = exact.counts(corpus.ngrams(docs, list(orders)))
-    each = true.withColumn("threshold", F.explode(F.array(*(F.lit(t) for t in (1, *CUTOFFS))))).filter(F.col("freq") >= F.col("threshold"))
-    return each.groupBy("threshold", "n").agg(F.count(F.lit(1)).alias("produced"))
+    return at_least(exact.counts(corpus.ngrams(docs, list(orders))), "produced", "threshold", (1, *CUTOFFS), "freq", ["n"])
 
 
 def entropy_sweep(docs: DataFrame, order: int = 3, epsilons: Iterable[float] = ENTROPY) -> DataFrame:
     """``(epsilon, produced)``: n-grams kept by entropy pruning; threshold 0 is the unpruned model. Losses are found once."""
     model = baselines.kneser_ney(exact.counts(corpus.ngrams(docs, list(range(1, order + 1)))), order)
-    each = baselines.entropy_losses(model, order).withColumn("epsilon", F.explode(F.array(*(F.lit(float(e)) for e in (0.0, *epsilons)))))
-    return each.filter(F.col("loss") >= F.col("epsilon")).groupBy("epsilon").agg(F.count(F.lit(1)).alias("produced"))
+    return at_least(baselines.entropy_losses(model, order), "produced", "epsilon", (0.0, *epsilons), "loss", [])
 
 
 def corpora(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -122,26 +157,25 @@ def corpus_statistics(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def corpus_bytes(spark: SparkSession, sf_dir: str) -> DataFrame:
     """``(corpus, gzip_bytes)`` of the text itself."""
-    lines = corpora(spark, sf_dir).select("corpus", F.col("text").alias("ngram"), F.col("doc_id").alias("freq"))
-    return metrics.gzip_bytes(lines, ["corpus"])
+    return metrics.gzip_bytes(corpora(spark, sf_dir), ["corpus"], ["text"])
+
+
+def supplier_groups(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Order lines as a stream of a hundred supplier groups, whose shares lie on both sides of one in a hundred."""
+    line = tables.load(spark, sf_dir, "lineitem")
+    return corpus.items(line, F.pmod("l_suppkey", F.lit(100)), "l_orderkey", "l_linenumber")
 
 
-def worked_example(spark: SparkSession) -> DataFrame:
-    """``(rule, violations)`` for s = 1 % and an error rate of 0.1 % on a stream with items on both sides of both lines."""
-    length, width, support = 200_000, 1000, 0.01
-    place = F.col("id")
-    # A tenth is one item, then shares of 2 %, 1.05 %, 0.95 % and 0.85 %, a tail of 30 items, and singletons.
-    r = place % 10_000
-    item = F.when(r < 1000, "head").when(r < 1200, "two").when(r < 1305, "over").when(r < 1400, "under").when(r < 1485, "below").when(r < 4000, F.concat(F.lit("t"), (r % 30).cast("string"))).otherwise(F.concat(F.lit("x"), place.cast("string")))
-    stream = spark.range(length).select(F.lit(1).alias("n"), item.alias("ngram"), F.floor(F.pmod(place * 7919, F.lit(length)) / 1000).alias("doc_id"), F.pmod(F.pmod(place * 7919, F.lit(length)), F.lit(1000)).alias("at"))
-    return lossy.guarantees(lossy.replay(stream, width=width, support=support), exact.counts(stream), width, length, support)
+def worked_example(stream: DataFrame, width: int = 1000, support: float = 0.01) -> DataFrame:
+    """``(rule, violations)`` on a stream of one order, for s = 1 % and an error rate of 0.1 % unless others are given."""
+    return lossy.guarantees(lossy.replay(stream, width=width, support=support), exact.counts(stream), width, stream.count(), support)
 
 
 # Translation stand-in: re-ranking of noisy candidates ------------------------------------------------------------------
 
 CANDIDATES = 8
 EXACT_MODELS = {"3-gram small": (3, "small"), "5-gram small": (5, "small"), "3-gram big": (3, "big"), "5-gram big": (5, "big")}
-STREAM_MODELS = {f"stream {n} (E={e})": (n, e) for n in (4, 5, 7, 9) for e in (8, 2)}
+STREAM_MODELS = {f"stream {n} (E={e})": (n, e) for n in (4, 5, 7, 9) for e in FINE}
 
 
 def edited(words: Column, seed: Column, kind: Column) -> Column:
@@ -155,16 +189,22 @@ def edited(words: Column, seed: Column, kind: Column) -> Column:
     return F.when(kind == 0, swapped).when(kind == 1, F.concat(upto, after)).when(kind == 2, F.concat(upto, here, here, after)).otherwise(F.concat(upto, other, after))
 
 
+def mixed(sentence: Column, k: Column, j: int) -> Column:
+    """A number that follows from a sentence, a candidate and a step, spread by modular products; plain SQL can make it, too."""
+    return F.pmod(F.pmod(F.pmod(sentence, F.lit(1_000_003)) * 7919 + k * 104_729 + j * 611_953, F.lit(1_000_033)) * 48_271, F.lit(2_147_483_647))
+
+
 def candidates(lines: DataFrame, count: int = CANDIDATES, truth: bool = False) -> DataFrame:
     """``(sent_id, cand_id, hyp, ref)``: noisy versions of lines of three words or more, the same on any partitioning.
 
-    Candidate ``k`` has one edit, and two from the fifth on; ``truth`` adds the line itself as candidate 0.
+    Candidates have one edit, and two from the fifth on, of kinds and at places drawn from the sentence and the
+    candidate; ``truth`` adds the line itself as candidate 0.
     """
     long = lines.filter(F.size("words") >= 3)
     each = long.withColumn("cand_id", F.explode(F.sequence(F.lit(0 if truth else 1), F.lit(count))))
-    k = F.col("cand_id")
-    one = each.withColumn("_h", edited(F.col("words"), F.col("sent_id") * 31 + k * 17, k % 4))
-    two = edited(F.col("_h"), F.col("sent_id") * 13 + k * 29, (k + F.col("sent_id")) % 4)
+    k, draw = F.col("cand_id"), lambda j: mixed(F.col("sent_id"), F.col("cand_id"), j)
+    one = each.withColumn("_h", edited(F.col("words"), draw(1), draw(2) % 4))
+    two = edited(F.col("_h"), draw(3), draw(4) % 4)
     hyp = F.when(k == 0, F.col("words")).when(k > 4, two).otherwise(F.col("_h"))
     return one.select("sent_id", "cand_id", hyp.alias("hyp"), F.col("words").alias("ref")).filter(F.size("hyp") > 0)
 
@@ -175,99 +215,261 @@ def noisy_hypotheses(spark: SparkSession, sf_dir: str) -> DataFrame:
     return candidates(lines).select(F.concat(F.lit("edit"), F.col("cand_id").cast("string")).alias("model"), "sent_id", "hyp", "ref")
 
 
-def _keyed(cands: DataFrame) -> DataFrame:
-    """Candidates as sentences of their own, for scoring."""
-    return cands.select((F.col("sent_id") * 16 + F.col("cand_id")).alias("sent_id"), F.col("hyp").alias("words"))
-
-
-def features(cands: DataFrame, models: dict[str, DataFrame]) -> DataFrame:
-    """``(sent_id, cand_id, hyp, ref, features)``: a map of every model's score and of the length."""
-    out = cands.withColumn("_key", F.col("sent_id") * 16 + F.col("cand_id"))
-    names = list(models)
-    for i, name in enumerate(names):
-        out = out.join(models[name].select(F.col("sent_id").alias("_key"), F.col("score").alias(f"_f{i}")), "_key", "left")
-    entries = [x for i, name in enumerate(names) for x in (F.lit(name), F.coalesce(F.col(f"_f{i}"), F.lit(0.0)))]
-    return out.select("sent_id", "cand_id", "hyp", "ref", F.create_map(*entries, F.lit("length"), F.size("hyp").cast("double")).alias("features"))
-
+def candidate_sets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """``(key, dev, sent_id, cand_id, hyp, ref)``: candidates of the development and the test lines, written once.
 
-def rerank(scored: DataFrame, weights: dict[str, float]) -> DataFrame:
-    """The best candidate of every sentence by the weighted features; ties go to the smaller candidate number."""
-    total = sum((F.col("features")[k] * w for k, w in weights.items()), F.lit(0.0))
-    best = Window.partitionBy("sent_id").orderBy(F.desc("_t"), "cand_id")
-    return scored.withColumn("_t", total).withColumn("_r", F.row_number().over(best)).filter("_r = 1").drop("_t", "_r")
+    ``sent_id`` is unique over both, ``key`` over all candidates.
+    """
+    part = lambda docs, dev: candidates(corpus.sentences(docs)).withColumn("sent_id", F.col("sent_id") * 2 + dev).withColumn("dev", F.lit(bool(dev)))
+    both = part(tables.benchmark(spark, sf_dir, odd=False), 1).unionByName(part(tables.corpus(spark, sf_dir, held=True), 0))
+    return scratch.written(both.select((F.col("sent_id") * 16 + F.col("cand_id")).alias("key"), "dev", "sent_id", "cand_id", "hyp", "ref"), "candidates")
 
 
-def tune(dev: DataFrame, names: list[str], rounds: int = 2, steps: tuple[float, ...] = (0.0, 0.1, 0.25, 0.5, 1.0, 2.0)) -> dict[str, float]:
-    """Weights by line search, one coordinate after the other, for corpus BLEU on the development candidates.
+def tuned(x: np.ndarray, stats: np.ndarray, groups: np.ndarray, rounds: int = 3, steps: tuple[float, ...] = (0.0, 0.05, 0.1, 0.25, 0.5, 1.0, 2.0, 4.0)) -> list[float]:
+    """Weights of the columns of ``x`` by line search, one after the other, for the corpus BLEU of the best candidates.
 
-    The candidates' statistics come to the driver once: a row for each development candidate, a set of fixed size.
+    ``stats`` has matches, totals and the two lengths of a candidate, ``groups`` its sentence; rows are sorted by it.
+    Each column alone and all together begin a search.
     """
-    keyed = dev.select(F.concat_ws(":", "sent_id", "cand_id").alias("model"), "sent_id", "hyp", "ref")
-    stats = metrics.bleu_statistics(keyed)
-    rows = dev.withColumn("model", F.concat_ws(":", "sent_id", "cand_id")).join(stats.drop("sent_id"), "model").orderBy("sent_id", "cand_id").select("sent_id", "features", *(f"m{n}" for n in range(1, 5)), *(f"t{n}" for n in range(1, 5)), "c", "r").collect()
-    if not rows:
-        return dict.fromkeys(names, 1.0)
-    x = np.array([[r["features"][k] for k in names] for r in rows])
-    s = np.array([list(r)[2:] for r in rows], float)
-    groups = np.array([r["sent_id"] for r in rows])
     begins = np.flatnonzero(np.concatenate([[True], groups[1:] != groups[:-1]]))
+    sentence = np.cumsum(np.concatenate([[False], groups[1:] != groups[:-1]]))
 
     def value(w: np.ndarray) -> float:
         score = x @ w
-        picked = [b + int(score[b:e].argmax()) for b, e in zip(begins, [*begins[1:], len(rows)])]
-        t = s[picked].sum(0)
+        best = np.maximum.reduceat(score, begins)
+        hits = np.flatnonzero(score >= best[sentence])
+        _, first = np.unique(sentence[hits], return_index=True)
+        t = stats[hits[first]].sum(0)
         if t[:4].min() <= 0:
             return 0.0
         return float(min(1.0, np.exp(1 - t[9] / t[8])) * np.exp(np.log(t[:4] / t[4:8]).mean()))
 
-    w = np.ones(len(names))
-    for _ in range(rounds):
-        for i in range(len(names)):
-            tried = []
-            for step in steps:
-                v = w.copy()
-                v[i] = step if names[i] != "length" else step * 4
-                tried.append((value(v), -step, v))
-            w = max(tried, key=lambda t: t[:2])[2]
-    return dict(zip(names, w.tolist()))
+    found = []
+    for begin in (np.ones(x.shape[1]), *np.eye(x.shape[1])):
+        w = begin.copy()
+        for _ in range(rounds):
+            for i in range(len(w)):
+                tried = [np.concatenate([w[:i], [step], w[i + 1 :]]) for step in steps]
+                w = max(tried, key=lambda v: (value(v), -float(v.sum())))
+        found.append((value(w), w.tolist()))
+    return max(found, key=lambda f: f[0])[1]
+
+
+def _tie() -> Column:
+    return F.xxhash64("key")
 
 
-def translation(spark: SparkSession, sf_dir: str, exact_models: dict[str, tuple[int, str]] | None = None, stream_models: dict[str, tuple[int, int]] | None = None) -> DataFrame:
-    """``(model, bleu, nist, meteor, rows)``: candidates re-ranked with each model.
+def reranked(cands: DataFrame, features: DataFrame) -> DataFrame:
+    """``(model, sent_id, hyp, ref)``: each model's best test candidates by ``features(model, key, x1, x2)`` and the length.
 
-    Exact models score by Kneser-Ney; stream models add the backed-off log-count feature to the small trigram model.
-    Weights are tuned on the development lines. Re-ranking stands in for decoding, so results show trends only.
+    Weights are tuned for each model on the development candidates, a set of fixed size that comes to the driver; ties
+    are drawn by hash, so that no kind of edit comes first.
     """
-    exact_models = EXACT_MODELS if exact_models is None else exact_models
-    stream_models = STREAM_MODELS if stream_models is None else stream_models
-    docs = {"small": tables.corpus(spark, sf_dir, residues=SMALL, held=False), "big": tables.corpus(spark, sf_dir, held=False)}
-    sets = {"dev": candidates(corpus.sentences(tables.benchmark(spark, sf_dir, odd=False))).persist(), "test": candidates(corpus.sentences(tables.corpus(spark, sf_dir, held=True))).persist()}
-
-    def kn(order: int, which: str) -> DataFrame:
-        return baselines.kneser_ney(exact.counts(corpus.ngrams(docs[which], list(range(1, order + 1)))), order).persist()
-
-    def kn_scores(model: DataFrame, order: int, part: str) -> DataFrame:
-        return lm.backoff_logp(_keyed(sets[part]), model, order).groupBy("sent_id").agg(F.sum("logp").alias("score"))
-
-    results, base = [], kn(3, "small")
-    plans: list[tuple[str, dict[str, dict[str, DataFrame]], DataFrame]] = []
-    for name, (order, which) in exact_models.items():
-        model = base if (order, which) == (3, "small") else kn(order, which)
-        plans.append((name, {p: {"lm": kn_scores(model, order, p)} for p in sets}, model))
-    for name, (order, epochs) in stream_models.items():
-        orders = list(range(1, order + 1))
-        counts = lossy.sweep(corpus.ngrams(docs["big"], orders), [epochs], totals=corpus.gram_totals(docs["big"], orders)).persist()
-        plans.append((name, {p: {"lm": kn_scores(base, 3, p), "stream": lm.sentence_feature(lm.stream_feature(_keyed(sets[p]), counts, order))} for p in sets}, counts))
-    for name, parts, model in plans:
-        names = [*parts["dev"], "length"]
-        weights = tune(features(sets["dev"], parts["dev"]), names)
-        best = rerank(features(sets["test"], parts["test"]), weights).select(F.lit(name).alias("model"), "sent_id", "hyp", "ref").persist()
-        scores = metrics.bleu(best).join(metrics.nist(best), "model").join(metrics.meteor(best), "model")
-        results.append(scores.crossJoin(model.agg(F.count(F.lit(1)).alias("rows"))))
-    out = results[0]
-    for more in results[1:]:
-        out = out.unionByName(more)
-    return out
+    spark = cands.sparkSession
+    dev = cands.filter("dev")
+    stats = metrics.bleu_statistics(dev.select(F.col("key").cast("string").alias("model"), "sent_id", "hyp", "ref")).withColumn("key", F.col("model").cast("long")).drop("model", "sent_id")
+    rows = {r["key"]: r for r in dev.select("key", "sent_id", F.size("hyp").alias("size"), _tie().alias("tie")).join(stats, "key").collect()}
+    by: dict[str, list] = {}
+    for r in features.join(F.broadcast(dev.select("key")), "key", "left_semi").collect():
+        by.setdefault(r["model"], []).append(r)
+    weights = []
+    for name, found in by.items():
+        found.sort(key=lambda r: (rows[r["key"]]["sent_id"], rows[r["key"]]["tie"]))
+        x = np.array([[r["x1"], r["x2"], rows[r["key"]]["size"]] for r in found])
+        s = np.array([[rows[r["key"]][c] for c in (*(f"{a}{n}" for a in "mt" for n in range(1, 5)), "c", "r")] for r in found], float)
+        weights.append((name, *tuned(x, s, np.array([rows[r["key"]]["sent_id"] for r in found]))))
+    if not weights:
+        weights = [(r["model"], 1.0, 1.0, 0.0) for r in features.select("model").distinct().collect()]
+    best = Window.partitionBy("model", "sent_id").orderBy(F.desc("_t"), _tie())
+    scored = features.join(F.broadcast(spark.createDataFrame(weights, "model string, _w1 double, _w2 double, _w3 double")), "model").join(cands.filter("not dev"), "key")
+    total = F.col("x1") * F.col("_w1") + F.col("x2") * F.col("_w2") + F.size("hyp") * F.col("_w3")
+    return scored.withColumn("_t", total).withColumn("_r", F.row_number().over(best)).filter("_r = 1").select("model", "sent_id", "hyp", "ref")
+
+
+#: Bytes of a row beside its text, for the memory that a model takes.
+ROW_BYTES = 64
+
+
+def _size(model: DataFrame, name: Column) -> DataFrame:
+    return model.groupBy(name.alias("model")).agg(F.count(F.lit(1)).alias("rows"), F.sum(F.octet_length("ngram") + ROW_BYTES).alias("bytes"))
+
+
+class Bench:
+    """The translation stand-in: candidates, the corpora's counts, and models scored on the candidates, each made once."""
+
+    def __init__(self, spark: SparkSession, sf_dir: str) -> None:
+        self.spark, self.cands = spark, candidate_sets(spark, sf_dir)
+        self.tokens = self.cands.select(F.col("key").alias("sent_id"), F.col("hyp").alias("words"))
+        self.docs = {"small": tables.corpus(spark, sf_dir, residues=SMALL, held=False), "big": tables.corpus(spark, sf_dir, held=False)}
+        self.asked = scratch.written(lm.asked_runs(self.tokens, ASKED), "asked")
+        self._folds: dict[str, DataFrame] = {}
+        self._models: dict[tuple[int, str], DataFrame] = {}
+
+    def folds(self, which: str) -> DataFrame:
+        """All n-grams' folds at the two finest rates: exact and stream counts of every order come from them."""
+        if which not in self._folds:
+            self._folds[which] = folds(self.docs[which], range(1, (ASKED if which == "big" else 5) + 1), FINE)
+        return self._folds[which]
+
+    def exact(self, order: int, which: str) -> DataFrame:
+        if (order, which) not in self._models:
+            self._models[order, which] = baselines.kneser_ney(true_counts(self.folds(which).filter(F.col("n") <= order)), order)
+        return self._models[order, which]
+
+    def part(self, model: DataFrame, name: str) -> DataFrame:
+        """What the candidates can ask of a backoff model."""
+        known = model.filter("ngram = '<unk>'").unionByName(relational.screened(model.filter("ngram != '<unk>'"), self.asked))
+        return known.select(F.lit(name).alias("model"), "n", "ngram", "logp", "logbow")
+
+    def logp(self, models: DataFrame, order: int = 5) -> DataFrame:
+        """``(model, key, score)``: the candidates' log probabilities by ``models(model, n, ngram, logp, logbow)``."""
+        return lm.backoff_scores(self.tokens, models, order).groupBy("model", F.col("sent_id").alias("key")).agg(F.sum("logp").alias("score"))
+
+    def base(self) -> DataFrame:
+        """``(key, x1)``: the small trigram model's scores, which stream models stand beside."""
+        if not hasattr(self, "_base"):
+            self._base = scratch.written(self.logp(self.part(self.exact(3, "small"), ""), 3).select("key", F.col("score").alias("x1")), "base")
+        return self._base
+
+    def exact_models(self) -> tuple[DataFrame, DataFrame]:
+        """Features and sizes of the exact models."""
+        parts = [self.part(self.exact(order, which), name) for name, (order, which) in EXACT_MODELS.items()]
+        sizes = [_size(self.exact(order, which), F.lit(name)) for name, (order, which) in EXACT_MODELS.items()]
+        scores = self.logp(reduce(DataFrame.unionByName, parts))
+        return scores.select("model", "key", F.col("score").alias("x1"), F.lit(0.0).alias("x2")), reduce(DataFrame.unionByName, sizes)
+
+    def stream_models(self, which: dict[str, tuple[int, int]]) -> tuple[DataFrame, DataFrame]:
+        """Features and sizes of the small trigram model with the backed-off log-count of stream counts beside it."""
+        kept = scratch.written(lossy.alive(self.folds("big")).select("epochs", "n", "ngram", "freq"), "kept", ["epochs", "n"])
+        some = scratch.written(relational.screened(kept, self.asked), "asked-counts", ["epochs", "n"])
+        features, sizes = [], []
+        for name, (order, epochs) in which.items():
+            model = kept.filter((F.col("epochs") == epochs) & (F.col("n") <= order))
+            scores = lm.sentence_feature(lm.stream_feature(self.tokens, some.filter(F.col("epochs") == epochs), order, scale=lm.largest(model, order, "global")))
+            features.append(scores.select(F.lit(name).alias("model"), F.col("sent_id").alias("key"), F.col("score").alias("x2")))
+            sizes.append(_size(model.select("n", "ngram").unionByName(self.exact(3, "small").select("n", "ngram")), F.lit(name)))
+        return reduce(DataFrame.unionByName, features).join(self.base(), "key").select("model", "key", "x1", "x2"), reduce(DataFrame.unionByName, sizes)
+
+    def probability_models(self, which: dict[str, tuple[int, int]]) -> tuple[DataFrame, DataFrame]:
+        """As :meth:`stream_models`, with the same counts turned into smoothed probabilities."""
+        parts, sizes = [], []
+        for name, (order, epochs) in which.items():
+            counts = lossy.alive(self.folds("big").filter(F.col("n") <= order)).filter(F.col("epochs") == epochs)
+            model = baselines.kneser_ney(counts, order)
+            parts.append(self.part(model, name))
+            sizes.append(_size(model.select("n", "ngram").unionByName(self.exact(3, "small").select("n", "ngram")), F.lit(name)))
+        scores = self.logp(reduce(DataFrame.unionByName, parts)).withColumnRenamed("score", "x2")
+        return scores.join(self.base(), "key").select("model", "key", "x1", "x2"), reduce(DataFrame.unionByName, sizes)
+
+    def pruned_models(self, cutoffs: Iterable[int] = (), epsilons: Iterable[float] = ()) -> tuple[DataFrame, DataFrame]:
+        """Features and sizes of the exact 5-gram model of the big corpus under count cutoffs or entropy thresholds.
+
+        One table holds all settings. Only contexts that the candidates ask for need weights, and all that their sums
+        take is kept.
+        """
+        model, settings = self.exact(5, "big"), [(f"cutoff {t}", float(t)) for t in cutoffs] or [(f"entropy {e:g}", e) for e in epsilons]
+        if cutoffs:
+            counts = true_counts(self.folds("big").filter("n <= 5")).withColumnRenamed("freq", "strength")
+            judged = model.join(counts, ["n", "ngram"], "left").withColumn("strength", F.coalesce(F.col("strength").cast("double"), F.lit(float("inf"))))
+        else:
+            judged = baselines.entropy_losses(model, 5).withColumnRenamed("loss", "strength")
+        judged = scratch.written(judged, "judged", ["n"])
+        each = F.broadcast(self.spark.createDataFrame(settings, "model string, _least double"))
+        sizes = _size(judged.select("ngram", "strength").join(each, F.col("strength") >= F.col("_least")), F.col("model"))
+        contexts = self.asked.select((F.col("n") + 1).alias("n"), F.col("ngram"))
+        wanted = relational.screened(judged.filter("n > 1").withColumnsRenamed({"ngram": "_whole", "context": "ngram"}), contexts).withColumnsRenamed({"ngram": "context", "_whole": "ngram"})
+        some = judged.filter("n = 1").unionByName(wanted.select(*judged.columns)).join(each, F.col("strength") >= F.col("_least"))
+        made = baselines.with_backoff(some.select("model", "n", "context", "word", "ngram", "logp", F.lit(0.0).alias("logbow")), 5, ["model"])
+        scores = self.logp(made.select("model", "n", "ngram", "logp", "logbow"))
+        return scores.select("model", "key", F.col("score").alias("x1"), F.lit(0.0).alias("x2")), sizes
+
+    def hypotheses(self, *families: tuple[DataFrame, DataFrame]) -> tuple[DataFrame, DataFrame]:
+        """``(model, sent_id, hyp, ref)`` and ``(model, rows, bytes)`` of the given families of models."""
+        features = scratch.written(reduce(DataFrame.unionByName, [f for f, _ in families]), "features")
+        return scratch.written(reranked(self.cands, features), "hypotheses"), reduce(DataFrame.unionByName, [s for _, s in families])
+
+    def scores(self, *families: tuple[DataFrame, DataFrame]) -> DataFrame:
+        """``(model, bleu, nist, meteor, rows, bytes)``."""
+        hyps, sizes = self.hypotheses(*families)
+        return metrics.scores(metrics.statistics(hyps)).join(F.broadcast(sizes), "model")
+
+
+#: Longest runs that models of the translation stand-in are asked for.
+ASKED = 9
+
+
+def translation(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """``(model, bleu, nist, meteor, rows, bytes)``: candidates re-ranked with the four exact and the eight stream models.
+
+    Exact models score by Kneser-Ney; stream models add the backed-off log-count feature to the small trigram model,
+    whose size counts with theirs. Re-ranking stands in for decoding, so results show trends only.
+    """
+    bench = Bench(spark, sf_dir)
+    return bench.scores(bench.exact_models(), bench.stream_models(STREAM_MODELS))
+
+
+def translation_intervals(spark: SparkSession, sf_dir: str, replicates: int = 1000) -> DataFrame:
+    """:func:`metrics.bootstrap` of all models of :func:`translation`, against the exact 5-gram model of the big corpus."""
+    bench = Bench(spark, sf_dir)
+    hyps, _ = bench.hypotheses(bench.exact_models(), bench.stream_models(STREAM_MODELS))
+    return metrics.bootstrap(metrics.statistics(hyps), replicates, base="5-gram big")
+
+
+def counts_or_probabilities(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same stream counts used directly, and turned into probabilities, as the feature beside the small model."""
+    bench, models = Bench(spark, sf_dir), {k: v for k, v in STREAM_MODELS.items() if v[0] <= 5}
+    return bench.scores(bench.stream_models(models), bench.probability_models({f"{k} as probabilities": v for k, v in models.items()}))
+
+
+def cutoff_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """``(model, bleu, nist, meteor, rows, bytes)`` of the exact 5-gram model (threshold 1) and its count cutoffs."""
+    bench = Bench(spark, sf_dir)
+    return bench.scores(bench.pruned_models(cutoffs=(1, *CUTOFFS)))
+
+
+def entropy_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """``(model, bleu, nist, meteor, rows, bytes)`` of the exact 5-gram model (threshold 0) and its entropy-pruned forms."""
+    bench = Bench(spark, sf_dir)
+    return bench.scores(bench.pruned_models(epsilons=(0.0, *ENTROPY)))
+
+
+# Comparisons of ways to count -----------------------------------------------------------------------------------------
+
+
+def shard_grid(docs: DataFrame, order: int, epochs: int, shards: Iterable[int] = (1, 2, 4, 8, 16)) -> DataFrame:
+    """``(shards, produced, worst, added)``: tuples kept, the worst undercount and the sum of all, by the number of shards."""
+    true = true_counts(folds(docs, [order], [epochs])).withColumnRenamed("freq", "true")
+    rows = []
+    for p in shards:
+        gap = F.col("true") - F.col("freq")
+        rows.append(lossy.sharded(docs, order, p, epochs=epochs).join(true, ["n", "ngram"]).agg(F.count(F.lit(1)).alias("produced"), F.max(gap).alias("worst"), F.sum(gap).alias("added")).select(F.lit(p).alias("shards"), "produced", "worst", "added"))
+    return reduce(DataFrame.unionByName, rows)
+
+
+def summary_errors(docs: DataFrame, order: int = 1, capacity: int = 500, top: int = 100) -> DataFrame:
+    """``(summary, items, found, mean_error, worst_error)`` of stream counts and other summaries on the ``top`` true items.
+
+    ``items`` is what a summary holds. The stream's epochs are as many as the others' capacity; an item that is not found
+    counts as 0.
+    """
+    stream = corpus.ngrams(docs, [order])
+    counted = folds(docs, [order], [capacity])
+    true = scratch.written(relational.top_k(true_counts(counted), top, [F.desc("freq"), F.col("ngram")]).select("ngram", F.col("freq").alias("true")), "top")
+    width, depth = 4 * capacity, 4
+    sketch = baselines.count_min(true_counts(counted), width, depth)
+    made = {
+        "stream counts": lossy.alive(counted).select("ngram", F.col("freq").alias("estimate")),
+        "frequent items": baselines.frequent_items(stream, capacity).withColumnRenamed("low", "estimate"),
+        "top sketch": baselines.approx_top(stream, top, 8 * capacity),
+        "count-min": baselines.count_min_estimate(sketch, true, width, depth),
+    }
+    rows = []
+    for name, found in made.items():
+        found = scratch.written(found, "summary")
+        held = F.lit(width * depth).cast("long") if name == "count-min" else F.lit(found.count()).cast("long")
+        error = F.abs(F.col("true") - F.coalesce("estimate", F.lit(0))).cast("double")
+        rows.append(true.join(found, "ngram", "left").agg(F.count("estimate").alias("found"), F.avg(error).alias("mean_error"), F.max(error).alias("worst_error")).select(F.lit(name).alias("summary"), held.alias("items"), "found", "mean_error", "worst_error"))
+    return reduce(DataFrame.unionByName, rows)
 
 
 # Other items -----------------------------------------------------------------------------------------------------------
@@ -288,11 +490,11 @@ def event_trigrams(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def incremental(spark: SparkSession, stream: DataFrame, width: int, batches: int) -> DataFrame:
     """``(ngram, freq, delta)``: a stream of one order counted in ``batches`` contiguous batches."""
-    placed = positions.assign(stream).persist()
+    placed = scratch.written(stream if "pos" in stream.columns else positions.assign(stream), "placed")
     length = placed.count()
     state = spark.createDataFrame([], "ngram string, freq bigint, delta bigint")
     for b in range(batches):
         lo, hi = b * length // batches, (b + 1) * length // batches
         part = placed.filter(F.col("pos").between(lo, hi - 1)).select("ngram", (F.col("pos") - lo).alias("pos"))
-        state = lossy.advance(state, part, width, lo)
+        state = scratch.written(lossy.advance(state, part, width, lo), "state")
     return state

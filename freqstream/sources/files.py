@@ -8,12 +8,17 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
 
+from freqstream.operators import relational
+
 COUNTS = "n int, ngram string, freq bigint, delta bigint"
 
 
 def read_text(spark: SparkSession, path: str) -> DataFrame:
-    """``(doc_id, text)`` of text files, a document a file, numbered by a hash of its name."""
-    return spark.read.text(path, wholetext=True).select(F.xxhash64(F.input_file_name()).alias("doc_id"), F.col("value").alias("text"))
+    """``(doc_id, text)`` of text files, a document a file, numbered from 0 in the order of their names."""
+    found = spark.read.text(path, wholetext=True).select(F.input_file_name().alias("_name"), F.col("value").alias("text"))
+    # Names alone are sorted; an order of all files needs one group.
+    names = relational.numbered(found.select("_name", F.lit(0).alias("_all")), ["_all"], ["_name"], "doc_id")
+    return found.join(names, "_name").select("doc_id", "text")
 
 
 def read_json(spark: SparkSession, path: str, schema: str = "doc_id bigint, text string, lang string, source string") -> DataFrame:
@@ -39,6 +44,12 @@ def write_counts(counts: DataFrame, path: str, fmt: str = "parquet", mode: str =
         raise ValueError(f"unknown format {fmt}")
 
 
+def publish(spark: SparkSession, models: dict[str, DataFrame]) -> None:
+    """Counts and models as views under their names, for SQL."""
+    for name, model in models.items():
+        model.createOrReplaceTempView(name)
+
+
 def stream(spark: SparkSession, sf_dir: str, name: str, max_files: int = 1) -> DataFrame:
     """A table as a file stream with the schema of what is there now."""
     path = f"{sf_dir}/{name}.parquet"

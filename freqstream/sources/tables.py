@@ -16,6 +16,8 @@ COLUMNS = {
 }
 #: HELD: the documents with this remainder; they are never in training data.
 HELD_EVERY, HELD_REST = 20, 7
+#: Numbers kept for the turns of a conversation.
+TURNS_MOST = 1 << 24
 
 
 def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -57,7 +59,7 @@ def benchmark(spark: SparkSession, sf_dir: str, odd: bool) -> DataFrame:
 def conversations(spark: SparkSession, sf_dir: str) -> DataFrame:
     """CONV: every turn is a document of its own."""
     df = load(spark, sf_dir, "conversations")
-    return df.select((F.col("conv_id") * 100_000 + F.col("turn")).alias("doc_id"), "text")
+    return df.select((F.col("conv_id") * TURNS_MOST + F.col("turn")).alias("doc_id"), "text")
 
 
 def page_text(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle, StreamingQuery
 
 from freqstream.operators import lossy, positions
+from freqstream.sources import scratch
 
 STATE = "ngram string, freq bigint, delta bigint"
 
@@ -31,12 +32,9 @@ class BatchCounter:
     def add(self, stream: DataFrame, batch_id: int) -> None:
         """Fold a batch with the columns of an item stream of one order, ordered inside by ``(doc_id, at)``."""
         state, seen = self._read(batch_id - 1)
-        placed = positions.assign(stream).persist()
-        try:
-            length = placed.count()
-            lossy.advance(state, placed, self.width, seen).write.mode("overwrite").parquet(f"{self.path}/state/batch={batch_id}")
-        finally:
-            placed.unpersist()
+        placed = scratch.written(positions.assign(stream), "batch")
+        length = placed.count()
+        lossy.advance(state, placed, self.width, seen).write.mode("overwrite").parquet(f"{self.path}/state/batch={batch_id}")
         self.spark.createDataFrame([(seen + length,)], "seen bigint").write.mode("overwrite").parquet(f"{self.path}/seen/batch={batch_id}")
 
     def result(self, batch_id: int) -> DataFrame:
@@ -44,7 +42,10 @@ class BatchCounter:
 
 
 class BucketCounter(StatefulProcessor):
-    """The sequential algorithm on the items of one hash bucket: a map of live tuples, and the number of items seen."""
+    """The sequential algorithm on the items of one hash bucket: a map of live tuples, and the number of items seen.
+
+    A batch reads and writes the tuples of its own items; all are looked at only when epochs end, to drop the dead.
+    """
 
     def __init__(self, width: int) -> None:
         self.width = width
@@ -54,20 +55,32 @@ class BucketCounter(StatefulProcessor):
         self.seen = handle.getValueState("seen", "seen bigint")
 
     def handleInputRows(self, key, rows, timerValues):  # noqa: ANN001, ANN201, N802, N803
-        seen = self.seen.get()[0] if self.seen.exists() else 0
-        held = {k[0]: [v[0], v[1]] for k, v in self.live.iterator()}
-        before = set(held)
-        counter = lossy.Counter(self.width)
-        counter.seen, counter.table = seen, held
+        begun = seen = self.seen.get()[0] if self.seen.exists() else 0
+        held: dict[str, list[int]] = {}
         for part in rows:
             for ngram in part["ngram"]:
-                counter.add(ngram)
-        for gone in before - set(counter.table):
-            self.live.removeKey((gone,))
-        for ngram, (freq, delta) in counter.table.items():
-            self.live.updateValue((ngram,), (freq, delta))
-        self.seen.update((counter.seen,))
-        out = [(int(key[0]), k, f, d) for k, (f, d) in counter.table.items()]
+                epoch = seen // self.width + 1
+                if ngram not in held:
+                    held[ngram] = list(self.live.getValue((ngram,))) if self.live.containsKey((ngram,)) else [0, epoch - 1]
+                entry = held[ngram]
+                if sum(entry) <= epoch - 1:  # dropped at the end of an epoch, or new
+                    entry[:] = [0, epoch - 1]
+                entry[0] += 1
+                seen += 1
+        done = seen // self.width
+        for ngram, (freq, delta) in held.items():
+            if freq + delta > done:
+                self.live.updateValue((ngram,), (freq, delta))
+            elif self.live.containsKey((ngram,)):
+                self.live.removeKey((ngram,))
+        gone = [k for k, (freq, delta) in held.items() if freq + delta <= done]
+        if done > begun // self.width:
+            dead = [k[0] for k, v in self.live.iterator() if v[0] + v[1] <= done]
+            for ngram in dead:
+                self.live.removeKey((ngram,))
+            gone += dead
+        self.seen.update((seen,))
+        out = [(int(key[0]), k, f, d) for k, (f, d) in held.items() if f + d > done] + [(int(key[0]), k, 0, done) for k in gone]
         yield pd.DataFrame(out, columns=["bucket", "ngram", "freq", "delta"])
 
     def close(self) -> None:
@@ -75,9 +88,9 @@ class BucketCounter(StatefulProcessor):
 
 
 def stream(items: DataFrame, width: int, buckets: int) -> DataFrame:
-    """Live tuples of a streaming ``items(ngram)`` by bucket, each with its own epochs of ``width`` of its items.
+    """Changed tuples of a streaming ``items(ngram)`` by bucket, each with its own epochs of ``width`` of its items.
 
-    A bucket's undercount is at most its own items over ``width``; needs the RocksDB state store.
+    A dropped tuple comes once with frequency 0. A bucket's undercount is at most its own items over ``width``; needs the RocksDB state store.
     """
     dealt = items.withColumn("bucket", F.pmod(F.xxhash64("ngram"), F.lit(buckets)).cast("int"))
     return dealt.groupBy("bucket").transformWithStateInPandas(BucketCounter(width), "bucket int, ngram string, freq bigint, delta bigint", "Update", "None")

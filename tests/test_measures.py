@@ -69,18 +69,70 @@ def test_kneser_ney_sums_to_one(trigrams):
     assert worst < 1e-9
 
 
+def nodes(df):
+    return df._jdf.queryExecution().analyzed().toString().count("\n")
+
+
 def test_entropy_pruning(trigrams):
-    judged = baselines.entropy_losses(trigrams, 3).persist()
+    judged = baselines.entropy_losses(trigrams, 3)
     sizes = [judged.filter(F.col("loss") >= e).count() for e in (0.0, 1e-6, 1e-4)]
     assert sizes[0] == trigrams.count() >= sizes[1] > sizes[2]
     kept = judged.filter("loss >= 1e-4")
     orphans = kept.filter("n = 3").join(kept.filter("n = 2").select(F.col("ngram").alias("context")), "context", "left_anti")
     assert orphans.count() == 0
-    pruned = baselines.with_backoff(kept.drop("loss"), 3)
-    sums = baselines._with_lower(pruned, 2).groupBy("context").agg(F.first("sp").alias("p"), F.first("sl").alias("low"))
-    bow = pruned.filter("n = 1").select(F.col("ngram").alias("context"), F.exp("logbow").alias("g"))
-    assert sums.join(bow, "context").agg(F.max(F.abs(F.col("p") + F.col("g") * (1 - F.col("low")) - 1))).head()[0] < 1e-9
-    judged.unpersist()
+    # Plans do not grow with the order.
+    assert nodes(trigrams) < 20 and nodes(judged) < 40
+
+
+def by_hand(model, words):
+    """Backed-off probability of the last word."""
+    while True:
+        found = model.get(" ".join(words))
+        if found:
+            return math.exp(found[0])
+        if len(words) == 1:
+            return 1e-12
+        weight = model.get(" ".join(words[:-1]), (0, 0.0))[1]
+        return math.exp(weight) * by_hand(model, words[1:])
+
+
+@pytest.mark.parametrize("cut", ["entropy", "count"])
+def test_pruned_models_sum_to_one(spark, sf_dir, trigrams, cut):
+    """Explicit and backed-off shares of every context add up, also where a suffix was pruned below a kept n-gram."""
+    if cut == "entropy":
+        pruned = baselines.entropy_prune(trigrams, 1e-5, 3)
+    else:
+        pruned = baselines.cutoff_prune(trigrams, exact.counts(corpus.ngrams(workloads.small(spark, sf_dir), [1, 2, 3])), 2, 3)
+    rows = pruned.collect()
+    assert 0 < len(rows) < trigrams.count()
+    model = {r["ngram"]: (r["logp"], r["logbow"]) for r in rows}
+    words = [r["ngram"] for r in rows if r["n"] == 1]
+    assert math.fsum(math.exp(model[w][0]) for w in words) == pytest.approx(1.0)
+    contexts = sorted({r["context"] for r in rows if r["n"] > 1})
+    for context in [c for c in contexts if " " not in c][:3] + [c for c in contexts if " " in c][:3]:
+        total = math.fsum(by_hand(model, [*context.split(" "), w]) for w in words)
+        assert total == pytest.approx(1.0, abs=1e-6)
+
+
+def test_backoff_scores_by_hand(spark, sf_dir, trigrams):
+    """Many models in one join score as one after the other does by hand, unknown words included."""
+    model = {r["ngram"]: (r["logp"], r["logbow"]) for r in trigrams.collect()}
+    texts = [r["words"] for r in corpus.sentences(tables.corpus(spark, sf_dir, held=True)).limit(8).collect()]
+    texts.append(["neverseen", *texts[0][:4], "neverseen"])
+    tokens = spark.createDataFrame(list(enumerate(texts)), "sent_id bigint, words array<string>")
+    got = {(r["sent_id"], r["at"]): r["logp"] for r in lm.backoff_logp(tokens, trigrams, 3).collect()}
+    assert len(got) == sum(map(len, texts))
+
+    def want(words):
+        known = [w if w in model else "<unk>" for w in words]
+        weight, at = 0.0, words[-3:]
+        while len(at) > 1 and " ".join(at) not in model:
+            weight += model.get(" ".join(at[:-1]), (0, 0.0))[1]
+            at = at[1:]
+        return weight + (model[" ".join(at)][0] if " ".join(at) in model else model[known[-1]][0])
+
+    for (s, i), value in got.items():
+        assert value == pytest.approx(want(texts[s][: i + 1]))
 
 
 def test_translation_scores(spark):
@@ -96,10 +148,46 @@ def test_translation_scores(spark):
     assert metrics.aligned(list("ba"), list("ab")) == (2, 2)
 
 
-def test_bootstrap_holds_the_score(spark, sf_dir):
-    hyps = workloads.noisy_hypotheses(spark, sf_dir).filter("model = 'edit1'")
-    row = metrics.bootstrap(hyps, 50).head()
-    assert row["low"] <= row["bleu"] <= row["high"] and row["half_width"] > 0
+def test_bootstrap_holds_the_scores(spark, sf_dir):
+    hyps = workloads.noisy_hypotheses(spark, sf_dir).filter("model in ('edit1', 'edit6')")
+    stats = metrics.statistics(hyps)
+    whole = {r["model"]: r for r in metrics.scores(stats).collect()}
+    for name, score in (("bleu", metrics.bleu), ("nist", metrics.nist), ("meteor", metrics.meteor)):
+        assert {m: round(r[name], 9) for m, r in whole.items()} == {r["model"]: round(r[name], 9) for r in score(hyps).collect()}
+    rows = metrics.bootstrap(stats, 60, base="edit6").collect()
+    assert {(r["model"], r["measure"]) for r in rows} == {(m, s) for m in whole for s in metrics.SCORES}
+    for r in rows:
+        assert r["low"] <= r["score"] <= r["high"] and r["half_width"] > 0
+        # One edit is nearer than two in every replicate; a model is never above itself.
+        assert r["wins"] == (1.0 if r["model"] == "edit1" and r["measure"] == "bleu" else r["wins"]) and (r["model"] != "edit6" or r["wins"] == 0)
+
+
+def test_gzip_bytes(spark, sf_dir, monkeypatch):
+    import gzip
+
+    counts = exact.counts(corpus.ngrams(workloads.small(spark, sf_dir), [1, 2]))
+    for n in (1, 2):
+        lines = sorted(f"{r['ngram']}\t{r['freq']}\n" for r in counts.filter(F.col("n") == n).collect())
+        whole = len(gzip.compress("".join(lines).encode(), 9))
+        got = metrics.gzip_bytes(counts, ["n"]).filter(F.col("n") == n).head()["gzip_bytes"]
+        assert abs(got - whole) <= 0.02 * whole
+    monkeypatch.setattr(metrics, "PART_BYTES", 1 << 16)
+    assert metrics.gzip_bytes(counts, ["n"]).agg(F.sum("gzip_bytes")).head()[0] > 0
+
+
+def test_reranking_runs_all_models(spark, sf_dir, monkeypatch):
+    """Four exact and eight stream models, every one on every test line; the trend of the larger corpus is not asserted here."""
+    bench = workloads.Bench(spark, sf_dir)
+    hyps, sizes = bench.hypotheses(bench.exact_models(), bench.stream_models(workloads.STREAM_MODELS), bench.pruned_models(cutoffs=(1, 5)), bench.pruned_models(epsilons=(0.0, 1e-4)))
+    lines = bench.cands.filter("not dev").select("sent_id").distinct().count()
+    assert {r["count"] for r in hyps.groupBy("model").count().collect()} == {lines}
+    by = {r["model"]: r["rows"] for r in sizes.collect()}
+    assert len(by) == 16 and by["5-gram big"] > by["3-gram big"] > by["3-gram small"]
+    assert by["stream 9 (E=2)"] > by["stream 4 (E=2)"] > by["3-gram small"] and by["stream 4 (E=2)"] > by["stream 4 (E=8)"]
+    assert by["cutoff 1"] == by["entropy 0"] == by["5-gram big"] > by["cutoff 5"] and by["entropy 0"] > by["entropy 0.0001"]
+    # What the exact model keeps whole scores as the exact model does.
+    scores = {r["model"]: r["bleu"] for r in metrics.bleu(hyps).collect()}
+    assert scores["cutoff 1"] == pytest.approx(scores["5-gram big"], abs=0.01)
 
 
 def test_sketches_keep_their_bounds(spark, sf_dir):
