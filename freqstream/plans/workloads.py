@@ -101,9 +101,8 @@ def feature_counts(train: DataFrame, asked: DataFrame, order: int, epochs: int)
     count of any order is larger, as none exceeds the true count of a word in it; else all n-grams are counted.
     """
     orders = list(range(1, order + 1))
-    stream = positions.placed(train, orders)
-    some = stream.filter("n = 1").unionByName(relational.screened(stream.filter("n > 1"), asked))
-    found = scratch.written(lossy.folded(some, [epochs]), "folds", ["n"])
+    words = folds(train, [1], [epochs])
+    found = words.unionByName(folds(train, orders[1:], [epochs], asked)) if order > 1 else words
     kept = lossy.alive(found)
     top, true = kept.filter("n = 1").agg(F.max("freq")).head()[0], found.filter("n = 1").agg(F.max("s")).head()[0]
     if top is None or top < true:
@@ -178,15 +177,20 @@ EXACT_MODELS = {"3-gram small": (3, "small"), "5-gram small": (5, "small"), "3-g
 STREAM_MODELS = {f"stream {n} (E={e})": (n, e) for n in (4, 5, 7, 9) for e in FINE}
 
 
-def edited(words: Column, seed: Column, kind: Column) -> Column:
-    """One edit at a place that follows from ``seed``: swap, drop, double, or copy from half a line away."""
-    size = F.size(words)
-    at = F.pmod(seed, size).cast("int")
-    upto, after = F.slice(words, F.lit(1), at), F.slice(words, at + 2, size)
-    here = F.slice(words, at + 1, F.lit(1))
-    other = F.slice(words, F.pmod(at + F.floor(size / 2), size).cast("int") + 1, F.lit(1))
-    swapped = F.concat(upto, F.slice(words, at + 2, F.lit(1)), here, F.slice(words, at + 3, size))
-    return F.when(kind == 0, swapped).when(kind == 1, F.concat(upto, after)).when(kind == 2, F.concat(upto, here, here, after)).otherwise(F.concat(upto, other, after))
+def edited(lines: DataFrame, words: str, seed: Column, kind: Column, out: str) -> DataFrame:
+    """``lines`` with ``out``: one edit of the array ``words`` at a place from ``seed``: swap, drop, double, or copy from half a line away.
+
+    Every edit replaces the place and the one behind it by up to three words between what is before and after.
+    """
+    placed = lines.withColumn("_size", F.size(words)).withColumn("_at", F.pmod(seed, F.col("_size")).cast("int")).withColumn("_kind", kind.cast("int"))
+    word = lambda i: F.get(words, i)
+    here, following = word(F.col("_at")), word(F.col("_at") + 1)
+    other = word(F.pmod(F.col("_at") + F.floor(F.col("_size") / 2), F.col("_size")).cast("int"))
+    first = F.when(F.col("_kind") == 0, following).when(F.col("_kind") == 2, here).when(F.col("_kind") == 3, other)
+    second = F.when(F.col("_kind").isin(0, 2), here)
+    third = F.when(F.col("_kind") != 0, following)
+    named = placed.withColumn("_new", F.array_compact(F.array(first, second, third)))
+    return named.withColumn(out, F.concat(F.slice(words, F.lit(1), F.col("_at")), F.col("_new"), F.slice(words, F.col("_at") + 3, F.col("_size")))).drop("_size", "_at", "_kind", "_new")
 
 
 def mixed(sentence: Column, k: Column, j: int) -> Column:
@@ -203,10 +207,9 @@ def candidates(lines: DataFrame, count: int = CANDIDATES, truth: bool = False) -
     long = lines.filter(F.size("words") >= 3)
     each = long.withColumn("cand_id", F.explode(F.sequence(F.lit(0 if truth else 1), F.lit(count))))
     k, draw = F.col("cand_id"), lambda j: mixed(F.col("sent_id"), F.col("cand_id"), j)
-    one = each.withColumn("_h", edited(F.col("words"), draw(1), draw(2) % 4))
-    two = edited(F.col("_h"), draw(3), draw(4) % 4)
-    hyp = F.when(k == 0, F.col("words")).when(k > 4, two).otherwise(F.col("_h"))
-    return one.select("sent_id", "cand_id", hyp.alias("hyp"), F.col("words").alias("ref")).filter(F.size("hyp") > 0)
+    two = edited(edited(each, "words", draw(1), draw(2) % 4, "_h"), "_h", draw(3), draw(4) % 4, "_h2")
+    hyp = F.when(k == 0, F.col("words")).when(k > 4, F.col("_h2")).otherwise(F.col("_h"))
+    return two.select("sent_id", "cand_id", hyp.alias("hyp"), F.col("words").alias("ref")).filter(F.size("hyp") > 0)
 
 
 def noisy_hypotheses(spark: SparkSession, sf_dir: str) -> DataFrame:
