@@ -2,9 +2,6 @@
 
 from __future__ import annotations
 
-import os
-import tempfile
-import uuid
 from collections.abc import Iterator
 from functools import reduce
 
@@ -13,6 +10,8 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from freqstream.sources import scratch
+
 #: Rows handed to a Python kernel at a time; bounds its memory whatever the Arrow batch size is.
 SLICE_ROWS = 256
 
@@ -22,37 +21,25 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share (``spark.checkpoint.dir``).
+def materialise(df: DataFrame, name: str = "step") -> DataFrame:
+    """Cut the lineage: write ``df`` as Parquet in the shared folder (``spark.checkpoint.dir``) and read it again.
 
-    Where it is unset, a temporary folder serves in local mode only; on a cluster that is an error.
+    Survives lost executors; the files go when the driver's JVM ends.
     """
-    base = spark.conf.get("spark.checkpoint.dir", None)
-    if base:
-        return base
-    if not spark.sparkContext.master.startswith("local["):
-        raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
-    global _local_dir
-    if _local_dir is None:
-        _local_dir = tempfile.mkdtemp(prefix="freqstream-")
-    return f"file://{_local_dir}"
-
+    return scratch.written(df, name)
 
-_local_dir: str | None = None
 
+def narrowed(rows: DataFrame, key: str, wanted: DataFrame, bits: int = 1 << 22) -> DataFrame:
+    """``rows`` without most whose ``key`` is not in ``wanted(key)``, before any shuffle; a join on it must follow.
 
-def materialise(df: DataFrame, name: str = "step") -> DataFrame:
-    """Cut the lineage: write ``df`` as Parquet in the shared folder and read it again.
-
-    Survives lost executors; the files go when the driver's JVM ends.
+    The wanted keys set bits of a filter of fixed size, which is all that is broadcast; when they are too many for it,
+    more rows pass, and none is lost.
     """
-    spark = df.sparkSession
-    path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    jvm = spark.sparkContext._jvm
-    target = jvm.org.apache.hadoop.fs.Path(path)
-    target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(target)
-    return spark.read.schema(df.schema).parquet(path)
+    place = F.pmod(F.xxhash64(F.col(key).cast("long")), F.lit(bits))
+    word, bit = F.floor(place / 32), F.pow(F.lit(2.0), F.pmod(place, F.lit(32))).cast("long")
+    marks = wanted.select(word.alias("_word"), bit.alias("_bit")).groupBy("_word").agg(F.bit_or("_bit").alias("_bits"))
+    asked = rows.withColumns({"_word": word, "_bit": bit})
+    return asked.join(F.broadcast(marks), "_word").filter(F.col("_bits").bitwiseAND(F.col("_bit")) != 0).select(*rows.columns)
 
 
 def fold(doc_id: str | Column = "doc_id") -> Column:

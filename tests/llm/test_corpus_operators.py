@@ -64,10 +64,83 @@ def test_jaccard_classes(spark, monkeypatch, block):
     assert jaccard_join.classes(docs.limit(0)).count() == 0
 
 
-def test_forest_reaches_its_recall():
-    depth = jaccard_join.matched_depth()
-    assert jaccard_join.recall(0.8, depth) >= jaccard_join.TARGET and (depth == jaccard_join.DEPTH or jaccard_join.recall(0.8, depth + 1) < jaccard_join.TARGET)
-    assert jaccard_join.matched_depth(0.5) < depth
+def test_walks_stop_where_the_recall_is_reached():
+    least = jaccard_join.matched_depth()
+    assert 1 < least < jaccard_join.DEPTH
+    assert jaccard_join.recall(0.8, least) >= jaccard_join.TARGET > jaccard_join.recall(0.8, least + 1)
+    assert jaccard_join.matched_depth(threshold=0.5) < least
+    # Sizes whose nearest similarities lie above the threshold stop at longer prefixes; sizes without a partner take no part.
+    for size in range(1, 60):
+        near = [s / (size + o - s) for o in range(1, 90) for s in range(1, min(size, o) + 1) if 10 * s >= 8 * (size + o - s) and s < size + o - s]
+        got = jaccard_join.least_similarity(size)
+        assert (got is None) == (not near) and (not near or got == pytest.approx(min(near)))
+        assert jaccard_join.matched_depth(size) == (jaccard_join.DEPTH + 1 if not near else max([1] + [d for d in range(1, 13) if jaccard_join.recall(min(near), d) >= 0.995]))
+    assert jaccard_join.matched_depth(7) > least
+
+
+def test_walk_by_definition():
+    """A row is tied to the first row of the widest node that some row in it walks up to."""
+    r = np.random.default_rng(8)
+    for _ in range(30):
+        labels = r.integers(0, 3, (40, 7)).astype(np.uint8)
+        labels[:, 0] = r.integers(0, 2, 40)
+        labels = labels[np.lexsort(labels.T[::-1])]
+        stops = r.integers(2, 8, 40)
+        got = jaccard_join.walk(labels, stops, 2)
+        for i in range(40):
+            want = i
+            for level in range(2, 7):
+                node = [j for j in range(40) if (labels[j, : level + 1] == labels[i, : level + 1]).all()]
+                edge = level == 2 and (0 in node or 39 in node)
+                if edge or min(stops[j] for j in node) <= level:
+                    want = node[0]
+                    break
+            assert got[i] == want
+
+
+def test_repeated_ids_hold_texts_of_their_own(spark, monkeypatch):
+    monkeypatch.setattr(jaccard_join, "CHUNK", 7)
+    base = " ".join(f"w{i}" for i in range(60))
+    other = " ".join(f"v{i}" for i in range(60))
+    rows = [(1, other), (1, base), (2, base + " more"), (3, other + " more"), (4, base), (4, base), (5, None), (5, ""), (6, "solo words here")]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string")
+    got = sorted((r["doc_id"], r["class_id"], r["n_links"]) for r in jaccard_join.classes(docs).collect())
+    assert got == sorted([(1, 1, 1), (1, 1, 3), (2, 1, 3), (3, 1, 1), (4, 1, 3), (4, 1, 3), (5, 5, 0), (5, 5, 0), (6, 6, 0)])
+    kept = sorted((r["doc_id"], r["text"] or "") for r in jaccard_join.keep_one(docs).collect())
+    assert kept == sorted([(1, base), (1, other), (5, ""), (5, ""), (6, "solo words here")])
+
+
+def test_join_of_given_documents(spark):
+    """No link of the given tables is lost: all pairs by their definition, and the recall of the forest."""
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text")
+    sets = {r["doc_id"]: shingle_set(r["text"]) for r in docs.collect()}
+    places = {}
+    for d, s in sets.items():
+        for h in s.tolist():
+            places.setdefault(h, []).append(d)
+    shared = Counter((a, b) for held in places.values() for i, a in enumerate(held) for b in held[i + 1 :])
+    want = Counter()
+    for (a, b), n in shared.items():
+        if n * 10 >= 8 * (len(sets[a]) + len(sets[b]) - n):
+            want.update((a, b))
+    got = {r["doc_id"]: r["n_links"] for r in jaccard_join.classes(docs).collect()}
+    found, true = sum(got.values()), sum(want.values())
+    print(f"links found {found} of {true}")
+    assert set(got) == set(sets) and all(got[d] <= want[d] for d in got) and found >= 0.99 * true
+
+
+def test_long_texts_meet_in_small_blocks(spark, monkeypatch):
+    monkeypatch.setattr(jaccard_join, "BLOCK_SHINGLES", 2000)
+    r = np.random.default_rng(3)
+    base = [f"w{x}" for x in r.integers(0, 10**6, 900)]
+    texts = []
+    for k in range(12):
+        copy = list(base)
+        for at in r.integers(0, 900, k):
+            copy[at] = f"new{k}"
+        texts.append(" ".join(copy))
+    got = {x["doc_id"]: (x["class_id"], x["n_links"]) for x in jaccard_join.classes(docs_of(spark, texts)).collect()}
+    assert got == brute(dict(enumerate(texts)))
 
 
 def test_shared_counts():
