@@ -1,9 +1,11 @@
 """Best-fit packing by linear grouping.
 
 Documents are cut into pieces of at most the capacity. Large lengths are rounded up inside groups of equal
-cardinality, so that few sizes remain; configurations of these sizes are chosen one after the other, each the
-fullest that holds the largest size left, and repeated as often as its sizes last; actual pieces replace the rounded
-ones, longest first; small pieces then go by best fit, longest first, into the least space that takes them.
+cardinality, so that few sizes remain; how often each configuration of these sizes is used is a linear programme, solved
+by column generation: a knapsack over the sizes' prices finds each configuration worth having. Whole multiples are
+kept, actual pieces replace the rounded ones, longest first, and what is left is grouped and solved anew until it is
+as few as the groups; those go by the fullest configuration of their own lengths. Small pieces then go by best fit,
+longest first, into the least space that takes them.
 
 The plan needs only the number of pieces of each length, at most ``capacity`` figures however large the corpus is.
 It is a list of runs: pieces of one length with ranks ``lo`` to ``hi`` go, ``per`` to a sequence, to sequences counted
@@ -27,9 +29,11 @@ from . import token_counts
 from .common import materialise, ranked, slices
 
 CAPACITY = 2048
-#: Lengths over this share of the capacity are large.
-SMALL_SHARE = 8
-GROUPS = 1024
+#: Lengths over the capacity divided by this are large; their sizes are so few in a sequence that groups are, too.
+SMALL_SHARE = 3
+GROUPS = 128
+#: The programme ends when its value is proven to lie within this share of the best.
+NEAR = 1e-4
 #: Rows of one length that share a cell while ranks are given.
 CELL = 512
 
@@ -70,6 +74,83 @@ def _groups(lengths: dict[int, int], groups: int) -> list[tuple[int, list[tuple[
     return [(size, [x for part in parts for x in part]) for size, parts in groupby(out, key=lambda part: part[0][0])]
 
 
+def _best_configuration(sizes: np.ndarray, prices: np.ndarray, capacity: int) -> tuple[float, np.ndarray]:
+    """The configuration of at most ``capacity`` with the highest price, by adding one size at a time."""
+    most = capacity // int(sizes.min())
+    room = np.arange(capacity + 1)[:, None] - sizes[None, :]
+    value, picked = np.zeros(capacity + 1), []
+    for _ in range(most):
+        tried = np.where(room >= 0, value[np.maximum(room, 0)] + prices[None, :], -np.inf)
+        pick = tried.argmax(1)
+        best = tried[np.arange(capacity + 1), pick]
+        gains = best > value + 1e-12
+        picked.append(np.where(gains, pick, -1))
+        if not gains.any():
+            break
+        value = np.where(gains, best, value)
+    taken, at = np.zeros(len(sizes), np.int64), capacity
+    for pick in reversed(picked):
+        if pick[at] >= 0:
+            taken[pick[at]] += 1
+            at -= int(sizes[pick[at]])
+    return float(value[capacity]), taken
+
+
+def _pivoted(inverse: np.ndarray, change: np.ndarray, out: int) -> np.ndarray:
+    """The inverse after column ``out`` of its matrix was replaced by one that it maps to ``change``."""
+    row = inverse[out] / change[out]
+    after = inverse - change[:, None] * row[None, :]
+    after[out] = row
+    return after
+
+
+def _inverted(matrix: np.ndarray) -> np.ndarray:
+    """Gauss and Jordan's elimination, without the threads of a linear algebra library on the driver."""
+    n = len(matrix)
+    both = np.concatenate([matrix, np.eye(n)], 1)
+    for k in range(n):
+        at = k + int(np.abs(both[k:, k]).argmax())
+        both[[k, at]] = both[[at, k]]
+        both[k] /= both[k, k]
+        others = both[:, k].copy()
+        others[k] = 0
+        both -= others[:, None] * both[k][None, :]
+    return both[:, n:]
+
+
+def optimised(sizes: list[int], counts: list[int], capacity: int) -> list[tuple[list[int], int]]:
+    """Configurations and how often each is used, as whole numbers at or under the optimum of the linear programme.
+
+    The simplex method over configurations: ``basis`` holds a configuration for each size, and the knapsack over the
+    sizes' prices either finds one that enters or proves how near the value is to the best.
+    """
+    length, need = np.array(sizes, np.int64), np.array(counts, np.float64)
+    basis = np.diag((capacity // length).astype(np.float64))
+    inverse = np.diag(1 / np.diag(basis))
+    used = (inverse * need).sum(1)
+    for step in range(100 * len(sizes)):
+        prices = inverse.sum(0)
+        worth, taken = _best_configuration(length, prices, capacity)
+        if worth <= 1 + NEAR:
+            break
+        change = (inverse * taken).sum(1)
+        fits = np.flatnonzero(change > 1e-9)
+        if not len(fits):
+            break
+        out = fits[np.argmin(used[fits] / change[fits])]
+        basis[:, out] = taken
+        inverse = _inverted(basis) if step % 64 == 63 else _pivoted(inverse, change, out)
+        used = np.maximum((inverse * need).sum(1), 0.0)
+    left, found = [int(c) for c in counts], []
+    for k in np.argsort(-used, kind="stable").tolist():
+        taken = [int(round(x)) for x in basis[:, k]]
+        times = min([int(used[k] + 1e-6), *(n // t for n, t in zip(left, taken) if t)])
+        if times > 0:
+            left = [n - t * times for n, t in zip(left, taken)]
+            found.append((taken, times))
+    return found
+
+
 def _fullest(sizes: list[int], counts: list[int], capacity: int) -> list[int]:
     """How often each size is taken in the fullest sequence that holds the largest size left (subset sums as bits)."""
     start = next(i for i, n in enumerate(counts) if n)
@@ -105,38 +186,27 @@ def plan(lengths: dict[int, int], capacity: int = CAPACITY, groups: int = GROUPS
         made = full
     small_most = capacity // SMALL_SHARE
     large = {n: c for n, c in lengths.items() if small_most < n < capacity and c}
-    grouped = _groups(large, groups)
-    sizes, stock = [s for s, _ in grouped], [list(reversed(parts)) for _, parts in grouped]
-    counts = [sum(c for _, c in parts) for _, parts in grouped]
     open_bins: dict[int, list[Bins]] = defaultdict(list)  # by the room left
 
-    def take(group: int) -> tuple[int, int]:
-        return stock[group][-1]
-
-    while any(counts):
-        taken = _fullest(sizes, counts, capacity)
-        times = min(n // t for n, t in zip(counts, taken) if t)
-        for i, t in enumerate(taken):
-            counts[i] -= t * times
-        slots = [i for i, t in enumerate(taken) for _ in range(t)]
-        # Substitute actual pieces: the instances are cut where the length in any group changes.
+    def substitute(stock: list[list[tuple[int, int]]], taken: list[int], times: int) -> None:
+        """Give ``times`` sequences of a configuration the longest pieces left in their groups."""
+        nonlocal made
+        need = [(i, t) for i, t in enumerate(taken) if t]
         while times:
-            need = [(i, taken[i]) for i in dict.fromkeys(slots)]
-            m = min([times, *(take(i)[1] // t for i, t in need if take(i)[1] >= t)])
-            used = 0
+            # As many at once as have the same lengths; where a length runs out, one sequence with mixed lengths.
+            m = times
             for i, t in need:
-                left = t * m
-                if take(i)[1] < t:  # the last pieces of a length: one instance with mixed lengths
-                    m, left = 1, t
+                have = stock[i][-1][1]
+                m = min(m, have // t) if have >= t else 0
+            m, used = max(m, 1), 0
             for i, t in need:
                 left = t * m
                 while left:
                     length, have = stock[i][-1]
                     n = min(left, have)
-                    per = n // m if n >= m else n
-                    runs.append(Run(length, next_rank[length], next_rank[length] + n, made, per, used))
+                    runs.append(Run(length, next_rank[length], next_rank[length] + n, made, n // m, used))
                     next_rank[length] += n
-                    used += per * length
+                    used += n // m * length
                     left -= n
                     stock[i][-1] = (length, have - n)
                     if have == n:
@@ -144,6 +214,27 @@ def plan(lengths: dict[int, int], capacity: int = CAPACITY, groups: int = GROUPS
             open_bins[capacity - used].append(Bins(made, m, used))
             made += m
             times -= m
+
+    while sum(large.values()) > groups:
+        grouped = _groups(large, groups)
+        stock = [list(reversed(parts)) for _, parts in grouped]
+        chosen = optimised([size for size, _ in grouped], [sum(c for _, c in parts) for _, parts in grouped], capacity)
+        if not chosen:
+            break
+        for taken, times in chosen:
+            substitute(stock, taken, times)
+        large = defaultdict(int)
+        for parts in stock:
+            for length, c in parts:
+                large[length] += c
+    sizes = sorted(large, reverse=True)
+    counts = [large[n] for n in sizes]
+    stock = [[(n, c)] for n, c in zip(sizes, counts)]
+    while any(counts):
+        taken = _fullest(sizes, counts, capacity)
+        times = min(n // t for n, t in zip(counts, taken) if t)
+        counts = [n - t * times for n, t in zip(counts, taken)]
+        substitute(stock, taken, times)
     rooms = np.zeros(capacity + 1, bool)
     for room, bins in open_bins.items():
         rooms[room] = bool(bins)

@@ -103,6 +103,41 @@ def test_plans_place_every_piece_once(seed, groups):
     assert len({s for s, _ in room}) <= best_fit(lengths, 100) * (1.2 if groups == 8 else 1.04)
 
 
+def test_configurations_are_optimal():
+    """Against the linear programme's value from all configurations, by its definition."""
+    assert packing.optimised([7, 3], [10, 10], 10) == [([1, 1], 10)]
+    for seed in range(8):
+        r = np.random.default_rng(seed)
+        sizes = sorted({int(x) for x in r.integers(34, 80, 6)}, reverse=True)
+        counts = [int(x) for x in r.integers(200, 400, len(sizes))]
+        chosen = packing.optimised(sizes, counts, 100)
+        placed = np.zeros(len(sizes), int)
+        for taken, times in chosen:
+            assert sum(t * n for t, n in zip(taken, sizes)) <= 100 and times > 0
+            placed += np.array(taken) * times
+        left = np.array(counts) - placed
+        assert (left >= 0).all() and left.sum() <= 3 * len(sizes)
+        # Two fit at most: the best is as many pairs as a greedy matching from the longest finds.
+        stock, least = sorted(n for n, c in zip(sizes, counts) for _ in range(c)), 0
+        while stock:
+            longest = stock.pop()
+            at = bisect.bisect_right(stock, 100 - longest)
+            if at:
+                stock.pop(at - 1)
+            least += 1
+        assert least - len(sizes) <= sum(t for _, t in chosen) + left.sum() <= least + 3 * len(sizes)
+
+
+def test_few_groups_are_near_the_least(spark):
+    """The given documents in 128 sizes, against the least that their tokens need."""
+    docs = spark.read.parquet("/root/testdata/sf0.1/documents.parquet")
+    lengths = Counter(r["length"] for r in packing.pieces(docs, PATH).select("length").collect())
+    made = max(r.first - (-(r.hi - r.lo) // r.per) for r in packing.plan(dict(lengths)))
+    least = -(-sum(n * c for n, c in lengths.items()) // 2048)
+    print(f"sequences {made}, at least {least}")
+    assert made <= 1.002 * least
+
+
 def test_language_profiles(spark, sf_dir):
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text", "lang")
     rows = queries.op1_language_id(spark, sf_dir).join(docs.select("doc_id", "lang"), "doc_id").collect()
