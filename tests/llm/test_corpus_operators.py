@@ -241,11 +241,29 @@ def test_exact_top_k(spark, sf_dir):
 def test_large_parts_stay_exact():
     r = np.random.default_rng(7)
     rows = r.integers(-(1 << 40), 1 << 40, (30, 4))
-    found = exact_topk.search(rows[:1], np.array([0]), rows, np.arange(30), exact_topk.choose_pivots(rows, 4), 5)
+    table = exact_topk.to_pivots(rows.astype(float), exact_topk.choose_pivots(rows, 4))
+    found = exact_topk.search(rows[:1], np.array([0]), table[:, :1], rows, np.arange(30), table, 5)
     want = sorted((-sum(int(a) * int(b) for a, b in zip(rows[0], v)), i) for i, v in enumerate(rows.tolist()) if i)[:5]
     assert [(-s, v) for _, v, s in found] == want
 
 
+def test_blocks_are_bounded_and_skipped(spark, monkeypatch):
+    """Many small blocks give the same answers, and scores known beforehand leave most vectors unread."""
+    monkeypatch.setattr(exact_topk, "CANDIDATE_BLOCK", 32)
+    monkeypatch.setattr(exact_topk, "QUERY_BLOCK", 2)
+    r = np.random.default_rng(9)
+    centres = r.normal(0, 1, (6, 8))
+    vectors = [(i, [float(x) for x in centres[i % 6] + r.normal(0, 0.05, 8)]) for i in range(900)]
+    df = spark.createDataFrame(vectors, "vec_id bigint, embedding array<double>")
+    assert {tuple(x) for x in exact_topk.top_k(df).collect()} == top_by_force(vectors)
+    rows = np.floor(1024 * np.array([v for _, v in vectors])).astype(np.int64)
+    pivots = exact_topk.choose_pivots(rows, 16)
+    table = exact_topk.to_pivots(rows.astype(float), pivots)
+    for block in (np.arange(5, 900, 6), np.arange(0, 900, 7)):
+        bound = exact_topk.block_bounds(table[:, :50], (rows[:50].astype(float) ** 2).sum(1), table[:, block].min(1), table[:, block].max(1), float((rows[block].astype(float) ** 2).sum(1).max()))
+        assert (bound >= (rows[:50] @ rows[block].T).max(1)).all()
+
+
 def test_sharding(spark):
     texts = [None, "", *(["hot"] * 300), *(f"pair {i // 2}" for i in range(200)), *(f"solo {i}" for i in range(400))]
     docs = docs_of(spark, texts)
