@@ -21,13 +21,16 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import slices
+from .common import fold, materialise, slices
 
 #: Bound of the labelled sample, and of the words with a score of their own. Both are parameters of the model.
 SAMPLE, VOCABULARY = 40_000, 50_000
-PRIOR, LEAST_Z, LEAST_TEXTS = 500.0, 4.0, 4
-#: Log-odds under this are left to the score of all other words, so that long clean texts do not add up.
-LEAST_ODDS, OTHER = 1.5, -0.3
+PRIOR, LEAST_TEXTS, OTHER = 500.0, 4, -0.3
+#: Evidence and log-odds that a word needs for a score of its own; under them it takes the score of all other words, so
+#: that long clean texts do not add up. Chosen by ranking one training fold with a model of the others (:func:`chosen_limits`).
+LIMITS = ((3.0, 1.0), (3.0, 1.5), (4.0, 1.0), (4.0, 1.5), (5.0, 1.0), (5.0, 1.5))
+#: The training fold that ranks; the held-out fold 0 takes no part in any choice.
+INNER = 1
 #: Letters of a word's beginning that score for it.
 STEM = 5
 PUNCTUATION = re.compile(r"[\W_]+")
@@ -151,8 +154,8 @@ def sample_labels(docs: DataFrame, labels: DataFrame, most: int = SAMPLE) -> Dat
     return texts.groupBy("text_key").agg(F.min("doc_id").alias("doc_id"), F.max("toxic").alias("toxic")).select("doc_id", "toxic")
 
 
-def word_scores(texts: DataFrame, most: int = VOCABULARY) -> tuple[dict[str, float], float]:
-    """Log-odds of the significant words and beginnings in ``texts(text, toxic)``, and the score of all others."""
+def word_counts(texts: DataFrame) -> DataFrame:
+    """``(word, clean, toxic)``: how many of ``texts(text, toxic)`` hold each word or beginning; the empty word counts them all."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held = (Counter(), Counter())
@@ -173,19 +176,23 @@ def word_scores(texts: DataFrame, most: int = VOCABULARY) -> tuple[dict[str, flo
                 yield flush()
         yield flush()
 
-    counts = texts.mapInArrow(run, "word string, clean long, toxic long").groupBy("word").agg(F.sum("clean").alias("clean"), F.sum("toxic").alias("toxic"))
+    return texts.select("text", "toxic").mapInArrow(run, "word string, clean long, toxic long").groupBy("word").agg(F.sum("clean").alias("clean"), F.sum("toxic").alias("toxic"))
+
+
+def word_scores(counts: DataFrame, limits: tuple[float, float], most: int = VOCABULARY) -> dict[str, float]:
+    """Log-odds, under a Dirichlet prior from all texts, of the words of :func:`word_counts` over the limits, at most ``most``."""
     totals = counts.filter("word = ''").head()
     n_clean, n_toxic = (totals["clean"], totals["toxic"]) if totals else (0, 0)
     if not n_clean or not n_toxic:
-        return {}, OTHER
+        return {}
+    least_z, least_odds = limits
     prior = (F.col("clean") + F.col("toxic")) / F.lit(float(n_clean + n_toxic)) * PRIOR
     odds = lambda y, n: F.log((y + prior) / (n + PRIOR - y - prior))
     delta = odds(F.col("toxic"), F.lit(n_toxic)) - odds(F.col("clean"), F.lit(n_clean))
     z = delta / F.sqrt(1 / (F.col("toxic") + prior) + 1 / (F.col("clean") + prior))
     # The prior needs counts well under the totals; a word in nearly every text says nothing.
-    kept = counts.filter(f"word != '' and clean + toxic >= {LEAST_TEXTS} and clean + toxic < {0.9 * (n_clean + n_toxic)}").select("word", delta.alias("delta"), z.alias("z")).filter((F.abs("z") >= LEAST_Z) & (F.abs("delta") >= LEAST_ODDS))
-    rows = kept.orderBy(F.desc(F.abs("z")), "word").limit(most).collect()  # bounded by `most`
-    return {r["word"]: r["delta"] for r in rows}, OTHER
+    kept = counts.filter(f"word != '' and clean + toxic >= {LEAST_TEXTS} and clean + toxic < {0.9 * (n_clean + n_toxic)}").select("word", delta.alias("delta"), z.alias("z")).filter((F.abs("z") >= least_z) & (F.abs("delta") >= least_odds))
+    return {r["word"]: r["delta"] for r in kept.orderBy(F.desc(F.abs("z")), "word").limit(most).collect()}  # bounded by `most`
 
 
 def _lambda(values: Counter, total: int, other: float) -> float:
@@ -205,50 +212,91 @@ def _lambda(values: Counter, total: int, other: float) -> float:
     return hi
 
 
-def train(docs: DataFrame, labels: DataFrame, most: int = SAMPLE) -> Model:
-    """The model learned from ``labels(doc_id, toxic)`` of documents in ``docs(doc_id, text)``.
+def _fitted(texts: DataFrame, words: dict[str, float], inner: bool = False) -> tuple[Model, float]:
+    """The model of ``texts(text, toxic, inner)`` with given word scores, and how well it ranks what it did not see.
 
-    Without labels of both kinds every text gets the share of toxic ones (0 without labels).
+    With ``inner`` it learns from the other rows only and ranks those marked ``inner``: the chance that a toxic one is
+    above a clean one, one half if there is none of either.
     """
-    chosen = F.broadcast(sample_labels(docs, labels, most))
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(chosen, "doc_id").select("text", "toxic")
-    words, other = word_scores(texts)
+    other = OTHER
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        # A text's row: its length, the number of its chunks by score, and its segments' scores.
+        # A text's row: its length, its segments' scores, and the scores of the words that have one.
         memory = _Scores(words, other)
         for batch in slices(batches):
             rows = []
             for text in batch.column("text").to_pylist():
                 chunks = (text or "").split()
                 rows.append((len(chunks), [s for _, _, s in scored(chunks, memory)], [s for c in chunks if (s := memory[c]) != other]))
-            yield pa.RecordBatch.from_pydict({"toxic": batch.column("toxic"), "length": pa.array([r[0] for r in rows], pa.int64()), "segments": pa.array([r[1] for r in rows], pa.list_(pa.float64())), "scores": pa.array([r[2] for r in rows], pa.list_(pa.float64()))})
-
-    measured = texts.mapInArrow(run, "toxic int, length long, segments array<double>, scores array<double>").persist()
-    try:
-        clean = measured.filter("toxic <= 0")
-        total = clean.agg(F.sum("length")).head()[0] or 0
-        values = Counter({r["s"]: r["n"] for r in clean.select(F.explode("scores").alias("s")).groupBy("s").agg(F.count(F.lit(1)).alias("n")).collect()})  # at most VOCABULARY rows
-        scale = _lambda(values, total, other)
-        best = F.array_max("segments") * scale - F.log(F.col("length") + 1)
-        law = clean.filter(F.size("segments") > 0).agg(F.avg(best).alias("mean"), F.stddev(best).alias("sd")).head()
-        spread = max(0.2, (law["sd"] or 0.0) * math.sqrt(6) / math.pi)
-        location = (law["mean"] if law["mean"] is not None else 0.0) - 0.5772156649 * spread
-        draft = Model(words, other, scale, location, spread, 1.0, 0.0)
-
-        def weigh(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for batch in batches:
-                x = [evidence([(0, 0, s) for s in found], n, draft)[0] for n, found in zip(batch.column("length").to_pylist(), batch.column("segments").to_pylist())]
-                yield pa.RecordBatch.from_pydict({"toxic": batch.column("toxic"), "bin": pa.array([round(min(max(v, -20.0), 60.0) * 4) for v in x], pa.int64())})
-
-        bins = measured.select("toxic", "length", "segments").mapInArrow(weigh, "toxic int, bin long").groupBy("bin").agg(F.sum(F.expr("int(toxic > 0)")).alias("hits"), F.sum(F.expr("int(toxic <= 0)")).alias("misses")).collect()  # at most 321 rows
-    finally:
-        measured.unpersist()
-    if not bins:
-        return draft._replace(slope=0.0, offset=-1000.0)
-    x, hits, misses = (np.array([r[c] for r in bins], np.float64) for c in ("bin", "hits", "misses"))
+            yield pa.RecordBatch.from_pydict({"toxic": batch.column("toxic"), "inner": batch.column("inner"), "length": pa.array([r[0] for r in rows], pa.int64()), "segments": pa.array([r[1] for r in rows], pa.list_(pa.float64())), "scores": pa.array([r[2] for r in rows], pa.list_(pa.float64()))})
+
+    measured = materialise(texts.select("text", "toxic", "inner").mapInArrow(run, "toxic int, inner boolean, length long, segments array<double>, scores array<double>"), "measured")
+    seen = measured.filter("not inner") if inner else measured
+    clean = seen.filter("toxic <= 0")
+    total = clean.agg(F.sum("length")).head()[0] or 0
+    values = Counter({r["s"]: r["n"] for r in clean.select(F.explode("scores").alias("s")).groupBy("s").agg(F.count(F.lit(1)).alias("n")).collect()})  # at most VOCABULARY rows
+    scale = _lambda(values, total, other)
+    best = F.array_max("segments") * scale - F.log(F.col("length") + 1)
+    law = clean.filter(F.size("segments") > 0).agg(F.avg(best).alias("mean"), F.stddev(best).alias("sd")).head()
+    spread = max(0.2, (law["sd"] or 0.0) * math.sqrt(6) / math.pi)
+    location = (law["mean"] if law["mean"] is not None else 0.0) - 0.5772156649 * spread
+    draft = Model(words, other, scale, location, spread, 1.0, 0.0)
+    light = draft._replace(words={})  # the vocabulary is not needed to weigh segments
+
+    def weigh(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            x = [evidence([(0, 0, s) for s in found], n, light)[0] for n, found in zip(batch.column("length").to_pylist(), batch.column("segments").to_pylist())]
+            yield pa.RecordBatch.from_pydict({"toxic": batch.column("toxic"), "inner": batch.column("inner"), "bin": pa.array([round(min(max(v, -20.0), 60.0) * 4) for v in x], pa.int64())})
+
+    weighed = measured.select("toxic", "inner", "length", "segments").mapInArrow(weigh, "toxic int, inner boolean, bin long")
+    bins = weighed.groupBy("inner", "bin").agg(F.sum(F.expr("int(toxic > 0)")).alias("hits"), F.sum(F.expr("int(toxic <= 0)")).alias("misses")).collect()  # at most 642 rows
+    learned: dict[int, list[int]] = {}
+    for r in bins:
+        if not (inner and r["inner"]):
+            held = learned.setdefault(r["bin"], [0, 0])
+            held[0], held[1] = held[0] + r["hits"], held[1] + r["misses"]
+    ranking = ranked_above([(r["bin"], r["hits"], r["misses"]) for r in bins if r["inner"]])
+    if not learned:
+        return draft._replace(slope=0.0, offset=-1000.0), ranking
+    x = np.array(sorted(learned), np.float64)
+    hits, misses = (np.array([learned[int(b)][k] for b in x], np.float64) for k in (0, 1))
     slope, offset = _logistic(x / 4, hits, misses)
-    return draft._replace(slope=slope, offset=offset)
+    return draft._replace(slope=slope, offset=offset), ranking
+
+
+def ranked_above(bins: list[tuple[int, int, int]]) -> float:
+    """Chance that a hit lies in a higher bin than a miss, one half of ties; one half without hits or misses."""
+    below = wins = hits = 0.0
+    for _, h, m in sorted(bins):
+        wins += h * (below + m / 2)
+        hits += h
+        below += m
+    return wins / (hits * below) if hits and below else 0.5
+
+
+def chosen_limits(texts: DataFrame) -> tuple[float, float]:
+    """The ``LIMITS`` whose model of the outer training folds ranks the inner one best; ties to the stricter.
+
+    Where the inner fold or the others lack one of the labels nothing can be told, and the strictest hold.
+    """
+    counts = materialise(word_counts(texts.filter("not inner")), "inner-counts")
+    found = []
+    for limits in LIMITS:
+        words = word_scores(counts, limits)
+        found.append((_fitted(texts, words, inner=True)[1] if words else 0.5, limits))
+    return max(found)[1]
+
+
+def train(docs: DataFrame, labels: DataFrame, most: int = SAMPLE) -> Model:
+    """The model learned from ``labels(doc_id, toxic)`` of documents in ``docs(doc_id, text)``.
+
+    The limits of what counts as evidence come from an inner split of the same labels. Rows of documents that repeat a
+    labelled id all teach. Without labels of both kinds every text gets the share of toxic ones (0 without labels).
+    """
+    chosen = F.broadcast(sample_labels(docs, labels, most))
+    known = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(chosen, "doc_id")
+    texts = materialise(known.select("text", "toxic", (fold() == INNER).alias("inner")), "labelled")  # at most `most` texts
+    return _fitted(texts, word_scores(materialise(word_counts(texts), "counts"), chosen_limits(texts)))[0]
 
 
 def score(docs: DataFrame, model: Model) -> DataFrame:
