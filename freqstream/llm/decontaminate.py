@@ -3,7 +3,8 @@
 Every run of three words of a test item is a seed, however often the corpus holds it: an edited copy keeps only some of
 its item's seeds, and which ones cannot be told beforehand. A seed found in a text opens a window around its diagonal,
 in which the item is aligned by words with penalties for replaced, missing and added ones; the score is a share of the
-item's words. Common phrases open windows, too; a window that lacks too many of the item's words is not aligned.
+item's words. Common phrases open windows, too; a window that lacks too many of the item's words is not aligned. An item
+shorter than a seed is a seed as a whole: it is found where all its words stand in a row.
 
 Test items go to the executors in blocks of bounded size; the corpus is read once and never shuffled.
 """
@@ -22,6 +23,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import slices
+from .word_hash import mixed
 
 SEED = 3
 MATCH, REPLACED, GAP = 1.0, -0.5, 0.5
@@ -40,6 +42,7 @@ class Items(NamedTuple):
     seeds: np.ndarray  # sorted codes, one for each place in an item
     item: np.ndarray
     place: np.ndarray
+    short: dict[int, dict[int, list[int]]]  # by length: code to the items that are this run
 
 
 def numbers(text: str | None, vocabulary: dict[str, int]) -> np.ndarray:
@@ -47,37 +50,38 @@ def numbers(text: str | None, vocabulary: dict[str, int]) -> np.ndarray:
     return np.fromiter(map(vocabulary.get, WORD.findall((text or "").lower()), repeat(0)), np.int64)
 
 
-def _codes(words: np.ndarray, base: int, seed: int) -> np.ndarray:
-    """Code of every run of ``seed`` vocabulary words; -1 where a word is none."""
-    n = len(words) - seed + 1
-    if n <= 0:
-        return np.zeros(0, np.int64)
-    code = np.zeros(n, np.int64)
-    known = np.ones(n, bool)
-    for k in range(seed):
-        code = code * base + words[k : n + k]
+def _codes(words: np.ndarray, seed: int) -> tuple[np.ndarray, np.ndarray]:
+    """A code of every run of ``seed`` words, and whether all are vocabulary words.
+
+    Codes are of 64 bits whatever the vocabulary's size; two runs with one code open a window in vain, and none is lost.
+    """
+    n = max(0, len(words) - seed + 1)
+    code, known = np.zeros(n, np.uint64), np.ones(n, bool)
+    for k in range(seed if n else 0):
+        code = mixed(code * np.uint64(0x9E3779B97F4A7C15) + words[k : n + k].astype(np.uint64))
         known &= words[k : n + k] > 0
-    return np.where(known, code, -1)
+    return code.view(np.int64), known
 
 
 def prepare(rows: list[tuple[int, str | None]]) -> Items:
-    """The block's vocabulary, items and seeds; items of fewer words than a seed are left out."""
+    """The block's vocabulary, items and seeds; items without a word are left out."""
     vocabulary: dict[str, int] = {}
     ids, words = [], []
     for item_id, text in rows:
         found = WORD.findall((text or "").lower())
-        if len(found) >= SEED:
+        if found:
             ids.append(item_id)
             words.append(np.array([vocabulary.setdefault(w, len(vocabulary) + 1) for w in found], np.int64))
-    base = len(vocabulary) + 1
-    if base**SEED >= 1 << 63:
-        raise ValueError("too many words in a block of test items")
-    codes = [_codes(w, base, SEED) for w in words]
+    short: dict[int, dict[int, list[int]]] = {}
+    for i, w in enumerate(words):
+        if len(w) < SEED:
+            short.setdefault(len(w), {}).setdefault(int(_codes(w, len(w))[0][0]), []).append(i)
+    codes = [_codes(w, SEED)[0] for w in words]
     seeds = np.concatenate(codes) if codes else np.zeros(0, np.int64)
     item = np.repeat(np.arange(len(words)), [len(c) for c in codes])
     place = np.concatenate([np.arange(len(c)) for c in codes]) if codes else np.zeros(0, np.int64)
     order = np.argsort(seeds, kind="stable")
-    return Items(ids, words, vocabulary, seeds[order], item[order], place[order])
+    return Items(ids, words, vocabulary, seeds[order], item[order], place[order], short)
 
 
 def align(item: np.ndarray, text: np.ndarray) -> tuple[float, int]:
@@ -107,7 +111,6 @@ class Hit(NamedTuple):
 
 def matcher(items: Items, threshold: float = THRESHOLD) -> Callable[[str | None], list[Hit]]:
     """A function from a text to its items: score and place (in words) of the best alignment of each."""
-    base = len(items.vocabulary) + 1
     sets = [np.unique(w) for w in items.words]
     memory: dict[tuple[int, bytes], tuple[float, int, int]] = {}
 
@@ -132,18 +135,26 @@ def matcher(items: Items, threshold: float = THRESHOLD) -> Callable[[str | None]
         if not text:
             return []
         words = numbers(text, items.vocabulary)
-        codes = _codes(words, base, SEED)
-        known = np.flatnonzero(codes >= 0)
+        hits = []
+        for length, runs in items.short.items():
+            codes, whole = _codes(words, length)
+            first: dict[int, int] = {}
+            for at in np.flatnonzero(whole).tolist():
+                for i in runs.get(int(codes[at]), ()):
+                    if i not in first and (words[at : at + length] == items.words[i]).all():
+                        first[i] = at
+            hits += [Hit(items.ids[i], 1.0, at, at + length) for i, at in sorted(first.items())]
+        codes, whole = _codes(words, SEED)
+        known = np.flatnonzero(whole)
         lo, hi = (np.searchsorted(items.seeds, codes[known], side=s) for s in ("left", "right"))
         some = hi > lo
         if not some.any():
-            return []
+            return hits
         known, lo, hi = known[some], lo[some], hi[some]
         n = hi - lo
         at = np.repeat(known, n)
         entry = np.arange(n.sum()) + np.repeat(lo - np.concatenate([[0], np.cumsum(n)[:-1]]), n)
         item, origin = items.item[entry], at - items.place[entry]
-        hits = []
         for i in np.unique(item):
             length = len(items.words[i])
             slack = max(4, length // 2)
@@ -186,7 +197,8 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, threshold: float = THRES
     """``(doc_id, item_id, score, start, end)``: each text's test items with their best alignment, in words.
 
     The score is the alignment's share of a full match, from ``threshold`` to 1. Null texts hold nothing; items
-    that are null or of fewer than three words are left out; rows that repeat an id each give their own; other columns are ignored.
+    that are null or without a word are left out, and those of fewer than three words are found whole only; rows that
+    repeat an id each give their own; other columns are ignored.
     """
     out = None
     texts = docs.selectExpr("cast(doc_id as long) doc_id", "text")

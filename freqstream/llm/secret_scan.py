@@ -48,8 +48,11 @@ CLASSES = (
     CharClass("alphanumeric", re.compile(rf"[A-Za-z0-9]{{{WINDOW},}}"), 3.45),
     CharClass("base-64", re.compile(rf"[A-Za-z0-9+/=_-]{{{WINDOW},}}"), 3.8),
 )
-#: Candidates that are no secrets: one class of characters only, words joined by separators, repetitions and placeholders.
-ALLOWED = re.compile(r"[0-9]+|[^0-9]+|(?:[A-Za-z]+|[0-9]{1,4})(?:[-_/+=]+(?:[A-Za-z]+|[0-9]{1,4}))*[-_/+=]*|(.{1,4}?)\1{4,}.{0,3}|.*(?:EXAMPLE|example|placeholder|PLACEHOLDER|x{6,}|X{6,}|abcdefgh|ABCDEFGH|0123456789).*")
+#: A word as people write them: one case, or runs of three small letters and more with a few capitals before each.
+#: Runs are possessive, so that no string is tried in more than a few ways.
+WRITTEN = r"(?:[a-z]++|[A-Z]++|(?:[A-Z]{0,5}+[a-z]{3,}+)++[A-Z]{0,5}+|[0-9]{1,4}+)(?![A-Za-z0-9])"
+#: Candidates that are no secrets: numbers, words joined by separators, separators, repetitions and placeholders.
+ALLOWED = re.compile(rf"[0-9]+|[-_/+=]*+(?:{WRITTEN}(?:[-_/+=]++{WRITTEN})*+)?[-_/+=]*+|(.{{1,4}}?)\1{{4,}}.{{0,3}}|.*(?:EXAMPLE|example|placeholder|PLACEHOLDER|x{{6,}}|X{{6,}}|abcdefgh|ABCDEFGH|0123456789).*")
 
 
 class Span(NamedTuple):

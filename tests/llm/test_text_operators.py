@@ -197,6 +197,9 @@ def test_secret_spans(spark):
     assert by[0]["base_sha256"] == hashlib.sha256(b"").hexdigest() and by[0]["spans"] == ""
     assert secret_scan.redacted(texts[2]) == "x [secret] y" and secret_scan.redacted(None) is None
     # Words and numbers are no candidates.
+    letters = "qWzRtYuIoPaSdFgHjKlZxCvB"
+    assert [str(x) for x in secret_scan.entropy_spans(f"key {letters} end")] == [f"entropy:4:{4 + len(letters)}"]
+    assert secret_scan.entropy_spans("usr/local/lib/python/site-packages/Some_Module/HTMLParserFactoryBuilder ======== " + "-_" * 15 + " thequickbrownfoxjumpsoverlazydogs") == []
     assert secret_scan.entropy_spans("internationalisation_of_everything 12345678901234567890123 " + "ab" * 30) == []
 
 
@@ -252,6 +255,28 @@ def test_toxicity(spark, sf_dir):
     assert toxicity.keep_clean(docs, none).count() == docs.count()
 
 
+def test_all_pairs_of_given_tables(spark, sf_dir):
+    """Every document aligned with every test item: the same pairs and scores, but for copies without an unbroken seed."""
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet").collect()
+    rows = [(r["item_id"], r["text"]) for r in spark.read.parquet(f"{sf_dir}/benchmark.parquet").collect()]
+    items = decontaminate.prepare(rows)
+    found = {(r["doc_id"], r["item_id"]): r["score"] for r in queries.op2_benchmark_decontamination(spark, sf_dir).collect()}
+    want, unseeded = {}, set()
+    for d in docs:
+        words = decontaminate.numbers(d["text"], items.vocabulary)
+        runs = {tuple(words[i : i + 3]) for i in range(len(words) - 2)}
+        for i, item in enumerate(items.words):
+            if np.isin(item, words).sum() < 0.55 * len(item):
+                continue
+            score = decontaminate.align(item, words)[0] / len(item)
+            if score >= 0.55:
+                want[d["doc_id"], items.ids[i]] = score
+                if not any(tuple(item[k : k + 3]) in runs for k in range(len(item) - 2)):
+                    unseeded.add((d["doc_id"], items.ids[i]))
+    assert set(want) - unseeded <= set(found) <= set(want) and len(unseeded) <= 0.05 * len(want)
+    assert all(found[k] == pytest.approx(want[k]) for k in found)
+
+
 def test_toxic_model_by_hand(spark):
     """Odds, the score distribution's root, the law of clean texts, evidence and scores against plain code."""
     r = np.random.default_rng(12)
@@ -337,7 +362,7 @@ def test_decontamination(spark, sf_dir):
     dropped = [w for i, w in enumerate(words) if i % 7 != 2]
     texts = ["lead in " + " ".join(words) + " lead out", "x y " + " ".join(edited), " ".join(dropped).upper(), " ".join(words[:12]), "of the and to " * 40]
     docs = odd_docs(spark, texts)
-    bench = spark.createDataFrame([(7, " ".join(words)), (8, None), (9, "too short"), (None, "a b c d e"), (10, "of the and to it was"), (11, " ".join(words))], "item_id bigint, text string")
+    bench = spark.createDataFrame([(7, " ".join(words)), (8, None), (9, "too\tshort"), (12, ""), (None, "a b c d e"), (10, "of the and to it was"), (11, " ".join(words))], "item_id bigint, text string")
     got = {(r["doc_id"], r["item_id"]) for r in decontaminate.contaminated(docs, bench).collect()}
     n = len(ODD)
     assert got >= {(n + i, item) for i in range(3) for item in (7, 11)} and not any(d == n + 3 for d, _ in got)
@@ -347,6 +372,10 @@ def test_decontamination(spark, sf_dir):
     assert clean.columns == docs.columns
     assert {r["doc_id"] for r in docs.collect()} - {r["doc_id"] for r in clean.collect()} == {d for d, _ in got}
     assert decontaminate.contaminated(docs, bench.limit(0)).count() == 0
+    # Items shorter than a seed are found where all their words stand in a row.
+    short = spark.createDataFrame([(1, "Rare-Word"), (2, "the"), (3, "it was")], "item_id bigint, text string")
+    few = spark.createDataFrame([(1, "a rare word here"), (2, "a word rare"), (3, "So it, was."), (4, "nothing")], "doc_id bigint, text string")
+    assert {(r["doc_id"], r["item_id"], r["score"], r["start"], r["end"]) for r in decontaminate.contaminated(few, short).collect()} == {(1, 1, 1.0, 1, 3), (3, 3, 1.0, 1, 3)}
     given = spark.read.parquet(f"{sf_dir}/documents.parquet").collect()
     items = spark.read.parquet(f"{sf_dir}/benchmark.parquet").collect()
     verbatim = {(d["doc_id"], b["item_id"]) for d in given for b in items if b["text"] in d["text"]}
