@@ -31,6 +31,7 @@ def redact_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """The pieces of all documents with their places in sequences; a null text is its end id alone."""
     return packing.pack(docs, _tokenizer_assets.path("word_bpe_49k.json"))
 
 
@@ -46,7 +47,10 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All stages over ``documents``; each stage's rows are written and read again as the next one's input."""
+    """All stages over ``documents``; each stage's rows are written and read again as the next one's input.
+
+    Null ids and null texts go through all stages; an empty table of documents, labels or test items is no error.
+    """
     docs = table(spark, sf_dir, "documents")
     for k, (_, stage) in enumerate(STAGES):
         docs = stage(spark, docs, sf_dir)
