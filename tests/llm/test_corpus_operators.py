@@ -9,7 +9,7 @@ import pytest
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from freqstream.llm import exact_topk, jaccard_join, queries, sharding, substring_dedup
+from freqstream.llm import exact_topk, jaccard_join, queries, secret_scan, sharding, substring_dedup
 from freqstream.llm.common import components, ranked
 from freqstream.llm.word_hash import shingle_set
 
@@ -334,3 +334,21 @@ def test_pipeline(spark, sf_dir):
     packed = corpus_pipeline.STAGES[-1][1](spark, kept, sf_dir)
     assert {r["doc_id"] for r in packed.select("doc_id").distinct().collect()} == {r["doc_id"] for r in kept.collect()}
     assert corpus_pipeline.run(spark, sf_dir).count() == packed.count()
+
+
+def test_pipeline_on_odd_tables(spark, tmp_path):
+    """Nulls in every column, empty and long texts, repeated rows and ids, other columns, and empty tables."""
+    long = "x " * 30000
+    rows = [(1, "a b c d e f", "en", None, 11, "z"), (1, "a b c d e f", "en", None, 11, "z"), (2, "a b c d e f", None, "s", None, None), (3, None, None, None, None, None), (3, "other text of this id", "en", "s", 1, "q"), (None, "no id", "en", "s", 5, "q"), (4, "", "en", "s", 0, ""), (5, long, "en", "s", 60000, "q"), (6, "token = abcdef12345", "en", "s", 1, "q"), (7, "the item is held here word for word indeed", "en", "s", 1, "q")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long, node string")
+    bench = spark.createDataFrame([(1, "item is held here word for word"), (None, None)], "item_id long, text string")
+    labels = spark.createDataFrame([(1, None, 0), (None, 1, 1)], "doc_id long, quality int, toxic int")
+    for name, df in (("documents", docs), ("benchmark", bench), ("labels", labels)):
+        df.write.parquet(str(tmp_path / "some" / f"{name}.parquet"))
+        df.limit(0).write.parquet(str(tmp_path / "none" / f"{name}.parquet"))
+    found = Counter(r["doc_id"] for r in corpus_pipeline.run(spark, str(tmp_path / "some")).filter("piece = 0").collect())
+    assert found == {1: 1, 3: 2, None: 1, 4: 1, 5: 1, 6: 1}
+    assert corpus_pipeline.run(spark, str(tmp_path / "none")).count() == 0
+    assert secret_scan.redact(docs.limit(0)).count() == 0
+    redacted = {(r["doc_id"], r["text"], r["n_chars"]) for r in secret_scan.redact(docs).collect()}
+    assert (6, "[secret]", 8) in redacted and (3, None, None) in redacted and (4, "", 0) in redacted
