@@ -34,7 +34,7 @@ INNER = 1
 #: Letters of a word's beginning that score for it.
 STEM = 5
 PUNCTUATION = re.compile(r"[\W_]+")
-CACHE = 300_000
+CACHE = 150_000
 
 
 class Model(NamedTuple):
