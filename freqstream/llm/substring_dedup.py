@@ -5,9 +5,9 @@ windows with one minimiser travel together, as one packed string of words, to th
 strings are cut into windows again and sorted by hash; runs of equal hashes are compared word by word, so equality is
 exact. Every window but the first of its kind marks its words.
 
-Skew: short runs that hold a notable share of the corpus rank behind all others, so that a passage which many
-documents share does not draw what surrounds it into one bucket; and a window seen twice in a batch is settled
-there, so that a bucket gets a passage once a batch however many copies exist.
+Skew: short runs that would draw much text into one bucket rank behind all others, so that a passage which many
+documents share does not draw what surrounds it. A window seen twice in a batch is settled there, and one of hot runs
+alone is held back by its task: a bucket gets a common passage once a task however many copies exist.
 """
 
 from __future__ import annotations
@@ -23,16 +23,21 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import byte_slices
+from .common import byte_slices, materialise
 from .word_hash import mixed
 
 WINDOW, SHORT = 20, 4
-#: A short run is hot from this share of all on: at most HOT of them exist, which bounds what is broadcast.
-HOT = 1 << 14
-#: Text handled at a time, and packed text aimed at for a bucket.
-BYTES, BUCKET_BYTES = 4 << 20, 8 << 20
+#: Text handled at a time, packed text aimed at for a bucket, and the most that one run should draw into its bucket.
+BYTES, BUCKET_BYTES, RUN_BYTES = 4 << 20, 8 << 20, 64 << 20
+#: A run is hot from a share of 1 / ``hot_share`` on. The number follows the corpus between these; the upper one bounds
+#: the hashes that are broadcast (16 MB).
+HOT_LEAST, HOT_MOST = 1 << 14, 1 << 20
 #: Packed text for a byte of input, about: (windows of a super-k-mer + WINDOW) / windows.
 SPREAD = 3
+#: Of zstd.
+LEVEL = 5
+#: Windows of hot runs that a task holds back, to send each but once; more than that are sent between its batches.
+SEEN = 1 << 16
 _ODD = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -99,33 +104,62 @@ def _later(words: _Words, starts: np.ndarray, hashes: np.ndarray, doc: np.ndarra
     return out
 
 
-def hot_runs(docs: DataFrame, short: int = SHORT, hot: int = HOT) -> tuple[np.ndarray, int]:
-    """Hashes of the word runs that hold 1 / ``hot`` of all runs or more, and the texts' bytes.
+def hot_share(size: int, window: int = WINDOW, short: int = SHORT) -> int:
+    """The number whose inverse is the share of a hot run, in ``size`` bytes of text.
 
-    Such a run holds that share of some batch, so that batches report only those (half the share, to be sure).
+    A run draws at most the windows that hold it into its bucket, 2 * window - short words for each occurrence.
+    """
+    return min(HOT_MOST, max(HOT_LEAST, -(-size * (2 * window - short) // RUN_BYTES)))
+
+
+class _Frequent:
+    """Counts of the most frequent numbers, in bounded memory: too low by at most ``missed``."""
+
+    def __init__(self, most: int) -> None:
+        self.most, self.total, self.missed = most, 0, 0
+        self.items, self.counts = np.zeros(0, np.uint64), np.zeros(0, np.int64)
+
+    def add(self, items: np.ndarray) -> None:
+        self.total += len(items)
+        found, n = np.unique(items, return_counts=True)
+        at = np.searchsorted(self.items, found)
+        known = self.items[np.minimum(at, len(self.items) - 1)] == found if len(self.items) else np.zeros(len(found), bool)
+        self.counts[at[known]] += n[known]
+        places = at[~known]
+        self.items, self.counts = np.insert(self.items, places, found[~known]), np.insert(self.counts, places, n[~known])
+        if len(self.items) > self.most:
+            less = int(np.partition(self.counts, -self.most - 1)[-self.most - 1])
+            left = self.counts > less
+            self.items, self.counts = self.items[left], self.counts[left] - less
+            self.missed += less
+
+
+def hot_runs(docs: DataFrame, short: int = SHORT, hot: int = HOT_LEAST) -> np.ndarray:
+    """Hashes, in order, of word runs that hold a share of about 1 / ``hot`` of all runs; at most 2 * ``hot``.
+
+    A run of that share holds it in some task; tasks report runs of half the share, so that few rows travel. A run
+    counted too low or left out costs balance alone.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        frequent = _Frequent(4 * hot)
         for batch in byte_slices(batches, "text", BYTES):
-            texts = batch.column("text").cast(pa.binary()).to_pylist()
-            words = _Words(texts)
-            hashes = _poly(words.hashes, short)[words.starts(short)] if len(words.words) >= short else np.zeros(0, np.uint64)
-            found, n = np.unique(hashes, return_counts=True)
-            keep = n >= max(2, len(hashes) / (2 * hot))
-            runs = [*found[keep].view(np.int64).tolist(), None, None]
-            yield pa.RecordBatch.from_pydict({"run": pa.array(runs, pa.int64()), "n": pa.array([*n[keep].tolist(), len(hashes), 0], pa.int64()), "bytes": pa.array([0] * int(keep.sum()) + [0, sum(map(len, texts))], pa.int64())})
-
-    counts = docs.mapInArrow(run, "run long, n long, bytes long").groupBy("run").agg(F.sum("n").alias("n"), F.sum("bytes").alias("bytes"))
-    rows = counts.orderBy(F.col("run").isNotNull(), F.desc("n"), "run").limit(2 * hot + 1).collect()
-    totals = next((r for r in rows if r["run"] is None), None)
-    if totals is None:
-        return np.zeros(0, np.uint64), 0
-    least = totals["n"] / hot
-    return np.sort(np.array([r["run"] for r in rows if r["run"] is not None and r["n"] >= least], np.int64).view(np.uint64)), totals["bytes"]
+            words = _Words(batch.column("text").cast(pa.binary()).to_pylist())
+            if len(words.words) >= short:
+                frequent.add(_poly(words.hashes, short)[words.starts(short)])
+        keep = (frequent.counts > 1) & (frequent.counts + frequent.missed >= frequent.total / (2 * hot))
+        runs, n = frequent.items[keep].view(np.int64).tolist(), frequent.counts[keep].tolist()
+        yield pa.RecordBatch.from_pydict({"run": pa.array([*runs, None], pa.int64()), "n": pa.array([*n, frequent.total], pa.int64())})
+
+    counts = materialise(docs.select("text").mapInArrow(run, "run long, n long").groupBy("run").agg(F.sum("n").alias("n")), "runs")
+    total = counts.filter("run is null").agg(F.max("n")).head()[0] or 0
+    # Counts are not too high, so that no more than 2 * hot of them reach this.
+    found = counts.filter(F.col("run").isNotNull() & (F.col("n") >= F.lit(total / (2 * hot)))).select("run").toArrow()
+    return np.sort(found.column("run").to_numpy().astype(np.int64).view(np.uint64))
 
 
 def _minimisers(words: _Words, short: int, window: int, hot: np.ndarray) -> np.ndarray:
-    """The minimiser of the window at every place (places across two texts hold nothing of use)."""
+    """The minimiser of the window at every place (places across two texts hold nothing of use); the highest bit marks hot ones."""
     runs = _poly(words.hashes, short)
     rank = runs >> np.uint64(1)
     if len(hot):
@@ -140,13 +174,59 @@ def _minimisers(words: _Words, short: int, window: int, hot: np.ndarray) -> np.n
 
 
 def _pack(parts: list[bytes]) -> bytes:
-    return zstandard.compress(b"\n".join(parts), 1)
+    return zstandard.compress(b"\n".join(parts), LEVEL)
+
+
+class _Rows:
+    """Rows for the buckets, as they are made: the places of strings, and the strings packed (null: settled)."""
+
+    def __init__(self) -> None:
+        self.columns: dict[str, list] = {c: [] for c in ("bucket", "doc", "at", "n", "packed")}
+
+    def put(self, bucket: int, doc: np.ndarray, at: np.ndarray, n: np.ndarray, strings: list[bytes] | None) -> None:
+        places = (np.asarray(v, np.int64).tobytes() for v in (doc, at, n))
+        for column, value in zip(self.columns.values(), (bucket, *places, None if strings is None else _pack(strings))):
+            column.append(value)
+
+    def batch(self) -> pa.RecordBatch:
+        return pa.RecordBatch.from_pydict({c: pa.array(v, pa.int64() if c == "bucket" else pa.binary()) for c, v in self.columns.items()})
+
+
+class _Held:
+    """Windows of hot runs alone, with the earliest place seen: a task sends each but once, whatever the order."""
+
+    def __init__(self, most: int) -> None:
+        self.most = most
+        self.places: dict[bytes, tuple[int, int, int]] = {}
+
+    def later(self, window: bytes, doc: int, at: int, bucket: int) -> tuple[int, int] | None:
+        """Hold the earlier of this place and the one held; the later one, if they differ, is settled."""
+        before = self.places.get(window)
+        if before is None or (doc, at) < before[:2]:
+            self.places[window] = (doc, at, bucket)
+            return before and before[:2]
+        return None if before[:2] == (doc, at) else (doc, at)
+
+    def full(self) -> bool:
+        return len(self.places) >= self.most
+
+    def send(self) -> pa.RecordBatch:
+        by: dict[int, list[bytes]] = defaultdict(list)
+        for window, place in self.places.items():
+            by[place[2]].append(window)
+        rows = _Rows()
+        for bucket, windows in by.items():
+            doc, at, _ = np.array([self.places[w] for w in windows], np.int64).T
+            rows.put(bucket, doc, at, np.ones(len(windows)), windows)
+        self.places = {}
+        return rows.batch()
 
 
 def _super_kmers(docs: DataFrame, buckets: int, hot: np.ndarray, window: int, short: int) -> DataFrame:
     """Rows for the buckets: packed super-k-mers with their places, and (null text) settled windows."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = _Held(SEEN)
         for batch in byte_slices(batches, "text", BYTES):
             ids = batch.column("doc_id").to_numpy()
             words = _Words(batch.column("text").cast(pa.binary()).to_pylist())
@@ -158,27 +238,35 @@ def _super_kmers(docs: DataFrame, buckets: int, hot: np.ndarray, window: int, sh
             hashes = _poly(words.hashes, window)[starts]
             gone = _later(words, starts, hashes, doc, at, window)
             least = _minimisers(words, short, window, hot)[starts]
-            breaks = np.concatenate([[True], (starts[1:] != starts[:-1] + 1) | (owner[1:] != owner[:-1]) | (least[1:] != least[:-1]) | (gone[1:] != gone[:-1])])
+            bucket = (mixed(least) % np.uint64(buckets)).astype(np.int64)
+            rows = _Rows()
+            kept_back = ~gone & (least >> np.uint64(63) == 1)
+            settled = []
+            for i in np.flatnonzero(kept_back).tolist():
+                later = held.later(b" ".join(words.words[starts[i] : starts[i] + window]), int(doc[i]), int(at[i]), int(bucket[i]))
+                if later:
+                    settled.append(later)
+            breaks = np.concatenate([[True], (starts[1:] != starts[:-1] + 1) | (owner[1:] != owner[:-1]) | (least[1:] != least[:-1]) | (gone[1:] != gone[:-1]) | (kept_back[1:] != kept_back[:-1])])
             first = np.flatnonzero(breaks)
             n = np.diff(np.concatenate([first, [len(starts)]]))
-            bucket = (mixed(least[first]) % np.uint64(buckets)).astype(np.int64)
-            settled = gone[first]
-            out = {c: [] for c in ("bucket", "doc", "at", "n", "packed")}
-
-            def put(b: int, which: np.ndarray, packed: bytes | None) -> None:
-                for c, v in zip(out, (b, doc[first[which]].tobytes(), at[first[which]].astype(np.int64).tobytes(), n[which].astype(np.int64).tobytes(), packed)):  # noqa: B023
-                    out[c].append(v)  # noqa: B023
-
-            if settled.any():
-                # Joined over minimisers: settled windows only need their places.
-                put(int(starts[0] + ids[0]) % buckets, np.flatnonzero(settled), None)
-            fresh = np.flatnonzero(~settled)
-            fresh = fresh[np.argsort(bucket[fresh], kind="stable")]
-            for group in np.split(fresh, np.flatnonzero(np.diff(bucket[fresh])) + 1):
+            # Settled windows only need their places, in whichever bucket.
+            anywhere = int(starts[0] + ids[0]) % buckets
+            if gone.any():
+                which = gone[first]
+                rows.put(anywhere, doc[first[which]], at[first[which]], n[which], None)
+            if settled:
+                rows.put(anywhere, *np.array(settled, np.int64).T, np.ones(len(settled)), None)
+            fresh = np.flatnonzero(~gone[first] & ~kept_back[first])
+            fresh = fresh[np.argsort(bucket[first[fresh]], kind="stable")]
+            for group in np.split(fresh, np.flatnonzero(np.diff(bucket[first[fresh]])) + 1):
                 if len(group):
-                    strings = [b" ".join(words.words[s : s + k + window - 1]) for s, k in zip(starts[first[group]].tolist(), n[group].tolist())]
-                    put(int(bucket[group[0]]), group, _pack(strings))
-            yield pa.RecordBatch.from_pydict({"bucket": pa.array(out["bucket"], pa.int64()), **{c: pa.array(out[c], pa.binary()) for c in ("doc", "at", "n", "packed")}})
+                    begin = first[group]
+                    strings = [b" ".join(words.words[s : s + k + window - 1]) for s, k in zip(starts[begin].tolist(), n[group].tolist())]
+                    rows.put(int(bucket[begin[0]]), doc[begin], at[begin], n[group], strings)
+            yield rows.batch()
+            if held.full():
+                yield held.send()
+        yield held.send()
 
     return docs.mapInArrow(run, "bucket long, doc binary, at binary, n binary, packed binary")
 
@@ -225,7 +313,8 @@ def _count_buckets(packed: DataFrame, window: int) -> DataFrame:
 def repeats(docs: DataFrame, window: int = WINDOW, short: int = SHORT) -> DataFrame:
     """``(doc_id, at, n)``: runs of windows with an equal window at an earlier document or place."""
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").filter("doc_id is not null and text is not null")
-    hot, size = hot_runs(texts, short)
+    size = texts.agg(F.sum(F.octet_length("text"))).head()[0] or 0
+    hot = hot_runs(texts, short, hot_share(size, window, short))
     partitions = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions", "200"))
     buckets = max(4 * partitions, -(-size * SPREAD // BUCKET_BYTES))
     return _count_buckets(_super_kmers(texts, buckets, hot, window, short), window)

@@ -217,6 +217,48 @@ def test_repeated_passages(spark, monkeypatch, collide):
     assert substring_dedup.dedup(docs.limit(0)).count() == 0
 
 
+@pytest.mark.parametrize("seen", [3, 1 << 16])
+def test_hot_windows_are_sent_once_a_task(spark, monkeypatch, seen):
+    """Common passages in many batches of a task, later places first; what is remembered changes no result."""
+    monkeypatch.setattr(substring_dedup, "BYTES", 500)
+    monkeypatch.setattr(substring_dedup, "SEEN", seen)
+    r = np.random.default_rng(11)
+    common = [" ".join(f"c{k}_{x}" for x in range(30)) for k in range(3)]
+    texts = {i: " ".join([*(f"w{x}" for x in r.integers(0, 10**6, 15)), common[i % 3], *(f"w{x}" for x in r.integers(0, 10**6, 15))]) for i in range(60)}
+    docs = spark.createDataFrame([(i, t) for i, t in texts.items()], "doc_id bigint, text string").orderBy(F.desc("doc_id")).coalesce(1)
+    rows = substring_dedup.digest(substring_dedup.dedup(docs)).collect()
+    assert {x["doc_id"]: (x["n_words"], x["n_removed"], x["kept_sha256"]) for x in rows} == repeats_by_force(texts)
+    hot = substring_dedup.hot_runs(docs)
+    assert len(hot) == 3 * 27
+    packed = substring_dedup._super_kmers(docs, 1, hot, 20, 4).filter("packed is not null").collect()
+    sent = sum(int(n) for row in packed for n in np.frombuffer(row["n"], np.int64))
+    every = sum(len(t.split()) - 19 for t in texts.values())
+    again = 57 * 11  # windows inside a passage, but for its first sending
+    assert sent == every - again if seen > 33 else every - again < sent <= every
+
+
+def test_frequent_numbers():
+    r = np.random.default_rng(12)
+    frequent = substring_dedup._Frequent(50)
+    items = np.concatenate([np.repeat(np.arange(10, dtype=np.uint64), 300), r.integers(100, 10**9, 3000).astype(np.uint64)])
+    r.shuffle(items)
+    for part in np.array_split(items, 12):
+        frequent.add(part)
+        assert len(frequent.items) <= 50 and (np.diff(frequent.items.astype(np.int64)) > 0).all()
+    counts = dict(zip(frequent.items.tolist(), frequent.counts.tolist()))
+    assert frequent.total == 6000
+    assert all(counts[k] <= 300 <= counts[k] + frequent.missed for k in range(10))
+    assert frequent.missed <= 6000 / 51
+
+
+def test_hot_share_follows_the_corpus():
+    sizes = [0, 1 << 30, 1 << 36, 1 << 40, 100 << 40]
+    shares = [substring_dedup.hot_share(n) for n in sizes]
+    assert shares == sorted(shares) and shares[0] == substring_dedup.HOT_LEAST and shares[-1] == substring_dedup.HOT_MOST
+    # Between the bounds no run below the share draws more than RUN_BYTES.
+    assert (1 << 36) / shares[2] * 36 <= substring_dedup.RUN_BYTES
+
+
 def top_by_force(vectors, k=10):
     good = {i: np.floor(1024 * np.array(v, float)).astype(int) for i, v in vectors if i is not None and v is not None and all(x is not None and np.isfinite(x) for x in v)}
     out = set()
