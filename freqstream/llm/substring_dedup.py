@@ -271,8 +271,11 @@ def _super_kmers(docs: DataFrame, buckets: int, hot: np.ndarray, window: int, sh
     return docs.mapInArrow(run, "bucket long, doc binary, at binary, n binary, packed binary")
 
 
-def _count_buckets(packed: DataFrame, window: int) -> DataFrame:
-    """``(doc_id, at, n)``: runs of ``n`` consecutive windows from ``at`` on that have an earlier equal."""
+def _count_buckets(packed: DataFrame, partitions: int, window: int) -> DataFrame:
+    """``(doc_id, at, n)``: runs of ``n`` consecutive windows from ``at`` on that have an earlier equal.
+
+    Buckets are dealt to the partitions by number, not by a hash of it, so that each gets equally many.
+    """
 
     def rows(doc: np.ndarray, at: np.ndarray, n: np.ndarray) -> pa.RecordBatch:
         return pa.RecordBatch.from_pydict({"doc_id": pa.array(doc), "at": pa.array(at), "n": pa.array(n)})
@@ -307,7 +310,7 @@ def _count_buckets(packed: DataFrame, window: int) -> DataFrame:
         if held:
             yield bucket(held)
 
-    return packed.repartition("bucket").sortWithinPartitions("bucket").mapInArrow(run, "doc_id long, at long, n long")
+    return packed.repartitionById(partitions, F.col("bucket").cast("int")).sortWithinPartitions("bucket").mapInArrow(run, "doc_id long, at long, n long")
 
 
 def repeats(docs: DataFrame, window: int = WINDOW, short: int = SHORT) -> DataFrame:
@@ -316,8 +319,8 @@ def repeats(docs: DataFrame, window: int = WINDOW, short: int = SHORT) -> DataFr
     size = texts.agg(F.sum(F.octet_length("text"))).head()[0] or 0
     hot = hot_runs(texts, short, hot_share(size, window, short))
     partitions = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions", "200"))
-    buckets = max(4 * partitions, -(-size * SPREAD // BUCKET_BYTES))
-    return _count_buckets(_super_kmers(texts, buckets, hot, window, short), window)
+    buckets = partitions * max(4, -(-size * SPREAD // (BUCKET_BYTES * partitions)))
+    return _count_buckets(_super_kmers(texts, buckets, hot, window, short), partitions, window)
 
 
 def kept_words(text: bytes, runs: list[tuple[int, int]], window: int = WINDOW) -> tuple[int, int, bytes]:
