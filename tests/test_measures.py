@@ -243,3 +243,16 @@ def test_trends(spark):
     assert mse == sorted(mse, reverse=True)
     got = {(r["n"], r["epochs"]): round(r["recall"], 4) for r in workloads.coverage(spark, sf, "held", (1, 5)).collect()}
     assert got[(1, 0)] == 0.8907 and got[(5, 0)] == 0.2922 and got[(5, 2)] == 0.0323 and got[(1, 55)] == 0.5001
+
+
+def test_summaries_by_block(spark, sf_dir, monkeypatch):
+    """Blocks made and asked alone answer as the whole tables of bits and cells; no bit travels in the query's plan."""
+    rows = registry._rows(spark, sf_dir)
+    asked = rows.groupBy("ngram").agg(F.sum("freq").alias("freq")).persist()
+    counts, bits = asked.filter("freq > 0"), 1 << 19
+    held = {r["ngram"]: (r["level"], r["estimate"]) for r in baselines.bloom_estimate(baselines.bloom_lm(counts, bits, 5), asked, bits, 5, levels=12).collect()}
+    monkeypatch.setattr(baselines, "TOGETHER", 3000)
+    found = baselines.bloom_answers(rows, bits, 5, levels=12)
+    assert {r["ngram"]: (r["level"], r["estimate"]) for r in found.collect()} == held
+    assert found._jdf.queryExecution().optimizedPlan().toString().count("Repartition") == 1
+    asked.unpersist()
