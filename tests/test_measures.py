@@ -249,10 +249,12 @@ def test_summaries_by_block(spark, sf_dir, monkeypatch):
     """Blocks made and asked alone answer as the whole tables of bits and cells; no bit travels in the query's plan."""
     rows = registry._rows(spark, sf_dir)
     asked = rows.groupBy("ngram").agg(F.sum("freq").alias("freq")).persist()
-    counts, bits = asked.filter("freq > 0"), 1 << 19
+    counts, bits, width = asked.filter("freq > 0"), 1 << 19, 150_000
     held = {r["ngram"]: (r["level"], r["estimate"]) for r in baselines.bloom_estimate(baselines.bloom_lm(counts, bits, 5), asked, bits, 5, levels=12).collect()}
     monkeypatch.setattr(baselines, "TOGETHER", 3000)
     found = baselines.bloom_answers(rows, bits, 5, levels=12)
     assert {r["ngram"]: (r["level"], r["estimate"]) for r in found.collect()} == held
     assert found._jdf.queryExecution().optimizedPlan().toString().count("Repartition") == 1
+    cells = {r["ngram"]: r["estimate"] for r in baselines.count_min_estimate(baselines.count_min(counts, width, 4), asked, width, 4).collect()}
+    assert {r["ngram"]: r["estimate"] for r in baselines.count_min_answers(rows, width, 4).collect()} == cells
     asked.unpersist()
