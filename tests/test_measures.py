@@ -258,3 +258,25 @@ def test_summaries_by_block(spark, sf_dir, monkeypatch):
     cells = {r["ngram"]: r["estimate"] for r in baselines.count_min_estimate(baselines.count_min(counts, width, 4), asked, width, 4).collect()}
     assert {r["ngram"]: r["estimate"] for r in baselines.count_min_answers(rows, width, 4).collect()} == cells
     asked.unpersist()
+
+
+def test_matches_are_counted_in_the_row(spark, monkeypatch):
+    """No n-gram is left in the last plan, information comes in passes over shared references; by hand in plain Python."""
+    rows = [("a", 1, "x y x z", "x y z x"), ("a", 2, "q", "w e"), ("b", 1, "x z", "x y z x"), ("b", 2, "w e", "w e"), ("c", 1, "x", "z x")]
+    hyps = spark.createDataFrame([(m, s, h.split(), r.split()) for m, s, h, r in rows], "model string, sent_id long, hyp array<string>, ref array<string>")
+    plan = metrics.statistics(hyps)._jdf.queryExecution().executedPlan().toString()
+    assert "Generate" not in plan and "ngram" not in plan
+    assert metrics.reference_sets(hyps) == {"a": "a", "b": "a", "c": "c"}
+    monkeypatch.setattr(metrics, "PASS_ROWS", 25)
+    grams = lambda line, n: [tuple(line.split()[i : i + n]) for i in range(len(line.split()) - n + 1)]
+    found = {(r["model"], r["sent_id"]): r for r in metrics.statistics(hyps).collect()}
+    assert len(found) == len(rows)
+    for m, s, h, r in rows:
+        refs = [x for o, _, _, x in rows if o == m]
+        for n in range(1, 6):
+            both = {g: min(grams(h, n).count(g), grams(r, n).count(g)) for g in grams(h, n)}
+            times = lambda g: sum(grams(x, len(g)).count(g) for x in refs)
+            above = lambda g: times(g[:-1]) if len(g) > 1 else sum(len(x.split()) for x in refs)
+            info = sum(c * math.log2(above(g) / times(g)) for g, c in both.items() if c)
+            row = found[m, s]
+            assert (row[f"m{n}"], row[f"t{n}"]) == (sum(both.values()), len(grams(h, n))) and math.isclose(row[f"i{n}"], info, abs_tol=1e-9)
