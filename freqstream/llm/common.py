@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+import ctypes
+import gc
+from collections.abc import Callable, Iterator
 from functools import reduce
 
 import pyarrow as pa
@@ -48,6 +50,30 @@ def fold(doc_id: str | Column = "doc_id") -> Column:
     return F.coalesce(F.crc32(col.cast("string").cast("binary")) % 5, F.lit(1))
 
 
+#: How a worker forgets what a kernel has left in it, by the kernel's name.
+FORGET: dict[str, Callable[[], None]] = {}
+_running = ""
+
+
+def enter(kernel: str) -> None:
+    """For a kernel to call when its task begins: gives back what this process holds and does not need for it.
+
+    A Python worker serves all kernels of a plan, one after the other. What others remember goes when another one
+    begins, so that their memories do not add up, and freed memory goes back to the system at every task.
+    """
+    global _running
+    if kernel != _running:
+        for name, forget in FORGET.items():
+            if name != kernel:
+                forget()
+        _running = kernel
+        gc.collect()
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # only where the C library is the GNU one
+    if trim is not None:
+        trim(0)
+
+
 def slices(batches: Iterator[pa.RecordBatch], rows: int = SLICE_ROWS) -> Iterator[pa.RecordBatch]:
     """The batches cut to at most ``rows`` rows."""
     for batch in batches:

@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import slices
+from .common import enter, slices
 from .word_hash import mixed
 
 SEED = 3
@@ -206,6 +206,7 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, threshold: float = THRES
     for items in _prepared(benchmark, block):
 
         def run(batches: Iterator[pa.RecordBatch], items: Items = items) -> Iterator[pa.RecordBatch]:
+            enter("items")
             match = matcher(items, threshold)
             for batch in slices(batches):
                 ids = batch.column("doc_id").to_pylist()
@@ -223,6 +224,7 @@ def _holds(items: Items, threshold: float) -> Callable[[str], Column]:
 
     @F.pandas_udf("boolean")
     def holds(parts: Iterator[pd.Series]) -> Iterator[pd.Series]:
+        enter("items")
         match = matcher(items, threshold)
         for texts in parts:
             yield pd.Series([bool(match(t)) for t in texts], dtype=bool)

@@ -22,7 +22,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import byte_slices, components, materialise, narrowed
+from .common import enter, byte_slices, components, materialise, narrowed
 from .word_hash import mixed, shingle_set
 
 THRESHOLD, TARGET = 0.8, 0.995
@@ -83,6 +83,7 @@ def signatures(docs: DataFrame, threshold: float = THRESHOLD, target: float = TA
     times, plus = _multipliers(trees * depth)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        enter("shingles")
         for batch in byte_slices(batches, "text", BYTES):
             sets = [shingle_set(t) for t in batch.column("text").to_pylist()]
             sizes = np.array([len(s) for s in sets], np.int64)
@@ -258,6 +259,7 @@ def _verify(members: DataFrame, threshold: float) -> DataFrame:
         return pa.RecordBatch.from_pydict({"a": pa.array(np.concatenate([nodes[hit], nodes[x[keep]]])), "b": pa.array([None] * len(hit) + nodes[y[keep]].tolist(), pa.int64()), "links": pa.array(np.concatenate([counts[hit], np.zeros(len(keep), np.int64)]))})
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        enter("shingles")
         held: list[dict] = []
         for batch in batches:
             for at in range(0, batch.num_rows, 256):

@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import token_counts
-from .common import materialise, ranked, slices
+from .common import enter, materialise, ranked, slices
 
 CAPACITY = 2048
 #: Lengths over the capacity divided by this are large; their sizes are so few in a sequence that groups are, too.
@@ -270,6 +270,7 @@ def pieces(docs: DataFrame, path: str, capacity: int = CAPACITY, end_id: int = 0
     end = end_id.to_bytes(4, "little")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        enter("tokens")
         token_counts.worker(path)
         for batch in slices(batches):
             at, piece, start, length, crc = [], [], [], [], []

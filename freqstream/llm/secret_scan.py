@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import slices
+from .common import enter, slices
 
 #: The base patterns, in the order that breaks ties.
 ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.IGNORECASE | re.ASCII)
@@ -146,6 +146,7 @@ def scan(docs: DataFrame) -> DataFrame:
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        enter("secrets")
         for batch in slices(batches):
             rows = [spans(text) for text in batch.column("text").to_pylist()]
             out = {"doc_id": batch.column("doc_id")}
@@ -177,6 +178,7 @@ def redact(docs: DataFrame, mark: str = "[secret]") -> DataFrame:
 
     @F.pandas_udf("string")
     def clean(texts: pd.Series) -> pd.Series:
+        enter("secrets")
         return texts.map(lambda t: redacted(t, mark))
 
     changed = docs.withColumn("text", clean("text"))

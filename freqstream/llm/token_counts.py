@@ -20,7 +20,7 @@ import tiktoken
 from pyspark.sql import DataFrame
 from tokenizers import Tokenizer
 
-from .common import slices
+from .common import FORGET, enter, slices
 
 #: The vocabulary's mark of a word's end, and a byte that no UTF-8 text holds, which stands for it.
 END, END_BYTE = "</w>", b"\xff"
@@ -142,6 +142,9 @@ def _worker(path: str, ranked: bool, whole: frozenset[str]) -> tuple[Encoder, _L
     return encoder, _Lengths(encoder), _Ids(encoder)
 
 
+FORGET["tokens"] = _worker.cache_clear
+
+
 @lru_cache(maxsize=2)
 def proof(path: str) -> tuple[frozenset[str], bool]:
     whole, ranked = prove_whole(path)
@@ -172,6 +175,7 @@ def count_tokens(docs: DataFrame, path: str, limit: int = 2048) -> DataFrame:
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        enter("tokens")
         encoder, lengths, _ = worker(path)
         for batch in slices(batches):
             n_bytes, n_tokens = [], []

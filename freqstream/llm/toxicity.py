@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import fold, materialise, slices
+from .common import enter, fold, materialise, slices
 
 #: Bound of the labelled sample, and of the words with a score of their own. Both are parameters of the model.
 SAMPLE, VOCABULARY = 40_000, 50_000
@@ -158,6 +158,7 @@ def word_counts(texts: DataFrame) -> DataFrame:
     """``(word, clean, toxic)``: how many of ``texts(text, toxic)`` hold each word or beginning; the empty word counts them all."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        enter("toxicity")
         held = (Counter(), Counter())
 
         def flush() -> pa.RecordBatch:
@@ -222,6 +223,7 @@ def _fitted(texts: DataFrame, words: dict[str, float], inner: bool = False) -> t
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         # A text's row: its length, its segments' scores, and the scores of the words that have one.
+        enter("toxicity")
         memory = _Scores(words, other)
         for batch in slices(batches):
             rows = []
@@ -306,6 +308,7 @@ def score(docs: DataFrame, model: Model) -> DataFrame:
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        enter("toxicity")
         memory = _Scores(model.words, model.other)
         for batch in slices(batches):
             scores, numbers = [], []
@@ -324,6 +327,7 @@ def keep_clean(docs: DataFrame, model: Model, most: float = 0.5) -> DataFrame:
 
     @F.pandas_udf("boolean")
     def toxic(parts: Iterator[pd.Series]) -> Iterator[pd.Series]:
+        enter("toxicity")
         memory = _Scores(model.words, model.other)
         for texts in parts:
             found = []

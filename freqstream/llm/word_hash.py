@@ -7,6 +7,8 @@ import re
 import numpy as np
 import xxhash
 
+from .common import FORGET
+
 SHINGLE = 5
 PUNCTUATION = re.compile(r"[\W_]+")
 CACHE = 300_000
@@ -25,6 +27,7 @@ class _Words(dict):
 
 
 WORDS = _Words()
+FORGET["shingles"] = WORDS.clear
 
 
 def mixed(h: np.ndarray) -> np.ndarray:

@@ -11,8 +11,8 @@ from freqstream import _tokenizer_assets
 import pytest
 from tokenizers import Tokenizer
 
-from freqstream.llm import decontaminate, language_id, packing, queries, secret_scan, token_counts, toxicity
-from freqstream.llm.common import fold
+from freqstream.llm import decontaminate, language_id, packing, queries, secret_scan, token_counts, toxicity, word_hash
+from freqstream.llm.common import enter, fold
 
 PATH = _tokenizer_assets.path("word_bpe_49k.json")
 ODD = [None, "", " \n\t", "a", "It's 12 o'clock!! don't", "ÀÉñß ªº²½ µ", "日本語 テキスト", "x y\x1cz\x85w\xa0v", "<|endoftext|> and <|ENDOFTEXT|> q<|startoftext|>r", "İstanbul ΣΑΣ é", "word " * 3000, "z" * 9000]
@@ -381,3 +381,23 @@ def test_decontamination(spark, sf_dir):
     verbatim = {(d["doc_id"], b["item_id"]) for d in given for b in items if b["text"] in d["text"]}
     found = {(r["doc_id"], r["item_id"]) for r in queries.op2_benchmark_decontamination(spark, sf_dir).collect()}
     assert verbatim <= found and len(found) <= len(verbatim) + 2
+
+
+def test_a_worker_keeps_one_kernels_memory(spark):
+    enter("shingles")
+    word_hash.shingle_set("some words of a text that is hashed")
+    enter("shingles")
+    assert word_hash.WORDS
+    enter("tokens")
+    assert not word_hash.WORDS
+    ids = token_counts.packed_ids("some words", PATH)
+    enter("tokens")
+    assert token_counts._worker.cache_info().currsize
+    enter("toxicity")
+    assert not token_counts._worker.cache_info().currsize
+    assert token_counts.packed_ids("some words", PATH) == ids
+    # Kernels that follow each other in one worker leave the same results.
+    docs = spark.createDataFrame([(i, f"word{i} and more") for i in range(20)], "doc_id long, text string").coalesce(1)
+    before = sorted(token_counts.count_tokens(docs, PATH).collect())
+    secret_scan.scan(docs).collect()
+    assert sorted(token_counts.count_tokens(docs, PATH).collect()) == before
